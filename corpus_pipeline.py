@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from stcorr.llm import byte_bpe, language_id, secrets
+from stcorr.llm import byte_bpe, decontamination, language_id, near_duplicates, secrets
 from stcorr.llm.common import stored, table
 
 
@@ -16,6 +16,16 @@ def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     return told.where((F.col("lang_pred") != language_id.UNKNOWN) & ((F.col("score") >= language_id.MIN_COSINE) | (F.length("text") < language_id.MIN_CHARS))).select("_all.*")
 
 
+def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near duplicates: the one with the least id."""
+    return near_duplicates.keep_one(docs)
+
+
+def drop_leaked(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold no benchmark item."""
+    return decontamination.drop_leaks(docs, table(spark, sf_dir, "benchmark"))
+
+
 def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents; secrets in their texts are masked."""
     return secrets.redact_secrets(docs)
@@ -28,6 +38,8 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [
     ("language", keep_known_languages),
+    ("near_duplicates", keep_one_of_each_group),
+    ("decontamination", drop_leaked),
     ("secrets", mask_secrets),
     ("encode", encode),
 ]

@@ -6,7 +6,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from stcorr.llm import byte_bpe, language_id, quality_model, quality_rules, secrets, sharding, token_counts
+from stcorr.llm import byte_bpe, decontamination, language_id, near_duplicates, quality_model, quality_rules, secrets, sharding, token_counts
 from stcorr.llm.common import held_out, table
 from stcorr.llm.textarrays import map_rows
 
@@ -57,6 +57,16 @@ def op6_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", held_out(4, 2).alias("held_out"), "score", "predicted")
 
 
+def op7_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Components of near duplicates among all ``documents``."""
+    return near_duplicates.near_duplicates(table(spark, sf_dir, "documents"))
+
+
+def op8_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Items of ``benchmark`` that leaked into each of all ``documents``."""
+    return decontamination.leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rule counts of all ``documents`` and whether they are kept."""
     docs = table(spark, sf_dir, "documents")
@@ -70,6 +80,8 @@ QUERIES = {
     "op4_token_counts": op4_token_counts,
     "op5_byte_bpe": op5_byte_bpe,
     "op6_quality_classifier": op6_quality_classifier,
+    "op7_near_duplicates": op7_near_duplicates,
+    "op8_decontamination": op8_decontamination,
     "op10_quality_rules": op10_quality_rules,
 }
 
