@@ -6,7 +6,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from stcorr.llm import byte_bpe, decontamination, language_id, near_duplicates, quality_model, quality_rules, secrets, sharding, token_counts
+from stcorr.llm import byte_bpe, decontamination, language_id, near_duplicates, quality_model, quality_rules, secrets, sharding, substring_dedup, token_counts
 from stcorr.llm.common import held_out, table
 from stcorr.llm.textarrays import map_rows
 
@@ -67,6 +67,11 @@ def op8_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontamination.leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op9_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What repeated 50-byte strings leave of all ``documents``."""
+    return substring_dedup.remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rule counts of all ``documents`` and whether they are kept."""
     docs = table(spark, sf_dir, "documents")
@@ -82,6 +87,7 @@ QUERIES = {
     "op6_quality_classifier": op6_quality_classifier,
     "op7_near_duplicates": op7_near_duplicates,
     "op8_decontamination": op8_decontamination,
+    "op9_repeated_passages": op9_repeated_passages,
     "op10_quality_rules": op10_quality_rules,
 }
 
