@@ -36,7 +36,7 @@ FILL = 8
 #: Six standard deviations of the estimate at the threshold, sqrt(0.75 * 0.25 / 432) = 0.0208 each.
 MARGIN = 0.125
 #: Most classes of one group, and sets of one block, that a task holds at once.
-GROUP_BLOCK, SET_BLOCK = 1024, 128
+GROUP_BLOCK, SET_BLOCK = 512, 128
 
 #: Past every id: stands for a null one.
 MAX_ID = (1 << 62)
@@ -179,48 +179,96 @@ def _pairs_of(a: list[int], b: list[int]) -> pa.Table | None:
     return pa.table({"a": pa.array(np.minimum(a, b), pa.int64()), "b": pa.array(np.maximum(a, b), pa.int64())}, schema=_PAIR) if a else None
 
 
-def promising(rows: DataFrame) -> DataFrame:
-    """Pairs (a, b) of classes of one block and of different components whose estimate comes near the threshold.
+def first_shared_band(regs: np.ndarray, one: np.ndarray) -> np.ndarray:
+    """The first band in which each row of ``regs`` equals ``one`` and is not empty."""
+    x, y = regs.reshape(-1, BANDS, BAND), one.reshape(BANDS, BAND)
+    return ((x == y).all(2) & (y > 0).any(1)).argmax(1)
 
-    ``rows``: key, i, j (the block pair), side, cls, root, n_shingles, regs. In a block pair i < j only pairs across count.
+
+def suspects(rows: DataFrame) -> DataFrame:
+    """Classes of one block pair, of different components, whose estimate comes near the threshold: one row per class and block pair.
+
+    ``rows``: key, i, j (the block pair), side, hub, cls, root, n_shingles, regs. In a block pair i < j only pairs across
+    count. Two classes that share several bands are met in the group of the first one only, and pairs with the hub
+    were confirmed before. ``partners`` packs the other classes to confirm, each pair at one of its two.
     """
     low = NUMERATOR / DENOMINATOR - MARGIN
+    schema = pa.schema([("key", pa.int64()), ("i", pa.int64()), ("j", pa.int64()), ("cls", pa.int64()), ("partners", pa.binary())])
 
     def work(group: pa.Table) -> pa.Table | None:
-        cls, root, n, side = (group.column(x).to_numpy() for x in ("cls", "root", "n_shingles", "side"))
+        cls, root, n, side, hub = (group.column(x).to_numpy() for x in ("cls", "root", "n_shingles", "side", "hub"))
         regs = np.frombuffer(b"".join(group.column("regs").to_pylist()), np.uint16).reshape(len(cls), REGISTERS)
-        across = group.column("i")[0] != group.column("j")[0]
+        key, i, j = (group.column(x)[0].as_py() for x in ("key", "i", "j"))
+        filled = regs[0].reshape(BANDS, BAND).any(1)
+        band = int(np.flatnonzero(filled)[np.flatnonzero(band_keys(regs[0], key & 63) == key)[0]])
         _, at, size = np.unique(root, return_inverse=True, return_counts=True)
         rank = np.argsort(np.argsort(-size, kind="stable"))[at]  # the largest component is compared from the other side only
+        partners: dict[int, list] = {}
+        for k in np.flatnonzero((rank > 0) & (cls != hub)):
+            other = np.flatnonzero((rank < rank[k]) & (cls != hub) & (DENOMINATOR * np.minimum(n, n[k]) >= NUMERATOR * np.maximum(n, n[k])) & ((side != side[k]) | (i == j)))
+            good = other[estimate(regs[other], regs[k]) >= low]
+            good = good[first_shared_band(regs[good], regs[k]) == band]
+            if len(good):
+                partners.setdefault(int(k), []).extend(cls[good].tolist())
+                for g in good.tolist():
+                    partners.setdefault(g, [])
+        if not partners:
+            return None
+        at = sorted(partners)
+        return pa.table({"key": [key] * len(at), "i": [i] * len(at), "j": [j] * len(at), "cls": cls[at], "partners": [np.array(partners[k], np.int64).tobytes() for k in at]}, schema=schema)
+
+    return rows.sortWithinPartitions("key", "i", "j").mapInArrow(by_group(["key", "i", "j"], work), "key long, i long, j long, cls long, partners binary")
+
+
+def _linked(p: np.ndarray, q: np.ndarray) -> bool:
+    """Whether two sorted sets meet the threshold."""
+    if len(p) > len(q):
+        p, q = q, p
+    at = np.minimum(np.searchsorted(q, p), len(q) - 1)
+    common = int((q[at] == p).sum())
+    return DENOMINATOR * common >= NUMERATOR * (len(p) + len(q) - common)
+
+
+def full_sets(docs: DataFrame, classes: DataFrame, reps: DataFrame) -> tuple[DataFrame, int]:
+    """(cls, shingles) of the given classes, shingled again from one text each, and their number."""
+    needed = stored(classes.distinct().join(reps, "cls"))
+    count = needed.count()
+
+    def sets(batch: pa.RecordBatch) -> dict:
+        got = list(shingle_sets(batch.column("text")))
+        return {"cls": [class_of(s) if len(s) else None for s in got], "shingles": [s.tobytes() for s in got]}
+
+    texts = docs.select(F.col("doc_id").cast("long").alias("rep"), "text").join(_small(needed.select("rep").distinct(), count), "rep", "left_semi")
+    return map_rows(texts, sets, "cls long, shingles binary").where("cls is not null").dropDuplicates(["cls"]), count
+
+
+def confirmed_in_groups(docs: DataFrame, suspected: DataFrame, reps: DataFrame) -> DataFrame:
+    """The pairs among suspects of one block pair whose full sets meet the threshold; a set is sent once to each block pair."""
+    full, _ = full_sets(docs, suspected.select("cls"), reps)
+
+    def work(group: pa.Table) -> pa.Table | None:
+        cls = group.column("cls").to_pylist()
+        have = {c: np.frombuffer(x, np.uint64) for c, x in zip(cls, group.column("shingles").to_pylist(), strict=True)}
         a, b = [], []
-        for k in np.flatnonzero(rank > 0):
-            other = np.flatnonzero((rank < rank[k]) & (DENOMINATOR * np.minimum(n, n[k]) >= NUMERATOR * np.maximum(n, n[k])) & ((side != side[k]) | ~np.bool_(across)))
-            for part in np.array_split(other, max(1, len(other) // 4096)):
-                good = part[estimate(regs[part], regs[k]) >= low]
-                a += [cls[k]] * len(good)
-                b += cls[good].tolist()
+        for c, partners in zip(cls, group.column("partners").to_pylist(), strict=True):
+            for d in np.frombuffer(partners, np.int64).tolist():
+                if d in have and _linked(have[c], have[d]):
+                    a.append(c)
+                    b.append(d)
         return _pairs_of(a, b)
 
-    return rows.sortWithinPartitions("key", "i", "j").mapInArrow(by_group(["key", "i", "j"], work), "a long, b long").distinct()
+    both = suspected.join(full, "cls").repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
+    return both.mapInArrow(by_group(["key", "i", "j"], work), "a long, b long").distinct()
 
 
 def confirmed(docs: DataFrame, pairs: DataFrame, reps: DataFrame) -> DataFrame:
     """The pairs of classes whose full sets meet the threshold.
 
-    ``reps``: cls, rep (an id whose text has the class). Texts of the classes in ``pairs`` are shingled again. Classes are
+    ``reps``: cls, rep (an id whose text has the class). Classes are
     dealt into blocks; a set goes to each block pair that needs it once, however many pairs it has there.
     """
-    nodes = pairs.select(F.col("a").alias("cls")).union(pairs.select("b")).distinct()
-    needed = stored(nodes.join(reps, "cls"))
-    count = needed.count()
+    full, count = full_sets(docs, pairs.select(F.col("a").alias("cls")).union(pairs.select("b")), reps)
     blocks = max(1, -(-count // SET_BLOCK))
-
-    def sets(batch: pa.RecordBatch) -> dict:
-        got = list(shingle_sets(batch.column("text")))
-        return {"cls": [class_of(s) if len(s) else None for s in got], "shingles": [s.tobytes() for s in got]}
-
-    texts = docs.select(F.col("doc_id").cast("long").alias("rep"), "text").join(_small(needed.select("rep").distinct(), count), "rep", "left_semi")
-    full = map_rows(texts, sets, "cls long, shingles binary").where("cls is not null").dropDuplicates(["cls"])
     block = lambda c: F.pmod(F.xxhash64(c), F.lit(blocks))
     dealt = pairs.select("a", "b", F.least(block("a"), block("b")).alias("i"), F.greatest(block("a"), block("b")).alias("j"))
     wanted = dealt.select("i", "j", F.explode(F.array("a", "b")).alias("cls")).distinct()
@@ -233,15 +281,9 @@ def confirmed(docs: DataFrame, pairs: DataFrame, reps: DataFrame) -> DataFrame:
         have = {x: np.frombuffer(s, np.uint64) for x, s in zip(a, raw, strict=True) if s is not None}
         out_a, out_b = [], []
         for x, y, s in zip(a, b, raw, strict=True):
-            if s is None and x in have and y in have:
-                p, q = have[x], have[y]
-                if len(p) > len(q):
-                    p, q = q, p
-                at = np.minimum(np.searchsorted(q, p), len(q) - 1)
-                common = int((q[at] == p).sum())
-                if DENOMINATOR * common >= NUMERATOR * (len(p) + len(q) - common):
-                    out_a.append(x)
-                    out_b.append(y)
+            if s is None and x in have and y in have and _linked(have[x], have[y]):
+                out_a.append(x)
+                out_b.append(y)
         return _pairs_of(out_a, out_b)
 
     spread = both.repartition("i", "j").sortWithinPartitions("i", "j")
@@ -289,15 +331,15 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     roots = stored(components(links))
 
     # groups that are in more than one component yet: in blocks
-    rooted = stored(members.join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("key", "cls", F.coalesce("root", "cls").alias("root")))
+    rooted = stored(members.join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("key", "hub", "cls", F.coalesce("root", "cls").alias("root")))
     open_ = rooted.groupBy("key").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.count("*").alias("size")).where("r0 < r1 and size > 2").select("key", "size")
     blocks = F.ceil(F.col("size") / GROUP_BLOCK)
     own = F.pmod(F.xxhash64("cls"), blocks)
-    left = rooted.join(open_, "key").select("key", "cls", "root", own.alias("o"), F.explode(F.sequence(F.lit(0), blocks - 1)).alias("p"))
-    left = left.select("key", "cls", "root", F.least("o", "p").alias("i"), F.greatest("o", "p").alias("j"), "o")
+    left = rooted.join(open_, "key").select("key", "hub", "cls", "root", own.alias("o"), F.explode(F.sequence(F.lit(0), blocks - 1)).alias("p"))
+    left = left.select("key", "hub", "cls", "root", F.least("o", "p").alias("i"), F.greatest("o", "p").alias("j"), "o")
     left = in_tier(left.withColumn("side", F.col("o").cast("int")).drop("o")).repartition("key", "i", "j")
-    more = stored(promising(left).join(tested, ["a", "b"], "left_anti"))
-    links = stored(links.union(confirmed(docs, more, reps)))
+    suspected = stored(suspects(left))
+    links = stored(links.union(confirmed_in_groups(docs, suspected, reps)))
     roots = components(links)
 
     # least ids of classes, then of components
