@@ -36,7 +36,7 @@ NO_ID = (1 << 63) - 1
 
 
 def anchor_runs(data: np.ndarray, offsets: np.ndarray, match: int = MATCH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Row, first start, last start and anchor hash of every maximal run of ``match``-byte strings with one anchor hash."""
+    """Row, first start, last start and anchor hash of every run of up to ``match - gram + 1`` strings with one anchor hash."""
     n = len(data) - match + 1
     if n <= 0:
         return tuple(np.zeros(0, t) for t in (np.int64, np.int64, np.int64, np.uint64))
@@ -57,7 +57,13 @@ def anchor_runs(data: np.ndarray, offsets: np.ndarray, match: int = MATCH, gram:
     good = inside[head]  # strings of one row are valid up to its last match - 1 bytes
     head, tail = head[good], tail[good]
     tail = np.minimum(tail, offsets[row[head] + 1] - match)
-    return row[head], head - offsets[row[head]], tail - offsets[row[head]], least[head]
+    # in periodic text one hash is least over and over: a run is cut so that no stretch is longer than around one anchor
+    pieces = (tail - head) // window + 1
+    of = np.repeat(np.arange(len(head)), pieces)
+    first = head[of] + (np.arange(len(of)) - np.repeat(np.cumsum(pieces) - pieces, pieces)) * window
+    last = np.minimum(first + window - 1, tail[of])
+    base = offsets[row[first]]
+    return row[first], first - base, last - base, least[first]
 
 
 def _table(batch: pa.RecordBatch) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
