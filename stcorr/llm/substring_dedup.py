@@ -8,7 +8,7 @@ column, and suffixes with a common prefix of ``MATCH`` bytes are one string. Its
 Steps, each a map over text that was dealt once by document, with small rows in between:
 1. equal texts: the least id stands for all; a later copy of ``MATCH`` bytes or more goes as a whole;
 2. anchors of the standing texts, packed by hash range: which are in two texts;
-3. stretches at those anchors, equal ones of a task sent once;
+3. stretches at those anchors; of equal ones in a batch only the earliest document's is sent;
 4. transforms: for each string the least document, for each place of it whether that is an earlier one;
 5. spans by document, what is left, and its hash.
 """
@@ -19,6 +19,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -27,8 +28,8 @@ from stcorr.llm.common import stored
 from stcorr.llm.textarrays import flat, mix, powers, slices
 
 MATCH, GRAM = 50, 24
-#: Anchors that a task gathers before it sends them, and text bytes per hash range.
-ANCHORS_HELD, RANGE_BYTES = 4_000_000, 24 << 20
+#: Anchors that a task gathers before it sends them; text bytes per hash range and per task with transforms.
+ANCHORS_HELD, RANGE_BYTES, TASK_BYTES = 4_000_000, 128 << 20, 24 << 20
 #: Symbols of one transform; a single anchor's stretches stay together.
 TRANSFORM_SYMBOLS = 1 << 17
 #: Order of a document without an id: after all others.
@@ -159,50 +160,68 @@ def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _stretches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Stretches of text at shared anchors: (anchor, bytes, places), equal ones of a batch once."""
+    """Stretches of text at shared anchors: anchor, bytes, document, its order, place.
+
+    Where a batch has equal stretches of several documents, all strings of the later ones are repeats already: they go
+    on as finished spans (null bytes, end in ``ord``) under a spread-out anchor, so a passage that very many documents
+    share costs one stretch per batch.
+    """
+    schema = pa.schema([("anchor", pa.int64()), ("stretch", pa.binary()), ("key", pa.int64()), ("ord", pa.int64()), ("place", pa.int64())])
     for batch in batches:
         keys, order = batch.column("key").to_numpy(), batch.column("ord").to_numpy()
-        wanted = batch.column("hashes").to_pylist()
-        raw = [b"".join(x) for x in wanted]
-        found: dict[tuple[int, bytes], list[int]] = {}
-        place: list[tuple[int, int]] = []
+        wanted = batch.column("hashes")
         for low, high, data, offs in _table(batch):
             row, first, last, h = anchor_runs(data, offs)
-            edge = np.searchsorted(row, np.arange(high - low + 1))
-            text = data.tobytes()
-            rest = (h & np.uint64(0xFFFFFFFF)).astype(np.uint32)
-            for i in range(high - low):
-                a, b = edge[i], edge[i + 1]
-                good = np.flatnonzero(np.isin(rest[a:b], np.frombuffer(raw[low + i], np.uint32))) + a
-                base = int(offs[i])
-                for x, y, z in zip(first[good].tolist(), last[good].tolist(), h[good].view(np.int64).tolist(), strict=True):
-                    found.setdefault((z, text[base + x : base + y + MATCH]), []).append(len(place))
-                    place.append((low + i, x))
-        if not found:
-            continue
-        where = np.array(place, np.int64)
-        lists = list(found.values())
-        yield pa.RecordBatch.from_pydict(
-            {
-                "anchor": [z for z, _ in found],
-                "stretch": [s for _, s in found],
-                "keys": [keys[where[x, 0]].astype(np.int64).tobytes() for x in lists],
-                "ords": [order[where[x, 0]].astype(np.int64).tobytes() for x in lists],
-                "places": [where[x, 1].tobytes() for x in lists],
-            },
-            schema=pa.schema([("anchor", pa.int64()), ("stretch", pa.binary()), ("keys", pa.binary()), ("ords", pa.binary()), ("places", pa.binary())]),
-        )
-
-
-def repeated_spans(stretches: list[bytes], keys: list[bytes], ords: list[bytes], places: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Key, start and end of every run of bytes under strings that an earlier document has, among these stretches."""
-    bwt = CollectionBwt(stretches)
+            lists = [np.frombuffer(b"".join(x), np.uint32) for x in wanted.slice(low, high - low).to_pylist()]
+            owner = np.repeat(np.arange(high - low), [len(x) for x in lists]).astype(np.uint64)
+            have = np.sort((owner << np.uint64(32)) | np.concatenate([*lists, np.zeros(0, np.uint32)]).astype(np.uint64))
+            ask = (row.astype(np.uint64) << np.uint64(32)) | (h & np.uint64(0xFFFFFFFF))
+            at = np.minimum(np.searchsorted(have, ask), max(len(have) - 1, 0))
+            good = np.flatnonzero(have[at] == ask) if len(have) else np.zeros(0, np.int64)
+            if not len(good):
+                continue
+            row, first, size, h = row[good], first[good], (last - first)[good] + MATCH, h[good].view(np.int64)
+            text, start = data.tobytes(), offs[row] + first
+            who, when = keys[low + row], order[low + row]
+            parts = [text[a : a + n] for a, n in zip(start.tolist(), size.tolist(), strict=True)]
+            least: dict[bytes, int] = {}
+            later = np.zeros(len(parts), bool)
+            at_list = when.tolist()
+            for i, s in enumerate(parts):
+                j = least.setdefault(s, i)
+                if j != i and at_list[i] != at_list[j]:
+                    if at_list[i] > at_list[j]:
+                        later[i] = True
+                    else:
+                        later[j] = True
+                        least[s] = i
+            spread = mix(who.view(np.uint64)).view(np.int64)
+            yield pa.RecordBatch.from_arrays(
+                [
+                    pa.array(np.where(later, spread, h), pa.int64()),
+                    pa.array([None if x else s for x, s in zip(later.tolist(), parts, strict=True)], pa.binary()),
+                    pa.array(who, pa.int64()),
+                    pa.array(np.where(later, first + size, when), pa.int64()),
+                    pa.array(first, pa.int64()),
+                ],
+                schema=schema,
+            )
+
+
+def repeated_spans(stretches: list[bytes], key: np.ndarray, order: np.ndarray, place: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Key, start and end of every run of bytes under strings that an earlier document has, among these stretches.
+
+    ``key``, ``order`` and ``place`` tell for each stretch whose it is; equal stretches are transformed once.
+    """
+    number: dict[bytes, int] = {}
+    of = np.array([number.setdefault(s, len(number)) for s in stretches], np.int64)
+    bwt = CollectionBwt(list(number))
     classes = bwt.prefix_classes(MATCH)
     whole = bwt.length >= MATCH
     string, start = bwt.string[whole].astype(np.int64), (bwt.size[bwt.string] - bwt.length)[whole]
     classes = classes[whole]
-    who = [np.frombuffer(x, np.int64) for x in ords]
-    least = np.array([x.min() for x in who], np.int64)
+    least = np.full(len(number), NO_ID, np.int64)
+    np.minimum.at(least, of, order)
     # the least document of every string of MATCH bytes
     head = np.flatnonzero(np.concatenate([[True], classes[1:] != classes[:-1]]))
     low = np.repeat(np.minimum.reduceat(least[string], head), np.diff(np.append(head, len(classes))))
@@ -212,9 +231,6 @@ def repeated_spans(stretches: list[bytes], keys: list[bytes], ords: list[bytes],
     by_start = np.empty(len(low), np.int64)
     by_start[first[string] + start] = low
     # every place of every stretch
-    times = np.array([len(x) for x in who])
-    of = np.repeat(np.arange(len(stretches)), times)
-    key, order, place = np.frombuffer(b"".join(keys), np.int64), np.concatenate(who), np.frombuffer(b"".join(places), np.int64)
     n = count[of]
     occurrence = np.repeat(np.arange(len(of)), n)
     inner = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
@@ -230,25 +246,40 @@ def repeated_spans(stretches: list[bytes], keys: list[bytes], ords: list[bytes],
 
 def _transforms(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows sorted by anchor, in transforms of bounded size that hold all stretches of each of their anchors."""
-    columns = ("stretch", "keys", "ords", "places")
-    held: dict[str, list] = {c: [] for c in columns}
+    held: list[pa.RecordBatch] = []
     symbols, last = 0, None
 
-    def build() -> pa.RecordBatch:
-        key, start, end = repeated_spans(*(held[c] for c in columns))
+    def out(key: np.ndarray, start: np.ndarray, end: np.ndarray) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (key, start << 32 | end)], names=["key", "span"])
 
+    def build() -> pa.RecordBatch:
+        t = pa.Table.from_batches(held)
+        return out(*repeated_spans(t.column("stretch").to_pylist(), *(t.column(c).to_numpy() for c in ("key", "ord", "place"))))
+
     for batch in batches:
-        lists = {c: batch.column(c).to_pylist() for c in columns}
-        for i, anchor in enumerate(batch.column("anchor").to_pylist()):
-            if anchor != last and symbols >= TRANSFORM_SYMBOLS:
+        done = pc.is_null(batch.column("stretch"))
+        ready = batch.filter(done)
+        if ready.num_rows:
+            yield out(*(ready.column(c).to_numpy() for c in ("key", "place", "ord")))
+        batch = batch.filter(pc.invert(done))
+        if not batch.num_rows:
+            continue
+        anchor = batch.column("anchor").to_numpy()
+        total = np.cumsum(pc.binary_length(batch.column("stretch")).to_numpy().astype(np.int64))
+        edge = np.concatenate([[0] if last is None or anchor[0] != last else np.zeros(0, np.int64), np.flatnonzero(anchor[1:] != anchor[:-1]) + 1]).astype(np.int64)
+        low = 0
+        for e in edge:  # an anchor begins: a place to cut
+            here = symbols + int((total[e - 1] if e else 0) - (total[low - 1] if low else 0))
+            if here >= TRANSFORM_SYMBOLS:
+                if e > low:
+                    held.append(batch.slice(low, e - low))
                 yield build()
-                held, symbols = {c: [] for c in columns}, 0
-            last = anchor
-            for c in columns:
-                held[c].append(lists[c][i])
-            symbols += len(lists["stretch"][i])
-    if symbols:
+                held, symbols, low = [], 0, int(e)
+        if low < batch.num_rows:
+            held.append(batch.slice(low))
+            symbols += int(total[-1] - (total[low - 1] if low else 0))
+        last = anchor[-1]
+    if held:
         yield build()
 
 
@@ -288,7 +319,7 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     # the id names a standing text unless ids repeat with other texts or are missing
     plain = facts["n"] == facts["ids"] and (facts["top"] or 0) < NO_ID
     key = (lambda sha: F.col("ord")) if plain else (lambda sha: F.xxhash64("ord", sha))
-    ranges = max(8, -(-int(facts["bytes"] or 0) // RANGE_BYTES))
+    ranges, tasks = (max(8, -(-int(facts["bytes"] or 0) // size)) for size in (RANGE_BYTES, TASK_BYTES))
     standing = classes.where(F.col("n_bytes") >= MATCH).select(key("sha").alias("key"), "ord")
     # in the plain case a later copy has another key, so the join alone leaves it out
     texts = rows.select(key(F.sha2("text", 256)).alias("key"), "text").where(F.octet_length("text") >= MATCH).join(standing, "key")
@@ -298,8 +329,8 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     packed = texts.select("key", "text").mapInArrow(_anchors(ranges), "part int, kind int, hashes binary, docs binary")
     shared = packed.repartition(ranges, "part").mapInArrow(_shared, "key long, hashes binary")
     shared = shared.groupBy("key").agg(F.collect_list("hashes").alias("hashes"))
-    found = texts.join(shared, "key").select("key", "ord", "text", "hashes").mapInArrow(_stretches, "anchor long, stretch binary, keys binary, ords binary, places binary")
-    spans = found.repartition(ranges, "anchor").sortWithinPartitions("anchor").mapInArrow(_transforms, "key long, span long")
+    found = texts.join(shared, "key").select("key", "ord", "text", "hashes").mapInArrow(_stretches, "anchor long, stretch binary, key long, ord long, place long")
+    spans = found.repartition(tasks, "anchor").sortWithinPartitions("anchor").mapInArrow(_transforms, "key long, span long")
     spans = spans.groupBy("key").agg(F.collect_list("span").alias("spans"))
     cut = stored(texts.join(spans, "key").select("key", "text", "spans").mapInArrow(_cut, "key long, n_removed long, n_spans long, kept_sha256 string"))
 
