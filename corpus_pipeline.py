@@ -12,8 +12,10 @@ from stcorr.llm.common import stored, table
 def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that resemble a learned language; those without letters go, and long ones unlike all languages."""
     prototypes = language_id.learn(docs, F.lit(True))
-    told = language_id.identify(docs.select("*", F.struct(*docs.columns).alias("_all")), prototypes)
-    return told.where((F.col("lang_pred") != language_id.UNKNOWN) & ((F.col("score") >= language_id.MIN_COSINE) | (F.length("text") < language_id.MIN_CHARS))).select("_all.*")
+    clash = [F.col(c).alias(f"_own_{c}") for c in ("lang_pred", "score") if c in docs.columns]
+    told = language_id.identify(docs.select("*", *clash), prototypes)
+    kept = told.where((F.col("lang_pred") != language_id.UNKNOWN) & ((F.col("score") >= language_id.MIN_COSINE) | (F.length("text") < language_id.MIN_CHARS)))
+    return kept.select(*[F.col(f"_own_{c}").alias(c) if c in ("lang_pred", "score") else F.col(c) for c in docs.columns])
 
 
 def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from stcorr.llm.common import bounded
-from stcorr.llm.textarrays import flat, map_rows, slices, window_hashes, word_bounds, word_hashes
+from stcorr.llm.textarrays import add_columns, flat, map_rows, slices, window_hashes, word_bounds, word_hashes
 
 #: Words of a seed, and of the shortest tile.
 SEED = 4
@@ -164,19 +164,16 @@ def _joined(rows: DataFrame, items: DataFrame, least: float, shortest: int) -> D
 
 def drop_leaks(docs: DataFrame, benchmark: DataFrame, least: float = MIN_COVERAGE) -> DataFrame:
     """The rows of ``docs`` without a leaked item; columns as given."""
-    keyed = docs.select(F.struct(*docs.columns).alias("_all"), F.col("text").alias("_text"))
     items = benchmark.where("text is not null").select(F.col("item_id").cast("long"), "text").distinct()
     size = items.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)), F.count("*")).first()
     if bounded(1, int(size[0]) + 32 * int(size[1]), LOCAL_BYTES):
         got = items.toArrow()
         index = _Index(got.column("item_id").to_pylist(), token_rows(got.column("text")), SEED)
 
-        def clean(texts):
-            import pandas as pd
-
-            rows = token_rows(pa.array(texts, pa.string(), from_pandas=True))
-            return pd.Series([not any(coverage(t, index.tokens[k]) >= least for k in index.likely(window_hashes(t, SEED), SEED, least)) for t in rows])
+        def work(batch: pa.RecordBatch) -> dict:
+            rows = token_rows(batch.column("text"))
+            return {"_leaks": [any(coverage(t, index.tokens[k]) >= least for k in index.likely(window_hashes(t, SEED), SEED, least)) for t in rows]}
 
-        return keyed.where(F.pandas_udf(clean, "boolean")(F.col("_text"))).select("_all.*")
+        return add_columns(docs, work, "_leaks boolean").where(~F.col("_leaks")).select(*docs.columns)
     bad = _joined(docs.select(F.col("doc_id").cast("long"), "text"), items, least, SEED).where("n_items > 0").select(F.col("doc_id").alias("_bad")).distinct()
     return docs.join(bad, docs["doc_id"].eqNullSafe(bad["_bad"]), "left_anti")

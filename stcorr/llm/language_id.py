@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from stcorr.llm.textarrays import map_rows
+from stcorr.llm.textarrays import add_columns, map_rows
 
 DIMENSIONS = 1024
 SEED = 20240229
@@ -118,8 +118,8 @@ def cosines(texts: list[str | None], prototypes: Prototypes) -> np.ndarray:
     """Cosine of each text's bundle with each prototype; rows of a text without letters are NaN."""
     dimensions = prototypes.vectors.shape[1]
     out = np.full((len(texts), len(prototypes.languages)), np.nan)
-    for low in range(0, len(texts), 256):
-        grams = [text_grams(t or "") for t in texts[low : low + 256]]
+    for low in range(0, len(texts), 64):
+        grams = [text_grams(t or "") for t in texts[low : low + 64]]
         used, at = np.unique(np.concatenate(grams), return_inverse=True)
         if not len(used):
             continue
@@ -130,7 +130,7 @@ def cosines(texts: list[str | None], prototypes: Prototypes) -> np.ndarray:
             bundle += counts[:, k : k + 4096] @ gram_vectors(used[k : k + 4096], dimensions).astype(np.float32)
         norm = np.linalg.norm(bundle, axis=1, keepdims=True)
         with np.errstate(divide="ignore", invalid="ignore"):
-            out[low : low + 256] = np.where(np.bincount(owner, minlength=len(grams))[:, None] > 0, (bundle @ prototypes.vectors.T.astype(np.float32)) / norm, np.nan)
+            out[low : low + 64] = np.where(np.bincount(owner, minlength=len(grams))[:, None] > 0, (bundle @ prototypes.vectors.T.astype(np.float32)) / norm, np.nan)
     return np.clip(out, -1, 1)
 
 
@@ -141,16 +141,14 @@ def identify(docs: DataFrame, prototypes: Prototypes) -> DataFrame:
     the order of their names. Columns named lang_pred or score are replaced.
     """
 
-    def both(texts):
-        import pandas as pd
-
-        values = cosines(list(texts), prototypes)
-        good = ~np.isnan(values).any(1) if values.shape[1] else np.zeros(len(values), bool)
-        best = np.where(good, np.nan_to_num(values, nan=-2).argmax(1) if values.shape[1] else 0, 0)
+    def work(batch: pa.RecordBatch) -> dict:
+        values = cosines(batch.column("text").to_pylist(), prototypes)
         names = np.array([*prototypes.languages, UNKNOWN], object)
-        score = np.where(good, np.maximum(0, values[np.arange(len(values)), best]) if values.shape[1] else 0.0, 0.0)
-        return pd.DataFrame({"lang_pred": names[np.where(good, best, len(names) - 1)], "score": score})
-
-    rest = [c for c in docs.columns if c not in ("lang_pred", "score")]
-    told = F.pandas_udf(both, "lang_pred string, score double")(F.col("text"))
-    return docs.select(*rest, told.alias("_told")).select(*rest, "_told.lang_pred", "_told.score")
+        if not values.shape[1]:
+            return {"lang_pred": [UNKNOWN] * batch.num_rows, "score": np.zeros(batch.num_rows)}
+        good = ~np.isnan(values).any(1)
+        best = np.nan_to_num(values, nan=-2).argmax(1)
+        score = np.where(good, np.maximum(0, values[np.arange(len(values)), best]), 0.0)
+        return {"lang_pred": names[np.where(good, best, len(names) - 1)].tolist(), "score": score}
+
+    return add_columns(docs, work, "lang_pred string, score double")

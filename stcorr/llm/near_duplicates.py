@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from stcorr.llm.common import bounded, stored
 from stcorr.llm.components import components
-from stcorr.llm.textarrays import flat, map_rows, mix, slices, window_hashes, word_bounds, word_hashes
+from stcorr.llm.textarrays import flat, map_rows, mix, slices, trimmed, window_hashes, word_bounds, word_hashes
 
 SHINGLE = 5
 #: Similarity as a ratio of whole numbers: NUMERATOR / DENOMINATOR.
@@ -169,7 +169,7 @@ def by_group(keys: list[str], work: Callable[[pa.Table], pa.Table | None]) -> Ca
         if held and (out := work(pa.Table.from_batches(held))) is not None:
             yield from out.to_batches()
 
-    return run
+    return lambda batches: trimmed(run(batches))
 
 
 _PAIR = pa.schema([("a", pa.int64()), ("b", pa.int64())])

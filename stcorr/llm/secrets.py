@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stcorr.llm.textarrays import map_rows
+from stcorr.llm.textarrays import add_columns, map_rows
 
 #: In the order in which spans of one start are listed.
 KINDS = ("assign", "access", "hex", "guess")
@@ -193,8 +193,11 @@ def scan_secrets(docs: DataFrame, min_bits: float = MIN_BITS) -> DataFrame:
 
 def redact_secrets(docs: DataFrame, mask: str = "[SECRET]", min_bits: float = MIN_BITS) -> DataFrame:
     """``docs`` with the same columns and rows; secrets in ``text`` are masked and ``n_chars``, if there, follows."""
-    masked = F.pandas_udf(lambda s: s.map(lambda t: redact(t, mask, min_bits)), "string")(F.col("text"))
-    out = docs.withColumn("text", masked)
+
+    def work(batch: pa.RecordBatch) -> dict:
+        return {"text": [redact(t, mask, min_bits) for t in batch.column("text").to_pylist()]}
+
+    out = add_columns(docs, work, "text string")
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
     return out.select(*docs.columns)

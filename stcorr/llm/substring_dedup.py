@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from stcorr.llm.collection_bwt import CollectionBwt
 from stcorr.llm.common import stored
-from stcorr.llm.textarrays import flat, mix, powers, slices
+from stcorr.llm.textarrays import flat, mix, powers, slices, trimmed
 
 MATCH, GRAM = 50, 24
 #: Anchors that a task gathers before it sends them; text bytes per hash range and per task with transforms.
@@ -123,7 +123,7 @@ def _anchors(ranges: int) -> Callable:
         if held:
             yield from send(np.concatenate(keys), np.concatenate(docs), np.concatenate(hashes))
 
-    return run
+    return lambda batches: trimmed(run(batches))
 
 
 def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -327,12 +327,12 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
         texts = texts.dropDuplicates(["key"])
 
     packed = texts.select("key", "text").mapInArrow(_anchors(ranges), "part int, kind int, hashes binary, docs binary")
-    shared = packed.repartition(ranges, "part").mapInArrow(_shared, "key long, hashes binary")
+    shared = packed.repartition(ranges, "part").mapInArrow(lambda batches: trimmed(_shared(batches)), "key long, hashes binary")
     shared = shared.groupBy("key").agg(F.collect_list("hashes").alias("hashes"))
-    found = texts.join(shared, "key").select("key", "ord", "text", "hashes").mapInArrow(_stretches, "anchor long, stretch binary, key long, ord long, place long")
-    spans = found.repartition(tasks, "anchor").sortWithinPartitions("anchor").mapInArrow(_transforms, "key long, span long")
+    found = texts.join(shared, "key").select("key", "ord", "text", "hashes").mapInArrow(lambda batches: trimmed(_stretches(batches)), "anchor long, stretch binary, key long, ord long, place long")
+    spans = found.repartition(tasks, "anchor").sortWithinPartitions("anchor").mapInArrow(lambda batches: trimmed(_transforms(batches)), "key long, span long")
     spans = spans.groupBy("key").agg(F.collect_list("span").alias("spans"))
-    cut = stored(texts.join(spans, "key").select("key", "text", "spans").mapInArrow(_cut, "key long, n_removed long, n_spans long, kept_sha256 string"))
+    cut = stored(texts.join(spans, "key").select("key", "text", "spans").mapInArrow(lambda batches: trimmed(_cut(batches)), "key long, n_removed long, n_spans long, kept_sha256 string"))
 
     least = classes.select("sha", F.col("ord").alias("_least"))
     judged = narrow.join(least, "sha").withColumn("key", key("sha")).join(cut, "key", "left")

@@ -12,6 +12,9 @@ from pyspark.sql import DataFrame
 #: Bytes of text that are worked on at once; a longer document is a slice of its own.
 SLICE_BYTES = 1 << 20
 
+#: Rows of an Arrow batch that are worked on at once.
+PART_ROWS = 1024
+
 #: The six blanks of the word rule: space and 0x09 to 0x0D.
 BLANK = np.zeros(256, bool)
 BLANK[[0x20, *range(0x09, 0x0E)]] = True
@@ -106,6 +109,16 @@ def window_hashes(words: np.ndarray, n: int) -> np.ndarray:
     return mix(out)
 
 
+def trimmed(out: Iterator) -> Iterator:
+    """Passes ``out`` on, then gives freed memory back: Python workers stay for later tasks beside the executor's heap."""
+    import ctypes
+
+    yield from out
+    pa.default_memory_pool().release_unused()
+    if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
+        libc.malloc_trim(0)
+
+
 def map_rows(df: DataFrame, work: Callable[[pa.RecordBatch], dict | None], schema: str) -> DataFrame:
     """Applies ``work`` (a batch to columns by name) to every Arrow batch; nothing is shuffled."""
     from pyspark.sql.types import _parse_datatype_string
@@ -114,8 +127,30 @@ def map_rows(df: DataFrame, work: Callable[[pa.RecordBatch], dict | None], schem
     arrow = to_arrow_schema(_parse_datatype_string(schema))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            if batch.num_rows and (columns := work(batch)) is not None:
+        for whole in batches:
+            # a part of a batch at a time, so that what is made of it stays small
+            for batch in (whole.slice(k, PART_ROWS) for k in range(0, whole.num_rows, PART_ROWS)):
+                columns = work(batch)
                 yield pa.RecordBatch.from_arrays([x if isinstance(x := columns[f.name], pa.Array) else pa.array(x, f.type) for f in arrow], schema=arrow)
 
-    return df.mapInArrow(run, schema)
+    return df.mapInArrow(lambda batches: trimmed(run(batches)), schema)
+
+
+def add_columns(df: DataFrame, work: Callable[[pa.RecordBatch], dict], schema: str) -> DataFrame:
+    """``df`` with the columns of ``schema`` added or replaced by what ``work`` makes of every batch; nothing is shuffled."""
+    from pyspark.sql.pandas.types import to_arrow_schema
+    from pyspark.sql.types import StructType, _parse_datatype_string
+
+    new = _parse_datatype_string(schema)
+    arrow = to_arrow_schema(new)
+    kept = [f for f in df.schema.fields if f.name not in new.names]
+    names = [f.name for f in kept]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for batch in (whole.slice(k, PART_ROWS) for k in range(0, whole.num_rows, PART_ROWS)):
+                columns = work(batch)
+                added = [x if isinstance(x := columns[f.name], pa.Array) else pa.array(x, f.type) for f in arrow]
+                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in names), *added], names=[*names, *new.names])
+
+    return df.mapInArrow(lambda batches: trimmed(run(batches)), StructType([*kept, *new.fields]))
