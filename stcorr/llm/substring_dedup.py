@@ -163,10 +163,10 @@ def _stretches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Stretches of text at shared anchors: anchor, bytes, document, its order, place.
 
     Where a batch has equal stretches of several documents, all strings of the later ones are repeats already: they go
-    on as finished spans (null bytes, end in ``ord``) under a spread-out anchor, so a passage that very many documents
-    share costs one stretch per batch.
+    on as finished spans (null bytes, length in ``ord``) under a spread-out anchor, so a passage that very many documents
+    share costs one stretch per batch. A stretch that a document repeats is sent once with all its places (64-bit each).
     """
-    schema = pa.schema([("anchor", pa.int64()), ("stretch", pa.binary()), ("key", pa.int64()), ("ord", pa.int64()), ("place", pa.int64())])
+    schema = pa.schema([("anchor", pa.int64()), ("stretch", pa.binary()), ("key", pa.int64()), ("ord", pa.int64()), ("places", pa.binary())])
     for batch in batches:
         keys, order = batch.column("key").to_numpy(), batch.column("ord").to_numpy()
         wanted = batch.column("hashes")
@@ -185,33 +185,47 @@ def _stretches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             who, when = keys[low + row], order[low + row]
             parts = [text[a : a + n] for a, n in zip(start.tolist(), size.tolist(), strict=True)]
             least: dict[bytes, int] = {}
-            later = np.zeros(len(parts), bool)
-            at_list = when.tolist()
+            later, again = np.zeros(len(parts), bool), np.zeros(len(parts), bool)
+            more: dict[int, list[int]] = {}
+            orders, rows, places = when.tolist(), row.tolist(), first.tolist()
             for i, s in enumerate(parts):
                 j = least.setdefault(s, i)
-                if j != i and at_list[i] != at_list[j]:
-                    if at_list[i] > at_list[j]:
-                        later[i] = True
-                    else:
-                        later[j] = True
-                        least[s] = i
+                if j == i:
+                    continue
+                if rows[i] == rows[j]:
+                    again[i] = True
+                    more.setdefault(j, [places[j]]).append(places[i])
+                elif orders[i] > orders[j]:
+                    later[i] = True
+                elif orders[i] < orders[j]:
+                    later[j] = True
+                    least[s] = i
+            packed = [np.array(more.get(i, [p]), np.int64).tobytes() for i, p in enumerate(places)]
+            sent = np.flatnonzero(~again)
             spread = mix(who.view(np.uint64)).view(np.int64)
+            for i in np.flatnonzero(later):
+                parts[i] = None
             yield pa.RecordBatch.from_arrays(
                 [
-                    pa.array(np.where(later, spread, h), pa.int64()),
-                    pa.array([None if x else s for x, s in zip(later.tolist(), parts, strict=True)], pa.binary()),
-                    pa.array(who, pa.int64()),
-                    pa.array(np.where(later, first + size, when), pa.int64()),
-                    pa.array(first, pa.int64()),
+                    pa.array(np.where(later, spread, h)[sent], pa.int64()),
+                    pa.array([parts[i] for i in sent], pa.binary()),
+                    pa.array(who[sent], pa.int64()),
+                    pa.array(np.where(later, size, when)[sent], pa.int64()),
+                    pa.array([packed[i] for i in sent], pa.binary()),
                 ],
                 schema=schema,
             )
 
 
-def repeated_spans(stretches: list[bytes], key: np.ndarray, order: np.ndarray, place: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _unpacked(places: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """All places, and for each the number of its row."""
+    return np.frombuffer(b"".join(places), np.int64), np.repeat(np.arange(len(places)), [len(x) // 8 for x in places])
+
+
+def repeated_spans(stretches: list[bytes], key: np.ndarray, order: np.ndarray, places: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Key, start and end of every run of bytes under strings that an earlier document has, among these stretches.
 
-    ``key``, ``order`` and ``place`` tell for each stretch whose it is; equal stretches are transformed once.
+    ``key``, ``order`` and ``places`` tell for each stretch whose it is and where; equal stretches are transformed once.
     """
     number: dict[bytes, int] = {}
     of = np.array([number.setdefault(s, len(number)) for s in stretches], np.int64)
@@ -231,6 +245,8 @@ def repeated_spans(stretches: list[bytes], key: np.ndarray, order: np.ndarray, p
     by_start = np.empty(len(low), np.int64)
     by_start[first[string] + start] = low
     # every place of every stretch
+    place, row = _unpacked(places)
+    of, key, order = of[row], key[row], order[row]
     n = count[of]
     occurrence = np.repeat(np.arange(len(of)), n)
     inner = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
@@ -254,13 +270,14 @@ def _transforms(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
     def build() -> pa.RecordBatch:
         t = pa.Table.from_batches(held)
-        return out(*repeated_spans(t.column("stretch").to_pylist(), *(t.column(c).to_numpy() for c in ("key", "ord", "place"))))
+        return out(*repeated_spans(t.column("stretch").to_pylist(), t.column("key").to_numpy(), t.column("ord").to_numpy(), t.column("places").to_pylist()))
 
     for batch in batches:
         done = pc.is_null(batch.column("stretch"))
         ready = batch.filter(done)
         if ready.num_rows:
-            yield out(*(ready.column(c).to_numpy() for c in ("key", "place", "ord")))
+            place, row = _unpacked(ready.column("places").to_pylist())
+            yield out(ready.column("key").to_numpy()[row], place, place + ready.column("ord").to_numpy()[row])
         batch = batch.filter(pc.invert(done))
         if not batch.num_rows:
             continue
@@ -329,7 +346,7 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     packed = texts.select("key", "text").mapInArrow(_anchors(ranges), "part int, kind int, hashes binary, docs binary")
     shared = packed.repartition(ranges, "part").mapInArrow(lambda batches: trimmed(_shared(batches)), "key long, hashes binary")
     shared = shared.groupBy("key").agg(F.collect_list("hashes").alias("hashes"))
-    found = texts.join(shared, "key").select("key", "ord", "text", "hashes").mapInArrow(lambda batches: trimmed(_stretches(batches)), "anchor long, stretch binary, key long, ord long, place long")
+    found = texts.join(shared, "key").select("key", "ord", "text", "hashes").mapInArrow(lambda batches: trimmed(_stretches(batches)), "anchor long, stretch binary, key long, ord long, places binary")
     spans = found.repartition(tasks, "anchor").sortWithinPartitions("anchor").mapInArrow(lambda batches: trimmed(_transforms(batches)), "key long, span long")
     spans = spans.groupBy("key").agg(F.collect_list("span").alias("spans"))
     cut = stored(texts.join(spans, "key").select("key", "text", "spans").mapInArrow(lambda batches: trimmed(_cut(batches)), "key long, n_removed long, n_spans long, kept_sha256 string"))
