@@ -145,7 +145,7 @@ def quality_rules(docs: DataFrame, refs: dict[str, list[float]], max_char: float
     """
     names = sorted(refs)
     k = len(CHAR_CLASSES)
-    table = np.array([refs[x] for x in names]).reshape(len(names), -1)
+    table = np.array([refs[x] for x in names]).reshape(len(names), k + len(_common_table()[0]) + 1)
     ref_chars, ref_words = _share(table[:, :k]), _share(table[:, k:])
 
     def nearest(x: np.ndarray, ref: np.ndarray, enough: np.ndarray) -> np.ndarray:
