@@ -16,7 +16,7 @@ from stcorr.llm.textarrays import map_rows
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
 #: Distinct words kept by a Python worker between batches; beyond it the memory is emptied, which costs time only.
-KEPT_WORDS = 400_000
+KEPT_WORDS = 200_000
 #: Words of more bytes are folded one by one with a queue instead of side by side.
 WIDE = 32
 
@@ -127,7 +127,7 @@ def _fold_long(word: bytes, name: str) -> np.ndarray:
     return np.array([piece[i] for i in range(n) if alive[i]], np.uint32)
 
 
-def fold_words(words: list[bytes], name: str = RANKS, at_once: int = 50_000) -> list[np.ndarray]:
+def fold_words(words: list[bytes], name: str = RANKS, at_once: int = 16_384) -> list[np.ndarray]:
     """Ids of each word. An empty word has none; a word that is itself a piece has its own id."""
     out: list = [None] * len(words)
     table = ranks(name)

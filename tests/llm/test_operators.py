@@ -402,3 +402,15 @@ def test_rules_odd(odd):
     assert quality_rules.js_distance(np.array([1.0, 0]), np.array([0, 1.0])) == 1 and quality_rules.js_distance(np.array([0.5, 0.5]), np.array([0.5, 0.5])) == 0
     x = quality_rules.measures(pa.array([None, "", "a b"]))
     assert x["n_words"].tolist() == [0, 0, 2]
+
+
+def test_beyond_broadcasts(spark, sf, rows, monkeypatch):
+    """Where a size check forbids a broadcast, the joins by shuffle give the same rows."""
+    monkeypatch.setattr(near_duplicates, "bounded", lambda *_: False)
+    out = near_duplicates.near_duplicates(spark.read.parquet(f"{sf}/documents.parquet")).collect()
+    assert sorted((r["doc_id"], r["n_shingles"], r["component_id"]) for r in out) == sorted(_components(rows))
+    docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    a = quality_model.fit(docs, labels, F.lit(True), 50)
+    monkeypatch.setattr(quality_model, "bounded", lambda *_: False)
+    b = quality_model.fit(docs, labels, F.lit(True), 50)
+    assert np.allclose(a.weights, b.weights, atol=1e-5)
