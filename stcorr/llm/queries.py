@@ -91,4 +91,27 @@ QUERIES = {
     "op10_quality_rules": op10_quality_rules,
 }
 
-ORACLES: dict[str, str] = {}
+_UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+
+ORACLES: dict[str, str] = {
+    "op7_near_duplicates": f"""
+with recursive w as (select doc_id, regexp_extract_all(translate(coalesce(text, ''), '{_UPPER}', '{_LOWER}'), '[^\\x20\\x09-\\x0D]+') w from documents),
+s as (select doc_id, list_distinct(case when len(w) = 0 then [] when len(w) < 5 then [array_to_string(w, ' ')] else list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')) end) s from w),
+x as (select doc_id, len(s) n, unnest(s) g from s),
+p as (select a.doc_id a, b.doc_id b, count(*) k, any_value(a.n) n, any_value(b.n) m from x a join x b using (g) where a.doc_id < b.doc_id group by a.doc_id, b.doc_id),
+e as (select a, b from p where 100 * k >= 75 * (n + m - k) union select b, a from p where 100 * k >= 75 * (n + m - k)),
+r(a, b) as (select doc_id, doc_id from s union select r.a, e.b from r join e on r.b = e.a),
+c as (select a doc_id, min(b) component_id from r group by a)
+select doc_id, len(s)::bigint n_shingles, component_id, doc_id = component_id kept from s join c using (doc_id)""",
+    "op9_repeated_passages": """
+with d as (select doc_id, hex(encode(coalesce(text, ''))) h from documents),
+w as (select doc_id, i, substr(h, 2 * i + 1, 100) g from (select doc_id, h, unnest(range(0, length(h) // 2 - 49)) i from d where length(h) >= 100)),
+f as (select g, min(doc_id) first from w group by g),
+hit as (select doc_id, i from w join f using (g) where first < doc_id),
+edge as (select doc_id, i, case when lag(i) over (partition by doc_id order by i) >= i - 50 then 0 else 1 end fresh from hit),
+run as (select doc_id, k, min(i) a, max(i) + 50 b from (select doc_id, i, sum(fresh) over (partition by doc_id order by i rows unbounded preceding) k from edge) group by doc_id, k),
+cut as (select doc_id, sum(b - a) n_removed, count(*) n_spans, list(struct_pack(a := a, b := b) order by a) spans from run group by doc_id),
+kept as (select doc_id, h, coalesce(n_removed, 0) n_removed, coalesce(n_spans, 0) n_spans,
+  array_to_string(list_transform(range(0, coalesce(len(spans), 0) + 1), lambda i: substr(h, case when i = 0 then 1 else 2 * spans[i].b + 1 end, case when i = coalesce(len(spans), 0) then length(h) else 2 * spans[i + 1].a end - case when i = 0 then 0 else 2 * spans[i].b end)), '') k from d left join cut using (doc_id))
+select doc_id, (length(h) // 2)::bigint n_bytes, n_removed::bigint n_removed, n_spans::bigint n_spans, sha256(unhex(k)) kept_sha256 from kept""",
+}
