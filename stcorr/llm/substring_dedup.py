@@ -15,6 +15,7 @@ Steps, each a map over text that was dealt once by document, with small rows in
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -25,13 +26,15 @@ from pyspark.sql import functions as F
 
 from stcorr.llm.collection_bwt import CollectionBwt
 from stcorr.llm.common import stored
-from stcorr.llm.textarrays import flat, mix, powers, slices, trimmed
+from stcorr.llm.textarrays import flat, map_rows, mix, powers, slices, trimmed
 
 MATCH, GRAM = 50, 24
 #: Anchors that a task gathers before it sends them; text bytes per hash range and per task with transforms.
 ANCHORS_HELD, RANGE_BYTES, TASK_BYTES = 4_000_000, 128 << 20, 24 << 20
 #: Symbols of one transform; a single anchor's stretches stay together.
 TRANSFORM_SYMBOLS = 1 << 17
+#: Documents that share an anchor beyond which its strings are dealt one by one; the sample that tells; most such anchors.
+HOT_DOCUMENTS, HOT_SAMPLE, HOT_LISTED = 1_000_000, 64, 1 << 20
 #: Order of a document without an id: after all others.
 NO_ID = (1 << 63) - 1
 
@@ -159,12 +162,39 @@ def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                     yield rows(d[good], x[good])
 
 
-def _stretches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def hot_anchors(rows: DataFrame, n: int, most: int = HOT_DOCUMENTS) -> np.ndarray:
+    """Anchors that probably stand in more than ``most`` of the ``n`` texts (``ord``, ``text``), from one in ``HOT_SAMPLE`` of them.
+
+    They only decide how stretches are dealt to tasks, never what is found, so an estimate is enough. There are at most
+    anchors / ``most`` of them; the list is cut at ``HOT_LISTED``. Without more than ``most`` texts there are none.
+    """
+    if n <= most:
+        return np.zeros(0, np.int64)
+
+    def work(batch: pa.RecordBatch) -> dict:
+        found = []
+        for _, _, data, offs in _table(batch):
+            row, _, _, h = anchor_runs(data, offs)
+            order = np.lexsort((h, row))
+            new = np.concatenate([[True], (row[order][1:] != row[order][:-1]) | (h[order][1:] != h[order][:-1])]) if len(h) else np.zeros(0, bool)
+            found.append(h[order][new])
+        values, counts = np.unique(np.concatenate(found), return_counts=True)
+        return {"anchor": values.view(np.int64), "n": counts.astype(np.int64)}
+
+    some = rows.where(F.pmod(F.xxhash64("ord", F.lit(11)), F.lit(HOT_SAMPLE)) == 0) if n > HOT_SAMPLE * 100 else rows
+    scale = HOT_SAMPLE if n > HOT_SAMPLE * 100 else 1
+    counted = map_rows(some.select("text"), work, "anchor long, n long").groupBy("anchor").agg(F.sum("n").alias("n"))
+    hot = counted.where(F.col("n") * scale > most).orderBy(F.desc("n"), "anchor").limit(HOT_LISTED)
+    return np.sort(np.array([r["anchor"] for r in hot.select("anchor").collect()], np.int64))
+
+
+def _stretches(batches: Iterator[pa.RecordBatch], hot: np.ndarray) -> Iterator[pa.RecordBatch]:
     """Stretches of text at shared anchors: anchor, bytes, document, its order, place.
 
     Where a batch has equal stretches of several documents, all strings of the later ones are repeats already: they go
     on as finished spans (null bytes, length in ``ord``) under a spread-out anchor, so a passage that very many documents
-    share costs one stretch per batch. A stretch that a document repeats is sent once with all its places (64-bit each).
+    share costs one stretch per batch. At a hot anchor every string is a stretch of its own and dealt by its own hash, so
+    no task gets all of the anchor's. A stretch that a document repeats is sent once with all its places (64-bit each).
     """
     schema = pa.schema([("anchor", pa.int64()), ("stretch", pa.binary()), ("key", pa.int64()), ("ord", pa.int64()), ("places", pa.binary())])
     for batch in batches:
@@ -181,9 +211,18 @@ def _stretches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             if not len(good):
                 continue
             row, first, size, h = row[good], first[good], (last - first)[good] + MATCH, h[good].view(np.int64)
+            split = np.isin(h, hot) if len(hot) else np.zeros(len(h), bool)
+            if split.any():
+                times = np.where(split, size - MATCH + 1, 1)
+                of = np.repeat(np.arange(len(h)), times)
+                first = first[of] + np.arange(len(of)) - np.repeat(np.cumsum(times) - times, times)
+                row, h, split = row[of], h[of], split[of]
+                size = np.where(split, MATCH, size[of])
             text, start = data.tobytes(), offs[row] + first
             who, when = keys[low + row], order[low + row]
             parts = [text[a : a + n] for a, n in zip(start.tolist(), size.tolist(), strict=True)]
+            for i in np.flatnonzero(split):
+                h[i] = int.from_bytes(hashlib.blake2b(parts[i], digest_size=8).digest(), "little", signed=True)
             least: dict[bytes, int] = {}
             later, again = np.zeros(len(parts), bool), np.zeros(len(parts), bool)
             more: dict[int, list[int]] = {}
@@ -302,8 +341,6 @@ def _transforms(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """What is left of each text without its spans."""
-    import hashlib
-
     for batch in batches:
         out: dict[str, list] = {"key": batch.column("key").to_pylist(), "n_removed": [], "n_spans": [], "kept_sha256": []}
         data, offs = flat(batch.column("text"))
@@ -321,7 +358,7 @@ def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_pydict(out, schema=pa.schema([("key", pa.int64()), ("n_removed", pa.int64()), ("n_spans", pa.int64()), ("kept_sha256", pa.string())]))
 
 
-def remove_repeats(docs: DataFrame) -> DataFrame:
+def remove_repeats(docs: DataFrame, hot_documents: int = HOT_DOCUMENTS) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans and kept_sha256 of every row of ``docs``.
 
     A null text is empty; texts shorter than ``MATCH`` bytes lose nothing. A row with a null id counts as later than all
@@ -343,10 +380,12 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     if not plain:
         texts = texts.dropDuplicates(["key"])
 
+    hot = hot_anchors(rows, int(facts["n"]), hot_documents)
+
     packed = texts.select("key", "text").mapInArrow(_anchors(ranges), "part int, kind int, hashes binary, docs binary")
     shared = packed.repartition(ranges, "part").mapInArrow(lambda batches: trimmed(_shared(batches)), "key long, hashes binary")
     shared = shared.groupBy("key").agg(F.collect_list("hashes").alias("hashes"))
-    found = texts.join(shared, "key").select("key", "ord", "text", "hashes").mapInArrow(lambda batches: trimmed(_stretches(batches)), "anchor long, stretch binary, key long, ord long, places binary")
+    found = texts.join(shared, "key").select("key", "ord", "text", "hashes").mapInArrow(lambda batches: trimmed(_stretches(batches, hot)), "anchor long, stretch binary, key long, ord long, places binary")
     spans = found.repartition(tasks, "anchor").sortWithinPartitions("anchor").mapInArrow(lambda batches: trimmed(_transforms(batches)), "key long, span long")
     spans = spans.groupBy("key").agg(F.collect_list("span").alias("spans"))
     cut = stored(texts.join(spans, "key").select("key", "text", "spans").mapInArrow(lambda batches: trimmed(_cut(batches)), "key long, n_removed long, n_spans long, kept_sha256 string"))

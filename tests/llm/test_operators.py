@@ -363,6 +363,18 @@ def test_repeats_odd(spark):
     df = spark.createDataFrame(rows, "doc_id long, text string")
     assert sorted(map(tuple, substring_dedup.remove_repeats(df).collect()), key=str) == _removed(rows)
     assert substring_dedup.remove_repeats(df.limit(0)).count() == 0
+    assert sorted(map(tuple, substring_dedup.remove_repeats(df, hot_documents=2).collect()), key=str) == _removed(rows)
+
+
+def test_hot_anchors(spark):
+    """A passage of very many documents: its strings are dealt one by one, the result is the same."""
+    rng = random.Random(5)
+    word = lambda n: "".join(rng.choices("abcdefghij", k=n))
+    shared = word(120)
+    rows = [(i, word(60) + shared + word(40)) for i in range(60)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert len(substring_dedup.hot_anchors(df.withColumnRenamed("doc_id", "ord"), 60, 20)) > 0
+    assert sorted(map(tuple, substring_dedup.remove_repeats(df, hot_documents=20).collect()), key=str) == _removed(rows)
 
 
 def test_collection_bwt():
