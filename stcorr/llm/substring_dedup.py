@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from stcorr.llm.collection_bwt import CollectionBwt
 from stcorr.llm.common import stored
-from stcorr.llm.textarrays import flat, map_rows, mix, powers, slices, trimmed
+from stcorr.llm.textarrays import flat, map_rows, mix, powers, slices, small_batches, trimmed
 
 MATCH, GRAM = 50, 24
 #: Anchors that a task gathers before it sends them; text bytes per hash range and per task with transforms.
@@ -382,7 +382,7 @@ def remove_repeats(docs: DataFrame, hot_documents: int = HOT_DOCUMENTS) -> DataF
 
     hot = hot_anchors(rows, int(facts["n"]), hot_documents)
 
-    packed = texts.select("key", "text").mapInArrow(_anchors(ranges), "part int, kind int, hashes binary, docs binary")
+    packed = small_batches(texts).select("key", "text").mapInArrow(_anchors(ranges), "part int, kind int, hashes binary, docs binary")
     shared = packed.repartition(ranges, "part").mapInArrow(lambda batches: trimmed(_shared(batches)), "key long, hashes binary")
     shared = shared.groupBy("key").agg(F.collect_list("hashes").alias("hashes"))
     found = texts.join(shared, "key").select("key", "ord", "text", "hashes").mapInArrow(lambda batches: trimmed(_stretches(batches, hot)), "anchor long, stretch binary, key long, ord long, places binary")
