@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from stcorr.baselines.sketch import sketch_pipeline
-from stcorr.operators.discover import discover_exhaustive, table_sizes
+from stcorr.operators.discover import discover_exhaustive
 
 
 def signatures(keys: DataFrame, k: int = 16) -> DataFrame:
@@ -34,5 +34,3 @@ def validated(keys: DataFrame, containment: float, overlap: int, k: int = 16) ->
 def minhash_sketch_pipeline(cells: DataFrame, keys: DataFrame, containment: float, overlap: int, k_sketch: int) -> DataFrame:
     return sketch_pipeline(cells, validated(keys, containment, overlap), k_sketch)
 
-
-__all__ = ["candidates", "minhash_sketch_pipeline", "signatures", "table_sizes", "validated"]

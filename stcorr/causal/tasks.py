@@ -96,7 +96,6 @@ def evaluate_tasks(cells: DataFrame, overlap: int = 10, alpha: float = 0.05, cor
 
     The tasks' matrices (units by chosen variables) are small groups; each goes to one task of a grouped map.
     """
-    spark = cells.sparkSession
     keys = keys_of(cells)
     if corrs is None:
         corrs = adjust(correlate_all(cells, discover_exhaustive(keys, overlap)), "bh", alpha)

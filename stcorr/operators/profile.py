@@ -2,14 +2,13 @@
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-TIME_HINT = r"(?i)(date|time|year|month|day|^ts$)"
 SPACE_HINT = r"(?i)(nation|region|zip|tract|block|state|county|country|city|user_id|custkey|suppkey)"
 
 
@@ -45,11 +44,8 @@ def detect_roles(df: DataFrame) -> dict[str, str]:
     for name, share in seen.items():
         roles[name] = "temporal" if (share or 0) > 0.95 else "other" if isinstance(df.schema[name].dataType, T.StringType) else "variable"
     for f in df.schema.fields:
-        if roles[f.name] in ("other", "variable") and isinstance(f.dataType, (T.StringType, T.IntegralType)) and F is not None:
-            import re
-
-            if re.search(SPACE_HINT, f.name) and roles[f.name] != "temporal":
-                roles[f.name] = "spatial"
+        if roles[f.name] in ("other", "variable") and isinstance(f.dataType, (T.StringType, T.IntegralType)) and re.search(SPACE_HINT, f.name):
+            roles[f.name] = "spatial"
     return roles
 
 
@@ -77,7 +73,8 @@ Imputer = Callable[[DataFrame, str], DataFrame]
 
 
 def corpus_stats(finest: DataFrame) -> DataFrame:
-    """Rows, days, nations and attributes of every logical table."""
-    return finest.groupBy("ds").agg(
-        F.sum(F.when(F.col("attr") == F.col("_first"), F.col("cnt")).otherwise(0)).alias("n_rows"), F.countDistinct("day").alias("n_days"), F.countDistinct("nation").alias("n_nations"), F.countDistinct("attr").alias("n_attrs")
-    ) if "_first" in finest.columns else finest.withColumn("_first", F.min("attr").over(W.partitionBy("ds"))).transform(corpus_stats)
+    """Rows, days, nations and attributes of every logical table; rows are counted on one attribute of each."""
+    first = finest.groupBy("ds").agg(F.min("attr").alias("attr"))
+    n = finest.join(F.broadcast(first), ["ds", "attr"]).groupBy("ds").agg(F.sum("cnt").alias("n_rows"))
+    seen = finest.groupBy("ds").agg(F.countDistinct("day").alias("n_days"), F.countDistinct("nation").alias("n_nations"), F.countDistinct("attr").alias("n_attrs"))
+    return seen.join(n, "ds").select("ds", "n_rows", "n_days", "n_nations", "n_attrs")

@@ -9,7 +9,6 @@ from stcorr.functions.stats import clean, critical_r, p_value, pearson
 from stcorr.operators import correlate as C
 from stcorr.operators import discover as D
 from stcorr.operators import gram as G
-from stcorr.operators.profile import profile_variables
 from stcorr.operators.transform import corpus_cells
 from stcorr.sources.store import checkpointed
 from stcorr.queries.base import FACTS, JOINABLE, KEYS, cells_sql, p_sql, pairs_sql, query, r_sql, rnd
@@ -233,5 +232,3 @@ def c_p_exact(spark, d):
     g = spark.createDataFrame([(0.5, 10), (0.5, 11), (-0.2, 80), (0.19311, 80), (0.03, 1975), (0.9, 5), (0.3, 3)], "r double, n int")
     return g.withColumn("p", clean(p_value(F.col("r"), F.col("n"))))
 
-
-__all__ = ["cells", "corrs", "profile_variables"]

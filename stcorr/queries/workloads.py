@@ -11,7 +11,6 @@ from stcorr.functions.stats import clean, pearson
 from stcorr.metrics import StageTimer
 from stcorr.operators import correlate as C
 from stcorr.operators import discover as D
-from stcorr.operators import gram as G
 from stcorr.operators import transform as T
 from stcorr.operators.distill import cluster_summary
 from stcorr.operators.graph import build_graph, louvain
@@ -150,5 +149,3 @@ def w_cost_accuracy(spark, d):
 def w_profiles_offline(spark, d):
     return profile_variables(cells(spark, d, "TS", "day", "nation")).select("ds", "var", "n_keys")
 
-
-__all__ = ["G"]
