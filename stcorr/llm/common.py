@@ -21,13 +21,21 @@ def shared_dir(spark: SparkSession) -> str:
     return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
 
 
-def stored(df: DataFrame) -> DataFrame:
-    """Cuts lineage: writes ``df`` as Parquet in the shared folder and reads it back, with its own schema."""
+def stored(df: DataFrame, files: int | None = None) -> DataFrame:
+    """Cuts lineage: writes ``df`` as Parquet in the shared folder and reads it back, with its own schema.
+
+    ``files``: deals a table that is narrow but comes from many tasks to so many files first.
+    """
     path = shared_dir(df.sparkSession)
-    df.write.parquet(path)
+    (df.repartition(files) if files else df).write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def files_for(rows: int, per_file: int = 100_000) -> int:
+    """Files of narrow tables with a few rows per document: their number follows the documents."""
+    return 3 + -(-rows // per_file)
+
+
 def without(df: DataFrame, *names: str) -> DataFrame:
     """Drops columns of ``df`` that would clash with result columns."""
     return df.drop(*[c for c in df.columns if c in names])

@@ -10,7 +10,7 @@ from stcorr.llm.common import stored
 MOST_ROUNDS = 60
 
 
-def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
+def components(edges: DataFrame, a: str = "a", b: str = "b", files: int | None = None) -> DataFrame:
     """(node, root) for every node of an edge between different nodes; root is the least node of its component.
 
     Public star-contraction rounds: every node hands its least neighbour to its larger neighbours, then to its smaller
@@ -21,7 +21,7 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     now = edges.where(F.col(a) != F.col(b)).select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct()
     mark = None
     for _ in range(MOST_ROUNDS):
-        now = stored(now)
+        now = stored(now, files)
         seen = now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if mark == tuple(seen):
             return now.select(F.col("u").alias("node"), F.col("v").alias("root")).union(now.select("v", "v").distinct())

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stcorr.llm.common import bounded, stored
+from stcorr.llm.common import bounded, files_for, stored
 from stcorr.llm.components import components
 from stcorr.llm.textarrays import flat, map_rows, mix, slices, trimmed, window_hashes, word_bounds, word_hashes
 
@@ -229,9 +229,9 @@ def _linked(p: np.ndarray, q: np.ndarray) -> bool:
     return DENOMINATOR * common >= NUMERATOR * (len(p) + len(q) - common)
 
 
-def full_sets(docs: DataFrame, classes: DataFrame, reps: DataFrame) -> tuple[DataFrame, int]:
+def full_sets(docs: DataFrame, classes: DataFrame, reps: DataFrame, files: int | None = None) -> tuple[DataFrame, int]:
     """(cls, shingles) of the given classes, shingled again from one text each, and their number."""
-    needed = stored(classes.distinct().join(reps, "cls"))
+    needed = stored(classes.distinct().join(reps, "cls"), files)
     count = needed.count()
 
     def sets(batch: pa.RecordBatch) -> dict:
@@ -242,9 +242,9 @@ def full_sets(docs: DataFrame, classes: DataFrame, reps: DataFrame) -> tuple[Dat
     return map_rows(texts, sets, "cls long, shingles binary").where("cls is not null").dropDuplicates(["cls"]), count
 
 
-def confirmed_in_groups(docs: DataFrame, suspected: DataFrame, reps: DataFrame) -> DataFrame:
+def confirmed_in_groups(docs: DataFrame, suspected: DataFrame, reps: DataFrame, files: int | None = None) -> DataFrame:
     """The pairs among suspects of one block pair whose full sets meet the threshold; a set is sent once to each block pair."""
-    full, _ = full_sets(docs, suspected.select("cls"), reps)
+    full, _ = full_sets(docs, suspected.select("cls"), reps, files)
 
     def work(group: pa.Table) -> pa.Table | None:
         cls = group.column("cls").to_pylist()
@@ -261,13 +261,13 @@ def confirmed_in_groups(docs: DataFrame, suspected: DataFrame, reps: DataFrame)
     return both.mapInArrow(by_group(["key", "i", "j"], work), "a long, b long").distinct()
 
 
-def confirmed(docs: DataFrame, pairs: DataFrame, reps: DataFrame) -> DataFrame:
+def confirmed(docs: DataFrame, pairs: DataFrame, reps: DataFrame, files: int | None = None) -> DataFrame:
     """The pairs of classes whose full sets meet the threshold.
 
     ``reps``: cls, rep (an id whose text has the class). Classes are
     dealt into blocks; a set goes to each block pair that needs it once, however many pairs it has there.
     """
-    full, count = full_sets(docs, pairs.select(F.col("a").alias("cls")).union(pairs.select("b")), reps)
+    full, count = full_sets(docs, pairs.select(F.col("a").alias("cls")).union(pairs.select("b")), reps, files)
     blocks = max(1, -(-count // SET_BLOCK))
     block = lambda c: F.pmod(F.xxhash64(c), F.lit(blocks))
     dealt = pairs.select("a", "b", F.least(block("a"), block("b")).alias("i"), F.greatest(block("a"), block("b")).alias("j"))
@@ -297,14 +297,15 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     Repeated rows and equal texts are copies. The component of a row with a null id is the least id in it, null if
     there is none; such a row is kept only in the latter case. Only doc_id and text are read.
     """
-    sketched = stored(sketches(docs))
+    files = files_for(docs.count())
+    sketched = stored(sketches(docs).coalesce(8 * files))  # many small inputs make no more small files
     bands = band_rows(sketched)
-    hubs = stored(bands.groupBy("key").agg(F.min("cls").alias("hub"), F.max("cls").alias("top")).where("hub < top").drop("top"))
-    members = stored(bands.join(_small(hubs, hubs.count()), "key").distinct())
+    hubs = stored(bands.groupBy("key").agg(F.min("cls").alias("hub"), F.max("cls").alias("top")).where("hub < top").drop("top"), files)
+    members = stored(bands.join(_small(hubs, hubs.count()), "key").distinct(), files)
     held = members.select("cls").distinct()
     candidates = stored(sketched.join(_small(held, held.count(), 12), "cls", "left_semi").groupBy("cls").agg(
         F.min("doc_id").alias("rep"), F.first(F.struct("n_shingles", "tier", "low", "high")).alias("s")
-    ).select("cls", "rep", "s.*"))
+    ).select("cls", "rep", "s.*"), files)
     reps = candidates.where("rep is not null").select("cls", "rep")
 
     def in_tier(rows: DataFrame) -> DataFrame:
@@ -326,25 +327,25 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
         a, b = (batch.column(c).to_numpy()[good] for c in ("hub", "cls"))
         return {"a": np.minimum(a, b), "b": np.maximum(a, b)}
 
-    tested = stored(map_rows(spokes, near, "a long, b long").distinct())
-    links = stored(confirmed(docs, tested, reps))
-    roots = stored(components(links))
+    tested = stored(map_rows(spokes, near, "a long, b long").distinct(), files)
+    links = stored(confirmed(docs, tested, reps, files), files)
+    roots = stored(components(links, files=files), files)
 
     # groups that are in more than one component yet: in blocks
-    rooted = stored(members.join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("key", "hub", "cls", F.coalesce("root", "cls").alias("root")))
+    rooted = stored(members.join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("key", "hub", "cls", F.coalesce("root", "cls").alias("root")), files)
     open_ = rooted.groupBy("key").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.count("*").alias("size")).where("r0 < r1 and size > 2").select("key", "size")
     blocks = F.ceil(F.col("size") / GROUP_BLOCK)
     own = F.pmod(F.xxhash64("cls"), blocks)
     left = rooted.join(open_, "key").select("key", "hub", "cls", "root", own.alias("o"), F.explode(F.sequence(F.lit(0), blocks - 1)).alias("p"))
     left = left.select("key", "hub", "cls", "root", F.least("o", "p").alias("i"), F.greatest("o", "p").alias("j"), "o")
     left = in_tier(left.withColumn("side", F.col("o").cast("int")).drop("o")).repartition("key", "i", "j")
-    suspected = stored(suspects(left))
-    links = stored(links.union(confirmed_in_groups(docs, suspected, reps)))
-    roots = components(links)
+    suspected = stored(suspects(left), files)
+    links = stored(links.union(confirmed_in_groups(docs, suspected, reps, files)), files)
+    roots = components(links, files=files)
 
     # least ids of classes, then of components
     ids = sketched.where("cls is not null").groupBy("cls").agg(F.min("doc_id").alias("own"))
-    ids = stored(ids.join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("cls", "own", F.coalesce("root", "cls").alias("root")))
+    ids = stored(ids.join(roots.withColumnRenamed("node", "cls"), "cls", "left").select("cls", "own", F.coalesce("root", "cls").alias("root")), files)
     least = ids.groupBy("root").agg(F.min("own").alias("component_id"))
     named = ids.join(least, "root").select("cls", "component_id")
     out = sketched.select("doc_id", "n_shingles", "cls").join(named, "cls", "left")
