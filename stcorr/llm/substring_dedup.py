@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from stcorr.llm.collection_bwt import CollectionBwt
-from stcorr.llm.common import stored
+from stcorr.llm.common import files_for, stored
 from stcorr.llm.textarrays import flat, map_rows, mix, powers, slices, small_batches, trimmed
 
 MATCH, GRAM = 50, 24
@@ -388,7 +388,7 @@ def remove_repeats(docs: DataFrame, hot_documents: int = HOT_DOCUMENTS) -> DataF
     found = texts.join(shared, "key").select("key", "ord", "text", "hashes").mapInArrow(lambda batches: trimmed(_stretches(batches, hot)), "anchor long, stretch binary, key long, ord long, places binary")
     spans = found.repartition(tasks, "anchor").sortWithinPartitions("anchor").mapInArrow(lambda batches: trimmed(_transforms(batches)), "key long, span long")
     spans = spans.groupBy("key").agg(F.collect_list("span").alias("spans"))
-    cut = stored(texts.join(spans, "key").select("key", "text", "spans").mapInArrow(lambda batches: trimmed(_cut(batches)), "key long, n_removed long, n_spans long, kept_sha256 string"))
+    cut = stored(texts.join(spans, "key").select("key", "text", "spans").mapInArrow(lambda batches: trimmed(_cut(batches)), "key long, n_removed long, n_spans long, kept_sha256 string"), files_for(int(facts["n"])))
 
     least = classes.select("sha", F.col("ord").alias("_least"))
     judged = narrow.join(least, "sha").withColumn("key", key("sha")).join(cut, "key", "left")
