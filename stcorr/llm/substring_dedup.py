@@ -369,9 +369,10 @@ def remove_repeats(docs: DataFrame, hot_documents: int = HOT_DOCUMENTS) -> DataF
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("ord"), text.alias("text"))
     narrow = rows.select("doc_id", "ord", F.octet_length("text").cast("long").alias("n_bytes"), F.sha2("text", 256).alias("sha"))
     classes = narrow.groupBy("sha").agg(F.min("ord").alias("ord"), F.max("n_bytes").alias("n_bytes"))
-    facts = classes.agg(F.count("*").alias("n"), F.countDistinct("ord").alias("ids"), F.max("ord").alias("top"), F.sum("n_bytes").alias("bytes")).first()
-    # the id names a standing text unless ids repeat with other texts or are missing
-    plain = facts["n"] == facts["ids"] and (facts["top"] or 0) < NO_ID
+    facts = classes.agg(F.count("*").alias("n"), F.sum("n_bytes").alias("bytes")).first()
+    # the id names a row, and so a standing text, if no id repeats or is missing; reads ids only
+    named = rows.agg(F.count("*").alias("n"), F.countDistinct("ord").alias("ids"), F.max("ord").alias("top")).first()
+    plain = named["n"] == named["ids"] and (named["top"] or 0) < NO_ID
     key = (lambda sha: F.col("ord")) if plain else (lambda sha: F.xxhash64("ord", sha))
     ranges, tasks = (max(8, -(-int(facts["bytes"] or 0) // size)) for size in (RANGE_BYTES, TASK_BYTES))
     standing = classes.where(F.col("n_bytes") >= MATCH).select(key("sha").alias("key"), "ord")

@@ -366,6 +366,19 @@ def test_repeats_odd(spark):
     assert sorted(map(tuple, substring_dedup.remove_repeats(df, hot_documents=2).collect()), key=str) == _removed(rows)
 
 
+def test_repeats_of_rows_and_ids(spark):
+    """Rows that stand several times, and texts that share an id, where no id is null and least ids differ."""
+    rng = random.Random(7)
+    a, b, c = ("".join(rng.choices("abcdefghij", k=150)) for _ in range(3))
+    for rows in (
+        [(1, a), (2, "x" * 3 + a[20:120]), (2, "x" * 3 + a[20:120]), (2, "x" * 3 + a[20:120]), (3, "short")],
+        [(1, a + b), (5, a + b), (5, b[10:90] + c)],
+        [(1, a), (5, a), (5, b), (4, b[:80] + c)],
+    ):
+        df = spark.createDataFrame(rows, "doc_id long, text string")
+        assert sorted(map(tuple, substring_dedup.remove_repeats(df).collect()), key=str) == _removed(rows)
+
+
 def test_hot_anchors(spark):
     """A passage of very many documents: its strings are dealt one by one, the result is the same."""
     rng = random.Random(5)
