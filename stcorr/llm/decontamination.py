@@ -137,8 +137,13 @@ def leaks(docs: DataFrame, benchmark: DataFrame, least: float = MIN_COVERAGE, sh
     return told.withColumn("contaminated", F.col("n_items") > 0)
 
 
-def _joined(rows: DataFrame, items: DataFrame, least: float, shortest: int) -> DataFrame:
-    """The same by joins: distinct texts and items that share seeds, then tiles for each such pair."""
+def _hash(text):
+    """Names a text; a null one is empty."""
+    return F.sha2(F.coalesce(text, F.lit("")), 256)
+
+
+def _scored(rows: DataFrame, items: DataFrame, least: float, shortest: int) -> DataFrame:
+    """doc (hash of a text), item_id and coverage of every leak, by joins: distinct texts and items that share seeds, then tiles for each such pair."""
 
     def seeds(key: str):
         def work(batch: pa.RecordBatch) -> dict:
@@ -147,7 +152,7 @@ def _joined(rows: DataFrame, items: DataFrame, least: float, shortest: int) -> D
 
         return work
 
-    texts = rows.select(F.sha2(F.coalesce("text", F.lit("")), 256).alias("doc"), "text").dropDuplicates(["doc"])
+    texts = rows.select(_hash(F.col("text")).alias("doc"), "text").dropDuplicates(["doc"])
     named = items.withColumn("item", F.xxhash64("item_id", "text"))
     pairs = map_rows(texts, seeds("doc"), "doc string, seed long").join(map_rows(named.select("item", "text"), seeds("item"), "item long, seed long"), "seed").select("doc", "item").distinct()
     both = pairs.join(texts, "doc").join(named.select("item", "item_id", F.col("text").alias("item_text")), "item").select("doc", "item_id", "text", "item_text")
@@ -156,17 +161,25 @@ def _joined(rows: DataFrame, items: DataFrame, least: float, shortest: int) -> D
         shares = [coverage(d, t, shortest) for d, t in zip(token_rows(batch.column("text")), token_rows(batch.column("item_text")), strict=True)]
         return {"doc": batch.column("doc"), "item_id": batch.column("item_id"), "coverage": shares}
 
-    scored = map_rows(both, work, "doc string, item_id long, coverage double").where(F.col("coverage") >= least)
+    return map_rows(both, work, "doc string, item_id long, coverage double").where(F.col("coverage") >= least)
+
+
+def _joined(rows: DataFrame, items: DataFrame, least: float, shortest: int) -> DataFrame:
+    """The rows of ``leaks`` by joins."""
+    scored = _scored(rows, items, least, shortest)
     best = scored.groupBy("doc").agg(F.count("*").alias("n_items"), F.min(F.struct(-F.col("coverage"), F.col("item_id").isNull(), "item_id")).alias("best"))
-    out = rows.withColumn("doc", F.sha2(F.coalesce("text", F.lit("")), 256)).join(best, "doc", "left")
+    out = rows.withColumn("doc", _hash(F.col("text"))).join(best, "doc", "left")
     return out.select("doc_id", F.coalesce("n_items", F.lit(0)).cast("long").alias("n_items"), F.col("best.item_id").alias("item_id"), F.coalesce(F.lit(0.0) - F.col("best")["col1"], F.lit(0.0)).alias("coverage"))
 
 
-def drop_leaks(docs: DataFrame, benchmark: DataFrame, least: float = MIN_COVERAGE) -> DataFrame:
-    """The rows of ``docs`` without a leaked item; columns as given."""
+def drop_leaks(docs: DataFrame, benchmark: DataFrame, least: float = MIN_COVERAGE, local_bytes: int = LOCAL_BYTES) -> DataFrame:
+    """The rows of ``docs`` without a leaked item; columns as given.
+
+    A row is judged by its own text, whatever its id. ``local_bytes`` is as in ``leaks``.
+    """
     items = benchmark.where("text is not null").select(F.col("item_id").cast("long"), "text").distinct()
     size = items.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)), F.count("*")).first()
-    if bounded(1, int(size[0]) + 32 * int(size[1]), LOCAL_BYTES):
+    if bounded(1, int(size[0]) + 32 * int(size[1]), local_bytes):
         got = items.toArrow()
         index = _Index(got.column("item_id").to_pylist(), token_rows(got.column("text")), SEED)
 
@@ -175,5 +188,5 @@ def drop_leaks(docs: DataFrame, benchmark: DataFrame, least: float = MIN_COVERAG
             return {"_leaks": [any(coverage(t, index.tokens[k]) >= least for k in index.likely(window_hashes(t, SEED), SEED, least)) for t in rows]}
 
         return add_columns(docs, work, "_leaks boolean").where(~F.col("_leaks")).select(*docs.columns)
-    bad = _joined(docs.select(F.col("doc_id").cast("long"), "text"), items, least, SEED).where("n_items > 0").select(F.col("doc_id").alias("_bad")).distinct()
-    return docs.join(bad, docs["doc_id"].eqNullSafe(bad["_bad"]), "left_anti")
+    bad = _scored(docs.select("text"), items, least, SEED).select(F.col("doc").alias("_bad")).distinct()
+    return docs.join(bad, _hash(docs["text"]) == bad["_bad"], "left_anti")

@@ -333,6 +333,21 @@ def test_leaks_odd(spark, odd):
     assert decontamination.drop_leaks(odd, bench).columns == odd.columns
 
 
+def test_drop_leaks_by_row(spark, odd):
+    """Both ways of a benchmark judge each row by its text: null and repeated ids remove no other row."""
+    leak = "before it one two three four five six after it"
+    rows = [(None, leak), (None, "a clean text without an id"), (None, None), (3, leak), (3, "another clean text of the same id"), (4, leak), (4, leak), (5, "clean"), (5, "clean"), (6, "")]
+    df = spark.createDataFrame([(t, i, "x") for i, t in rows], "text string, doc_id long, doc string")
+    bench = spark.createDataFrame([(1, "one two three four five six"), (2, None), (None, "seven eight nine ten")], "item_id long, text string")
+    want = sorted(((t, i, "x") for i, t in rows if t != leak), key=str)
+    for bound in (decontamination.LOCAL_BYTES, 0):
+        out = decontamination.drop_leaks(df, bench, local_bytes=bound)
+        assert out.columns == df.columns and sorted(map(tuple, out.collect()), key=str) == want
+    more = spark.createDataFrame([(1, "same text twice same text twice")], "item_id long, text string")
+    near, far = (sorted(map(tuple, decontamination.drop_leaks(odd, more, local_bytes=n).collect()), key=str) for n in (decontamination.LOCAL_BYTES, 0))
+    assert near == far and len(near) == len(ODD) - 3
+
+
 # --- 9 ---
 
 
