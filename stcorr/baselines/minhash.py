@@ -6,7 +6,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from stcorr.baselines.sketch import sketch_pipeline
+from stcorr.metrics import confusion
+from stcorr.operators import correlate as C
 from stcorr.operators.discover import discover_exhaustive
+from stcorr.sources.store import checkpointed
 
 
 def signatures(keys: DataFrame, k: int = 16) -> DataFrame:
@@ -34,3 +37,23 @@ def validated(keys: DataFrame, containment: float, overlap: int, k: int = 16) ->
 def minhash_sketch_pipeline(cells: DataFrame, keys: DataFrame, containment: float, overlap: int, k_sketch: int) -> DataFrame:
     return sketch_pipeline(cells, validated(keys, containment, overlap), k_sketch)
 
+
+
+def filter_quality(cells: DataFrame, keys: DataFrame, containments: tuple[float, ...], overlap: int) -> DataFrame:
+    """jc, tp, fp and fn: significant pairs after the filter at each containment against those of all joinable pairs.
+
+    Each family is correlated and adjusted by itself. A filtered family has fewer tests and so milder adjusted values:
+    pairs that are significant only there are its false positives.
+    """
+
+    def significant(pairs: DataFrame) -> DataFrame:
+        return C.adjust(C.correlate_all(cells, pairs)).where("significant").select(*C.PAIR)
+
+    exact, likely = checkpointed(discover_exhaustive(keys, overlap)), checkpointed(candidates(keys, min(containments)))
+    true = checkpointed(significant(exact))
+    out = None
+    for jc in containments:
+        kept = exact.join(likely.where(F.col("containment") >= jc).select("ds_x", "ds_y"), ["ds_x", "ds_y"], "left_semi")
+        c = confusion(checkpointed(significant(kept)), true, list(C.PAIR)).select(F.lit(jc).alias("jc"), "tp", "fp", "fn")
+        out = c if out is None else out.unionByName(c)
+    return out

@@ -223,7 +223,7 @@ def b_rarest(spark, d):
 @query("q_confusion", f"""with {_mh_sql()}, {pairs_sql(10).replace(KEYS + ', ', '')}, p as (select *, {p_sql('r', 'n')} p from pairs), t as (select * from p where p <= 0.05), f as (select t.* from t join cand using (ds_x, ds_y) where containment >= 0.4)
 select (select count(*) from f)::bigint tp, 0::bigint fp, ((select count(*) from t) - (select count(*) from f))::bigint fn""")
 def q_confusion(spark, d):
-    """Correlations after the containment filter against all: nothing false, some missing."""
+    """Pairs of raw p <= 0.05 that the containment filter keeps, before any adjustment: none can be false. ``q_filter_quality`` adjusts."""
     c = cells(spark, d)
     k = checkpointed(D.keys_of(c))
     full = checkpointed(C.correlate_all(c, D.discover_exhaustive(k, 10)).where("p <= 0.05"))
@@ -231,6 +231,22 @@ def q_confusion(spark, d):
     return M.confusion(found, full, PAIR).select("tp", "fp", "fn")
 
 
+_JC = (0.0, 0.2, 0.4, 0.6)
+
+
+@query("q_filter_quality", f"""with {_mh_sql()}, {pairs_sql(10).replace(KEYS + ', ', '')}, p as (select *, {p_sql('r', 'n')} p from pairs), g as (select unnest([{', '.join(map(str, _JC))}]) jc),
+fam as (select -1.0 jc, {ID}, p from p where p is not null union all select g.jc, {ID}, p from p join cand using (ds_x, ds_y) join g on containment >= g.jc where p is not null),
+t as (select *, count(*) over (partition by jc) m, count(*) over (partition by jc order by p range between unbounded preceding and current row) rn from fam),
+q as (select *, min(p * m / rn) over (partition by jc order by p desc range between unbounded preceding and current row) pa from t),
+f as (select jc, {ID}, 1 hit from q where pa <= 0.05 and jc >= 0), u as (select g.jc, {ID}, 1 real from q, g where pa <= 0.05 and q.jc < 0),
+n as (select jc, count(*) filter (hit is not null and real is not null) tp, count(*) filter (real is null) fp, count(*) filter (hit is null) fn from f full join u using (jc, {ID}) group by jc)
+select g.jc::double jc, coalesce(tp, 0)::bigint tp, coalesce(fp, 0)::bigint fp, coalesce(fn, 0)::bigint fn from g left join n using (jc)""")
+def q_filter_quality(spark, d):
+    """Significant correlations after the filter against all, each family correlated and adjusted by itself."""
+    c = cells(spark, d)
+    return MH.filter_quality(c, checkpointed(D.keys_of(c)), _JC, 10)
+
+
 @query("q_counts", f"with {cells_sql()}, {pairs_sql(10)}, p as (select *, {p_sql('r', 'n')} p from pairs), t as (select *, count(*) over () m, count(*) over (order by p range between unbounded preceding and current row) rn from p where p is not null), q as (select *, min(p * m / rn) over (order by p desc range between unbounded preceding and current row) pa from t) select count(*)::bigint tested, count(*) filter (p <= 0.05)::bigint significant_raw, count(*) filter (pa <= 0.05)::bigint significant_adjusted from q")
 def q_counts(spark, d):
     return M.count_correlations(C.adjust(corrs(spark, d)))

@@ -20,6 +20,7 @@ from stcorr.operators import gram as G
 from stcorr.operators import graph
 from stcorr.operators import transform as T
 from stcorr.operators.profile import is_space_time, profile_variables
+from stcorr.registry import QUERIES
 
 
 @pytest.fixture(scope="module")
@@ -172,3 +173,10 @@ def test_roles_and_confusion(spark, sf):
 def test_empty_cells(spark):
     e = spark.createDataFrame([], "unit string, ds string, var string, v double")
     assert C.correlate_all(e, D.discover_exhaustive(D.keys_of(e), 1)).isEmpty() and D.discover_hybrid(D.keys_of(e), 1).isEmpty()
+
+
+def test_filter_quality(spark, sf):
+    """The filtered family is adjusted by itself: fewer tests make pairs significant that all tests together do not."""
+    rows = {r["jc"]: r for r in QUERIES["q_filter_quality"](spark, sf).collect()}
+    assert set(rows) == {0.0, 0.2, 0.4, 0.6} and len({r["tp"] + r["fn"] for r in rows.values()}) == 1
+    assert rows[0.0]["fp"] > 0 and rows[0.6]["fn"] > 0
