@@ -13,22 +13,41 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A new folder below ``spark.checkpoint.dir``; only a session without one (tests) gets a default."""
+    """A new folder below ``spark.checkpoint.dir``.
+
+    A session without that setting gets a default only where driver and executors are one machine (``local``, as in
+    tests); on a cluster that folder would differ from machine to machine, so there it is an error.
+    """
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         current = spark.sparkContext._jsc.sc().getCheckpointDir()
-        base = current.get() if current.isDefined() else "/tmp/checkpoints"
+        base = current.get() if current.isDefined() else None
+    if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+        base = "/tmp/checkpoints"
     return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
 
 
 def stored(df: DataFrame, files: int | None = None) -> DataFrame:
     """Cuts lineage: writes ``df`` as Parquet in the shared folder and reads it back, with its own schema.
 
-    ``files``: deals a table that is narrow but comes from many tasks to so many files first.
+    ``files``: deals a table that is narrow but comes from many tasks to so many files first. ``discard`` deletes
+    what no later step reads.
     """
     path = shared_dir(df.sparkSession)
     (df.repartition(files) if files else df).write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._stored_at = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Deletes the folders of ``stored`` tables that no plan still to run reads."""
+    for df in tables:
+        spark = df.sparkSession
+        path = spark._jvm.org.apache.hadoop.fs.Path(df._stored_at)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def files_for(rows: int, per_file: int = 100_000) -> int:
@@ -46,7 +65,7 @@ def text_or_empty(name: str = "text"):
 
 
 def bounded(rows: int, width: int, limit_bytes: int = 64 << 20) -> bool:
-    """Whether ``rows`` rows of ``width`` bytes may be broadcast."""
+    """Whether ``rows`` rows of ``width`` bytes, as a hash table in memory holds them, may be broadcast."""
     return rows * width <= limit_bytes
 
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from stcorr.llm.common import stored
+from stcorr.llm.common import discard, stored
 
 MOST_ROUNDS = 60
 
@@ -16,12 +16,16 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", files: int | None =
     Public star-contraction rounds: every node hands its least neighbour to its larger neighbours, then to its smaller
     ones; the number of rounds grows with the logarithm of the diameter. Each round is a pair of aggregates with
     partial sums and joins that the engine can split where a node has very many neighbours, and is written to the
-    shared folder, so lost executors repeat one round only. Only a count and a checksum reach the driver.
+    shared folder, so lost executors repeat one round only; the round before is deleted. Only a count and a checksum
+    reach the driver. Without a fixed point after ``MOST_ROUNDS`` rounds this is an error, never an unfinished result.
     """
     now = edges.where(F.col(a) != F.col(b)).select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).distinct()
-    mark = None
+    mark = before = None
     for _ in range(MOST_ROUNDS):
         now = stored(now, files)
+        if before is not None:
+            discard(before)
+        before = now
         seen = now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if mark == tuple(seen):
             return now.select(F.col("u").alias("node"), F.col("v").alias("root")).union(now.select("v", "v").distinct())

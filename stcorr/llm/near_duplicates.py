@@ -1,7 +1,8 @@
 """Near duplicates: compressed minimum registers in bands, corrected estimates, exact confirmation, components.
 
-Documents with equal shingle sets form a class. Everything below works on classes (a 64-bit hash of the set), so
-groups of copies cost one class. A link joins classes with 100 * intersection >= 75 * union.
+Documents with equal shingle sets form a class. Everything below works on classes, so groups of copies cost one class.
+A class is named by a 64-bit hash of the set and checked by a second one: where sets with one name differ in the check,
+they are named anew, so that 128 bits decide which sets are equal. A link joins classes with 100 * intersection >= 75 * union.
 
 Registers: a set of n shingles is hashed K times into B = about n / 8 buckets; K * B gives ``REGISTERS`` registers, each
 the least value in its bucket, kept as a count of leading zeros and ``MANTISSA`` further bits. Sizes fall into tiers by
@@ -19,10 +20,10 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from stcorr.llm.common import bounded, files_for, stored
+from stcorr.llm.common import bounded, discard, files_for, stored
 from stcorr.llm.components import components
 from stcorr.llm.textarrays import flat, map_rows, mix, slices, trimmed, window_hashes, word_bounds, word_hashes
 
@@ -64,10 +65,14 @@ def shingle_sets(column: pa.Array) -> Iterator[np.ndarray]:
                 yield np.zeros(0, np.uint64)
 
 
-def class_of(shingles: np.ndarray) -> int:
-    """A 64-bit hash of the whole set; signed, as Spark has it."""
-    parts = np.array([mix(shingles).sum(dtype=np.uint64), np.bitwise_xor.reduce(mix(shingles ^ np.uint64(0x5555))), len(shingles)], np.uint64)
-    return int(mix(mix(parts) + _SALTS[:3]).sum(dtype=np.uint64).view(np.int64))
+def class_of(shingles: np.ndarray) -> tuple[int, int]:
+    """Two independent 64-bit hashes of the whole set, name and check; signed, as Spark has them."""
+    out = []
+    for k in (0, 3):
+        once, twice = mix(shingles + _SALTS[k]), mix(shingles ^ _SALTS[k + 1])
+        parts = np.array([once.sum(dtype=np.uint64), np.bitwise_xor.reduce(twice), len(shingles)], np.uint64)
+        out.append(int(mix(mix(parts) + _SALTS[k : k + 3]).sum(dtype=np.uint64).view(np.int64)))
+    return out[0], out[1]
 
 
 def tiers(n: int) -> list[int]:
@@ -111,19 +116,44 @@ def estimate(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return np.clip((same - COLLISION) / (1 - COLLISION), 0, 1)
 
 
+def _row() -> Column:
+    """Names a row by its id and text, so that a row without an id has a name too."""
+    return F.xxhash64(F.col("doc_id").cast("long"), F.col("text"))
+
+
 def sketches(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, class and registers by tier of every row; class and registers are null for an empty set."""
+    """doc_id, row, n_shingles, class, check and registers by tier of every row; all but the first three are null for an empty set."""
 
     def work(batch: pa.RecordBatch) -> dict:
-        out: dict[str, list] = {"n_shingles": [], "cls": [], "tier": [], "low": [], "high": []}
+        out: dict[str, list] = {"n_shingles": [], "cls": [], "check": [], "tier": [], "low": [], "high": []}
         for s in shingle_sets(batch.column("text")):
             ts = tiers(len(s)) if len(s) else []
             regs = [registers(s, t).tobytes() for t in ts] + [None, None]
-            for name, x in (("n_shingles", len(s)), ("cls", class_of(s) if len(s) else None), ("tier", ts[0] if ts else None), ("low", regs[0]), ("high", regs[1])):
+            cls, check = class_of(s) if len(s) else (None, None)
+            for name, x in (("n_shingles", len(s)), ("cls", cls), ("check", check), ("tier", ts[0] if ts else None), ("low", regs[0]), ("high", regs[1])):
                 out[name].append(x)
-        return out | {"doc_id": batch.column("doc_id")}
+        return out | {"doc_id": batch.column("doc_id"), "row": batch.column("row")}
+
+    schema = "doc_id long, row long, n_shingles long, cls long, check long, tier int, low binary, high binary"
+    return map_rows(docs.select(F.col("doc_id").cast("long"), "text", _row().alias("row")), work, schema)
+
 
-    return map_rows(docs.select(F.col("doc_id").cast("long"), "text"), work, "doc_id long, n_shingles long, cls long, tier int, low binary, high binary")
+def told_apart(sketched: DataFrame, files: int | None = None) -> DataFrame:
+    """``sketched`` with a new class for sets that share a class but not the check; stored, until no class is shared.
+
+    One small row per class is shuffled to find out. Two 64-bit names meet by chance only where there are billions of
+    sets, so the table is hardly ever written again.
+    """
+    while True:
+        named = sketched.where("cls is not null").groupBy("cls").agg(F.min("check").alias("c0"), F.max("check").alias("c1"))
+        shared = stored(named.where("c0 < c1").select("cls", F.lit(True).alias("_shared")), files)
+        count = shared.count()
+        if not count:
+            discard(shared)
+            return sketched
+        again = sketched.join(_small(shared, count), "cls", "left")
+        again = again.withColumn("cls", F.when(F.col("_shared"), F.xxhash64("cls", "check")).otherwise(F.col("cls")))
+        sketched = stored(again.select(*sketched.columns))
 
 
 def band_rows(sketched: DataFrame) -> DataFrame:
@@ -142,8 +172,11 @@ def band_rows(sketched: DataFrame) -> DataFrame:
     return map_rows(sketched.where("cls is not null").select("cls", "tier", "low", "high"), work, "key long, cls long")
 
 
-def _small(df: DataFrame, rows: int, width: int = 24) -> DataFrame:
-    """``df`` with a broadcast hint if its checked size allows it; else the planner joins by a shuffle."""
+def _small(df: DataFrame, rows: int, width: int = 64) -> DataFrame:
+    """``df`` with a broadcast hint if its checked size allows it; else the planner joins by a shuffle.
+
+    ``width``: bytes of a row of one or two numbers in a hash table, with its key and slot.
+    """
     return F.broadcast(df) if bounded(rows, width) else df
 
 
@@ -230,16 +263,17 @@ def _linked(p: np.ndarray, q: np.ndarray) -> bool:
 
 
 def full_sets(docs: DataFrame, classes: DataFrame, reps: DataFrame, files: int | None = None) -> tuple[DataFrame, int]:
-    """(cls, shingles) of the given classes, shingled again from one text each, and their number."""
+    """(cls, shingles) of the given classes, shingled again from one row each, and their number."""
     needed = stored(classes.distinct().join(reps, "cls"), files)
     count = needed.count()
 
     def sets(batch: pa.RecordBatch) -> dict:
         got = list(shingle_sets(batch.column("text")))
-        return {"cls": [class_of(s) if len(s) else None for s in got], "shingles": [s.tobytes() for s in got]}
+        return {"cls": batch.column("cls"), "own": [class_of(s)[1] if len(s) else None for s in got], "check": batch.column("check"), "shingles": [s.tobytes() for s in got]}
 
-    texts = docs.select(F.col("doc_id").cast("long").alias("rep"), "text").join(_small(needed.select("rep").distinct(), count), "rep", "left_semi")
-    return map_rows(texts, sets, "cls long, shingles binary").where("cls is not null").dropDuplicates(["cls"]), count
+    texts = docs.select(_row().alias("rep"), "text").join(_small(needed, count), "rep")
+    found = map_rows(texts.select("cls", "check", "text"), sets, "cls long, own long, check long, shingles binary")
+    return found.where("own = check").select("cls", "shingles").dropDuplicates(["cls"]), count
 
 
 def confirmed_in_groups(docs: DataFrame, suspected: DataFrame, reps: DataFrame, files: int | None = None) -> DataFrame:
@@ -264,8 +298,7 @@ def confirmed_in_groups(docs: DataFrame, suspected: DataFrame, reps: DataFrame,
 def confirmed(docs: DataFrame, pairs: DataFrame, reps: DataFrame, files: int | None = None) -> DataFrame:
     """The pairs of classes whose full sets meet the threshold.
 
-    ``reps``: cls, rep (an id whose text has the class). Classes are
-    dealt into blocks; a set goes to each block pair that needs it once, however many pairs it has there.
+    ``reps``: cls, rep (the name of a row whose text has the class), check. Classes are dealt into blocks; a set goes to each block pair that needs it once, however many pairs it has there.
     """
     full, count = full_sets(docs, pairs.select(F.col("a").alias("cls")).union(pairs.select("b")), reps, files)
     blocks = max(1, -(-count // SET_BLOCK))
@@ -295,30 +328,33 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
 
     A null or empty text, or one without words, has no shingles and links with nothing: its component is its own id.
     Repeated rows and equal texts are copies. The component of a row with a null id is the least id in it, null if
-    there is none; such a row is kept only in the latter case. Only doc_id and text are read.
+    there is none; such a row is kept only in the latter case. Rows without an id link others as all rows do. An
+    empty table gives no rows. Only doc_id and text are read, so other columns cannot clash.
     """
     files = files_for(docs.count())
-    sketched = stored(sketches(docs).coalesce(8 * files))  # many small inputs make no more small files
+    sketched = told_apart(stored(sketches(docs)), files)
     bands = band_rows(sketched)
     hubs = stored(bands.groupBy("key").agg(F.min("cls").alias("hub"), F.max("cls").alias("top")).where("hub < top").drop("top"), files)
     members = stored(bands.join(_small(hubs, hubs.count()), "key").distinct(), files)
+    discard(hubs)
     held = members.select("cls").distinct()
-    candidates = stored(sketched.join(_small(held, held.count(), 12), "cls", "left_semi").groupBy("cls").agg(
-        F.min("doc_id").alias("rep"), F.first(F.struct("n_shingles", "tier", "low", "high")).alias("s")
-    ).select("cls", "rep", "s.*"), files)
-    reps = candidates.where("rep is not null").select("cls", "rep")
+    candidates = stored(sketched.join(_small(held, held.count()), "cls", "left_semi").groupBy("cls").agg(
+        F.min("row").alias("rep"), F.min("check").alias("check"), F.first(F.struct("n_shingles", "tier", "low", "high")).alias("s")
+    ).select("cls", "rep", "check", "s.*"), files)
+    reps = candidates.select("cls", "rep", "check")
+    sides = candidates.drop("rep", "check")
 
     def in_tier(rows: DataFrame) -> DataFrame:
         """Adds size and the registers of the tier of the key."""
         own = F.when((F.col("key").bitwiseAND(63)) == F.col("tier"), F.col("low")).otherwise(F.col("high"))
-        return rows.join(candidates.drop("rep"), "cls").withColumn("regs", own).where("regs is not null").drop("tier", "low", "high")
+        return rows.join(sides, "cls").withColumn("regs", own).where("regs is not null").drop("tier", "low", "high")
 
     # each member against the hub of its group
     tier = F.col("key").bitwiseAND(63)
     spokes = members.where("cls != hub").select("hub", "cls", tier.alias("t")).distinct()
     regs = F.when(F.col("t") == F.col("tier"), F.col("low")).otherwise(F.col("high"))
-    spokes = spokes.join(candidates.drop("rep"), "cls").select("hub", "cls", "t", F.col("n_shingles").alias("n"), regs.alias("x"))
-    spokes = spokes.join(candidates.drop("rep").withColumnRenamed("cls", "hub"), "hub").select("hub", "cls", "n", F.col("n_shingles").alias("m"), "x", regs.alias("y"))
+    spokes = spokes.join(sides, "cls").select("hub", "cls", "t", F.col("n_shingles").alias("n"), regs.alias("x"))
+    spokes = spokes.join(sides.withColumnRenamed("cls", "hub"), "hub").select("hub", "cls", "n", F.col("n_shingles").alias("m"), "x", regs.alias("y"))
     spokes = spokes.where("x is not null and y is not null").where(F.expr(f"{DENOMINATOR} * least(n, m) >= {NUMERATOR} * greatest(n, m)"))
 
     def near(batch: pa.RecordBatch) -> dict:
@@ -340,8 +376,9 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     left = left.select("key", "hub", "cls", "root", F.least("o", "p").alias("i"), F.greatest("o", "p").alias("j"), "o")
     left = in_tier(left.withColumn("side", F.col("o").cast("int")).drop("o")).repartition("key", "i", "j")
     suspected = stored(suspects(left), files)
-    links = stored(links.union(confirmed_in_groups(docs, suspected, reps, files)), files)
-    roots = components(links, files=files)
+    more = stored(links.union(confirmed_in_groups(docs, suspected, reps, files)), files)
+    discard(members, candidates, tested, links, roots, rooted, suspected)
+    roots = components(more, files=files)
 
     # least ids of classes, then of components
     ids = sketched.where("cls is not null").groupBy("cls").agg(F.min("doc_id").alias("own"))
@@ -356,17 +393,24 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
 def keep_one(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` whose id is the least of its component, one row for each id and text; columns as given.
 
-    Rows with a null id stay only where their component has no id, one for each text.
+    Rows with a null id stay only where their component has no id, one for each text. Where every row has an id of
+    its own, as one aggregate over the ids tells, texts are not compared again.
     """
     found = near_duplicates(docs.select("doc_id", "text")).where("kept")
     ids = found.select(F.col("doc_id").cast(docs.schema["doc_id"].dataType).alias("doc_id")).where("doc_id is not null").distinct()
-    kept = docs.join(ids, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
-    nameless = docs.where("doc_id is null")
-    if nameless.isEmpty():
+    seen = docs.agg(F.count("*").alias("rows"), F.countDistinct("doc_id").alias("ids"), F.count("doc_id").alias("named")).first()
+    kept = docs.join(ids, "doc_id", "left_semi")
+    if seen["rows"] == seen["ids"]:
         return kept.select(*docs.columns)
+    digest = F.sha2(F.col("text"), 256)
+    kept = kept.withColumn("_digest", digest).dropDuplicates(["doc_id", "_digest"]).select(*docs.columns)
+    if seen["rows"] == seen["named"]:
+        return kept
     # texts without an id: numbered past all ids, so that one of each component without an id is found
-    numbered = nameless.select("text").distinct().withColumn("doc_id", F.shiftrightunsigned(F.xxhash64("text"), 1))
+    nameless = docs.where("doc_id is null").withColumn("_digest", digest)
+    numbered = nameless.dropDuplicates(["_digest"]).select("text", F.shiftrightunsigned(F.xxhash64("text"), 1).alias("doc_id"), "_digest")
     lone = docs.where("doc_id is not null").select(F.col("text"), (F.col("doc_id").cast("long") - F.lit(MAX_ID)).alias("doc_id"))
-    chosen = near_duplicates(lone.unionByName(numbered)).where("kept and doc_id >= 0").select("doc_id").distinct()
-    texts = numbered.join(chosen, "doc_id", "left_semi").select("text")
-    return kept.select(*docs.columns).unionByName(nameless.join(texts, nameless["text"].eqNullSafe(texts["text"]), "left_semi").dropDuplicates(["text"]).select(*docs.columns))
+    chosen = near_duplicates(lone.unionByName(numbered.drop("_digest"))).where("kept and doc_id >= 0").select("doc_id").distinct()
+    texts = numbered.join(chosen, "doc_id", "left_semi").select(F.col("_digest").alias("_own"))
+    named = nameless.join(texts, F.col("_digest").eqNullSafe(F.col("_own")), "left_semi").dropDuplicates(["_digest"])
+    return kept.unionByName(named.select(*docs.columns))

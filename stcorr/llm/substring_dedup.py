@@ -26,15 +26,18 @@ from pyspark.sql import functions as F
 
 from stcorr.llm.collection_bwt import CollectionBwt
 from stcorr.llm.common import files_for, stored
-from stcorr.llm.textarrays import flat, map_rows, mix, powers, slices, small_batches, trimmed
+from stcorr.llm.textarrays import flat, map_rows, mix, powers, slices, trimmed
 
 MATCH, GRAM = 50, 24
 #: Anchors that a task gathers before it sends them; text bytes per hash range and per task with transforms.
-ANCHORS_HELD, RANGE_BYTES, TASK_BYTES = 4_000_000, 128 << 20, 24 << 20
-#: Symbols of one transform; a single anchor's stretches stay together.
-TRANSFORM_SYMBOLS = 1 << 17
-#: Documents that share an anchor beyond which its strings are dealt one by one; the sample that tells; most such anchors.
-HOT_DOCUMENTS, HOT_SAMPLE, HOT_LISTED = 1_000_000, 64, 1 << 20
+ANCHORS_HELD, RANGE_BYTES, TASK_BYTES = 4_000_000, 16 << 20, 24 << 20
+#: Symbols of one transform. A single anchor's stretches stay together up to ``SPLIT_SYMBOLS``; more are transformed in
+#: parts, each with all copies of its strings.
+TRANSFORM_SYMBOLS, SPLIT_SYMBOLS = 1 << 17, 1 << 20
+#: Documents that share an anchor beyond which its strings are dealt to all tasks; the sample that tells; most such anchors.
+HOT_DOCUMENTS, HOT_SAMPLE, HOT_LISTED = 1 << 18, 64, 1 << 20
+#: A text with more copies than one in so many rows is heavy: its rows are dealt to ``SALTS`` tasks.
+HEAVY_SHARE, HEAVY_LEAST, SALTS = 1024, 256, 64
 #: Order of a document without an id: after all others.
 NO_ID = (1 << 63) - 1
 
@@ -193,8 +196,9 @@ def _stretches(batches: Iterator[pa.RecordBatch], hot: np.ndarray) -> Iterator[p
 
     Where a batch has equal stretches of several documents, all strings of the later ones are repeats already: they go
     on as finished spans (null bytes, length in ``ord``) under a spread-out anchor, so a passage that very many documents
-    share costs one stretch per batch. At a hot anchor every string is a stretch of its own and dealt by its own hash, so
-    no task gets all of the anchor's. A stretch that a document repeats is sent once with all its places (64-bit each).
+    share costs one stretch per batch. At a hot anchor every string of the others is a stretch of its own and dealt by
+    its own hash, so no task gets all of the anchor's. A stretch that a document repeats is sent once with all its places
+    (64-bit each).
     """
     schema = pa.schema([("anchor", pa.int64()), ("stretch", pa.binary()), ("key", pa.int64()), ("ord", pa.int64()), ("places", pa.binary())])
     for batch in batches:
@@ -211,18 +215,9 @@ def _stretches(batches: Iterator[pa.RecordBatch], hot: np.ndarray) -> Iterator[p
             if not len(good):
                 continue
             row, first, size, h = row[good], first[good], (last - first)[good] + MATCH, h[good].view(np.int64)
-            split = np.isin(h, hot) if len(hot) else np.zeros(len(h), bool)
-            if split.any():
-                times = np.where(split, size - MATCH + 1, 1)
-                of = np.repeat(np.arange(len(h)), times)
-                first = first[of] + np.arange(len(of)) - np.repeat(np.cumsum(times) - times, times)
-                row, h, split = row[of], h[of], split[of]
-                size = np.where(split, MATCH, size[of])
             text, start = data.tobytes(), offs[row] + first
             who, when = keys[low + row], order[low + row]
             parts = [text[a : a + n] for a, n in zip(start.tolist(), size.tolist(), strict=True)]
-            for i in np.flatnonzero(split):
-                h[i] = int.from_bytes(hashlib.blake2b(parts[i], digest_size=8).digest(), "little", signed=True)
             least: dict[bytes, int] = {}
             later, again = np.zeros(len(parts), bool), np.zeros(len(parts), bool)
             more: dict[int, list[int]] = {}
@@ -239,21 +234,21 @@ def _stretches(batches: Iterator[pa.RecordBatch], hot: np.ndarray) -> Iterator[p
                 elif orders[i] < orders[j]:
                     later[j] = True
                     least[s] = i
-            packed = [np.array(more.get(i, [p]), np.int64).tobytes() for i, p in enumerate(places)]
-            sent = np.flatnonzero(~again)
+            at = [np.array(more.get(i, [p]), np.int64) for i, p in enumerate(places)]
+            split = np.isin(h, hot) & ~later if len(hot) else np.zeros(len(h), bool)
+            whole = np.flatnonzero(~again & ~split)
             spread = mix(who.view(np.uint64)).view(np.int64)
-            for i in np.flatnonzero(later):
-                parts[i] = None
-            yield pa.RecordBatch.from_arrays(
-                [
-                    pa.array(np.where(later, spread, h)[sent], pa.int64()),
-                    pa.array([parts[i] for i in sent], pa.binary()),
-                    pa.array(who[sent], pa.int64()),
-                    pa.array(np.where(later, size, when)[sent], pa.int64()),
-                    pa.array([packed[i] for i in sent], pa.binary()),
-                ],
-                schema=schema,
-            )
+            anchor, owner, last_ = np.where(later, spread, h)[whole].tolist(), who[whole].tolist(), np.where(later, size, when)[whole].tolist()
+            sent, packed = [None if later[i] else parts[i] for i in whole], [at[i].tobytes() for i in whole]
+            for i in np.flatnonzero(split & ~again).tolist():
+                for k in range(len(parts[i]) - MATCH + 1):
+                    string = parts[i][k : k + MATCH]
+                    anchor.append(int.from_bytes(hashlib.blake2b(string, digest_size=8).digest(), "little", signed=True))
+                    sent.append(string)
+                    owner.append(int(who[i]))
+                    last_.append(int(when[i]))
+                    packed.append((at[i] + k).tobytes())
+            yield pa.RecordBatch.from_pydict({"anchor": anchor, "stretch": sent, "key": owner, "ord": last_, "places": packed}, schema=schema)
 
 
 def _unpacked(places: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
@@ -261,28 +256,65 @@ def _unpacked(places: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(b"".join(places), np.int64), np.repeat(np.arange(len(places)), [len(x) // 8 for x in places])
 
 
-def repeated_spans(stretches: list[bytes], key: np.ndarray, order: np.ndarray, places: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _earliest_in_one(stretches: list[bytes], least: np.ndarray) -> np.ndarray:
+    """``earliest`` by one transform."""
+    bwt = CollectionBwt(stretches, MATCH)
+    whole = bwt.length >= MATCH
+    classes = bwt.prefix_classes(MATCH)[whole]
+    string, start = bwt.string[whole].astype(np.int64), (bwt.size[bwt.string] - bwt.length)[whole]
+    head = np.flatnonzero(np.concatenate([[True], classes[1:] != classes[:-1]]))
+    low = np.repeat(np.minimum.reduceat(least[string], head), np.diff(np.append(head, len(classes))))
+    # every stretch has len - MATCH + 1 strings in a row
+    first = np.concatenate([[0], np.cumsum(bwt.size - MATCH + 1)])
+    out = np.empty(len(low), np.int64)
+    out[first[string] + start] = low
+    return out
+
+
+def earliest(stretches: list[bytes], least: np.ndarray, most: int = SPLIT_SYMBOLS) -> np.ndarray:
+    """For every ``MATCH``-byte string of distinct stretches, in a row, the least of ``least`` over stretches that have it.
+
+    More than ``most`` symbols are transformed in parts: strings are dealt by their hash, so all copies of a string are
+    in one part, and no transform is larger than ``TRANSFORM_SYMBOLS`` by much.
+    """
+    if sum(map(len, stretches)) <= most:
+        return _earliest_in_one(stretches, least)
+    text = b"".join(stretches)
+    size = np.array([len(s) for s in stretches], np.int64)
+    owner = np.repeat(np.arange(len(size)), size - MATCH + 1)
+    count = np.cumsum(size - MATCH + 1)
+    start = np.arange(count[-1]) + np.repeat(np.cumsum(size) - size - (count - (size - MATCH + 1)), size - MATCH + 1)
+    up, down = powers(len(text) + 1)
+    total = np.zeros(len(text) + 1, np.uint64)
+    np.cumsum((np.frombuffer(text, np.uint8).astype(np.uint64) + np.uint64(1)) * up[: len(text)], out=total[1:])
+    parts = -(-len(start) * MATCH // TRANSFORM_SYMBOLS)
+    part = (mix((total[start + MATCH] - total[start]) * down[start]) % np.uint64(parts)).astype(np.int64)
+    by = np.argsort(part, kind="stable")
+    edge = np.searchsorted(part[by], np.arange(parts + 1))
+    out = np.empty(len(start), np.int64)
+    for a, b in zip(edge[:-1], edge[1:], strict=True):
+        own = by[a:b]
+        number: dict[bytes, int] = {}
+        of = np.array([number.setdefault(text[p : p + MATCH], len(number)) for p in start[own].tolist()], np.int64)
+        low = np.full(len(number), NO_ID, np.int64)
+        np.minimum.at(low, of, least[owner[own]])
+        if len(number):
+            out[own] = _earliest_in_one(list(number), low)[of]
+    return out
+
+
+def repeated_spans(stretches: list[bytes], key: np.ndarray, order: np.ndarray, places: list[bytes], most: int = SPLIT_SYMBOLS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Key, start and end of every run of bytes under strings that an earlier document has, among these stretches.
 
     ``key``, ``order`` and ``places`` tell for each stretch whose it is and where; equal stretches are transformed once.
     """
     number: dict[bytes, int] = {}
     of = np.array([number.setdefault(s, len(number)) for s in stretches], np.int64)
-    bwt = CollectionBwt(list(number))
-    classes = bwt.prefix_classes(MATCH)
-    whole = bwt.length >= MATCH
-    string, start = bwt.string[whole].astype(np.int64), (bwt.size[bwt.string] - bwt.length)[whole]
-    classes = classes[whole]
     least = np.full(len(number), NO_ID, np.int64)
     np.minimum.at(least, of, order)
-    # the least document of every string of MATCH bytes
-    head = np.flatnonzero(np.concatenate([[True], classes[1:] != classes[:-1]]))
-    low = np.repeat(np.minimum.reduceat(least[string], head), np.diff(np.append(head, len(classes))))
-    # by stretch and start; every stretch has len - MATCH + 1 strings in a row
-    count = bwt.size - MATCH + 1
+    by_start = earliest(list(number), least, most)
+    count = np.array([len(s) for s in number], np.int64) - MATCH + 1
     first = np.concatenate([[0], np.cumsum(count)])
-    by_start = np.empty(len(low), np.int64)
-    by_start[first[string] + start] = low
     # every place of every stretch
     place, row = _unpacked(places)
     of, key, order = of[row], key[row], order[row]
@@ -363,16 +395,19 @@ def remove_repeats(docs: DataFrame, hot_documents: int = HOT_DOCUMENTS) -> DataF
 
     A null text is empty; texts shorter than ``MATCH`` bytes lose nothing. A row with a null id counts as later than all
     ids, and rows with null ids do not count as earlier than each other. Rows with one id do not count as earlier
-    than each other either, so repeated rows get equal results. Only doc_id and text are read.
+    than each other either, so repeated rows get equal results. An empty table gives no rows. Only doc_id and text are
+    read, so other columns cannot clash.
     """
     text = F.coalesce(F.col("text"), F.lit(""))
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("ord"), text.alias("text"))
     narrow = rows.select("doc_id", "ord", F.octet_length("text").cast("long").alias("n_bytes"), F.sha2("text", 256).alias("sha"))
-    classes = narrow.groupBy("sha").agg(F.min("ord").alias("ord"), F.max("n_bytes").alias("n_bytes"))
-    facts = classes.agg(F.count("*").alias("n"), F.sum("n_bytes").alias("bytes")).first()
     # the id names a row, and so a standing text, if no id repeats or is missing; reads ids only
     named = rows.agg(F.count("*").alias("n"), F.countDistinct("ord").alias("ids"), F.max("ord").alias("top")).first()
     plain = named["n"] == named["ids"] and (named["top"] or 0) < NO_ID
+    classes = narrow.groupBy("sha").agg(F.min("ord").alias("ord"), F.max("n_bytes").alias("n_bytes"), F.count("*").alias("copies"))
+    # texts with so many copies that one task should not get all of them: fewer than HEAVY_SHARE
+    heavy = F.when(F.col("copies") > max(HEAVY_LEAST, named["n"] // HEAVY_SHARE), F.col("sha"))
+    facts = classes.agg(F.count("*").alias("n"), F.sum("n_bytes").alias("bytes"), F.collect_list(heavy).alias("heavy")).first()
     key = (lambda sha: F.col("ord")) if plain else (lambda sha: F.xxhash64("ord", sha))
     ranges, tasks = (max(8, -(-int(facts["bytes"] or 0) // size)) for size in (RANGE_BYTES, TASK_BYTES))
     standing = classes.where(F.col("n_bytes") >= MATCH).select(key("sha").alias("key"), "ord")
@@ -383,7 +418,7 @@ def remove_repeats(docs: DataFrame, hot_documents: int = HOT_DOCUMENTS) -> DataF
 
     hot = hot_anchors(rows, int(facts["n"]), hot_documents)
 
-    packed = small_batches(texts).select("key", "text").mapInArrow(_anchors(ranges), "part int, kind int, hashes binary, docs binary")
+    packed = texts.select("key", "text").mapInArrow(_anchors(ranges), "part int, kind int, hashes binary, docs binary")
     shared = packed.repartition(ranges, "part").mapInArrow(lambda batches: trimmed(_shared(batches)), "key long, hashes binary")
     shared = shared.groupBy("key").agg(F.collect_list("hashes").alias("hashes"))
     found = texts.join(shared, "key").select("key", "ord", "text", "hashes").mapInArrow(lambda batches: trimmed(_stretches(batches, hot)), "anchor long, stretch binary, key long, ord long, places binary")
@@ -391,8 +426,12 @@ def remove_repeats(docs: DataFrame, hot_documents: int = HOT_DOCUMENTS) -> DataF
     spans = spans.groupBy("key").agg(F.collect_list("span").alias("spans"))
     cut = stored(texts.join(spans, "key").select("key", "text", "spans").mapInArrow(lambda batches: trimmed(_cut(batches)), "key long, n_removed long, n_spans long, kept_sha256 string"), files_for(int(facts["n"])))
 
-    least = classes.select("sha", F.col("ord").alias("_least"))
-    judged = narrow.join(least, "sha").withColumn("key", key("sha")).join(cut, "key", "left")
+    # every row meets its class; the rows of a heavy text at one of many copies of it
+    is_heavy = F.col("sha").isin(facts["heavy"])
+    salt = F.when(is_heavy, F.pmod(F.xxhash64("ord", F.spark_partition_id()), F.lit(SALTS)).cast("int")).otherwise(0)
+    salts = F.explode(F.sequence(F.lit(0), F.when(is_heavy, SALTS - 1).otherwise(0)))
+    least = classes.select("sha", F.col("ord").alias("_least"), salts.alias("_salt"))
+    judged = narrow.withColumn("_salt", salt).join(least, ["sha", "_salt"]).withColumn("key", key("sha")).join(cut, "key", "left")
     copy = (F.col("ord") > F.col("_least")) & (F.col("n_bytes") >= MATCH)
     return judged.select(
         "doc_id",

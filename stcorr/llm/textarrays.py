@@ -15,9 +15,6 @@ SLICE_BYTES = 1 << 20
 #: Rows of an Arrow batch that are worked on at once.
 PART_ROWS = 1024
 
-#: Rows of an Arrow batch.
-BATCH_ROWS = 2048
-
 #: The six blanks of the word rule: space and 0x09 to 0x0D.
 BLANK = np.zeros(256, bool)
 BLANK[[0x20, *range(0x09, 0x0E)]] = True
@@ -122,18 +119,11 @@ def trimmed(out: Iterator) -> Iterator:
         libc.malloc_trim(0)
 
 
-def small_batches(df: DataFrame) -> DataFrame:
-    """Lets Arrow batches of this session hold at most ``BATCH_ROWS`` rows: texts and sketches are long, and every
-    batch is in memory twice, in the executor and in its Python worker."""
-    conf = df.sparkSession.conf
-    now = int(conf.get("spark.sql.execution.arrow.maxRecordsPerBatch"))
-    if now <= 0 or now > BATCH_ROWS:
-        conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
-    return df
-
-
 def map_rows(df: DataFrame, work: Callable[[pa.RecordBatch], dict | None], schema: str) -> DataFrame:
-    """Applies ``work`` (a batch to columns by name) to every Arrow batch; nothing is shuffled."""
+    """Applies ``work`` (a batch to columns by name) to every Arrow batch; nothing is shuffled.
+
+    Spark bounds a batch by bytes (64 MB by default), so long texts make short batches.
+    """
     from pyspark.sql.types import _parse_datatype_string
     from pyspark.sql.pandas.types import to_arrow_schema
 
@@ -146,7 +136,7 @@ def map_rows(df: DataFrame, work: Callable[[pa.RecordBatch], dict | None], schem
                 columns = work(batch)
                 yield pa.RecordBatch.from_arrays([x if isinstance(x := columns[f.name], pa.Array) else pa.array(x, f.type) for f in arrow], schema=arrow)
 
-    return small_batches(df).mapInArrow(lambda batches: trimmed(run(batches)), schema)
+    return df.mapInArrow(lambda batches: trimmed(run(batches)), schema)
 
 
 def add_columns(df: DataFrame, work: Callable[[pa.RecordBatch], dict], schema: str) -> DataFrame:
@@ -166,4 +156,4 @@ def add_columns(df: DataFrame, work: Callable[[pa.RecordBatch], dict], schema: s
                 added = [x if isinstance(x := columns[f.name], pa.Array) else pa.array(x, f.type) for f in arrow]
                 yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in names), *added], names=[*names, *new.names])
 
-    return small_batches(df).mapInArrow(lambda batches: trimmed(run(batches)), StructType([*kept, *new.fields]))
+    return df.mapInArrow(lambda batches: trimmed(run(batches)), StructType([*kept, *new.fields]))
