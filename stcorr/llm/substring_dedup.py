@@ -132,37 +132,59 @@ def _anchors(ranges: int) -> Callable:
     return lambda batches: trimmed(run(batches))
 
 
-def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """For one or more whole hash ranges: documents with the anchors (32 bits) that are in two documents."""
-    held: dict[int, list] = {}
-    schema = pa.schema([("key", pa.int64()), ("hashes", pa.binary())])
-
-    def rows(keys: np.ndarray, hashes: np.ndarray) -> pa.RecordBatch:
-        order = np.argsort(keys, kind="stable")
-        keys, hashes = keys[order], hashes[order]
-        head = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]])) if len(keys) else np.zeros(0, int)
-        ends = np.append(head[1:], len(keys))
-        return pa.RecordBatch.from_arrays([pa.array(keys[head], pa.int64()), pa.array([hashes[a:b].tobytes() for a, b in zip(head, ends, strict=True)], pa.binary())], schema=schema)
+def _shared(ranges: int) -> Callable:
+    """For one or more whole hash ranges: the anchors (32 bits) that are in two documents, with those documents.
 
+    Packed like what comes in: a row per range of documents (``part`` by the key) and task, not one per document.
+    """
+    schema = pa.schema([("part", pa.int32()), ("docs", pa.binary()), ("hashes", pa.binary())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[int, list] = {}
+        for batch in batches:
+            known = batch.filter(pc.equal(batch.column("kind"), 1))  # dealt by document already
+            if known.num_rows:
+                yield pa.RecordBatch.from_arrays([known.column(f.name) for f in schema], schema=schema)
+            rest = batch.filter(pc.not_equal(batch.column("kind"), 1))
+            for part, kind, hashes, docs in zip(*(rest.column(c).to_pylist() for c in ("part", "kind", "hashes", "docs")), strict=True):
+                held.setdefault(part, []).append((np.frombuffer(hashes, np.uint32), np.frombuffer(docs, np.int64) if kind == 0 else None))
+        keys, found = [np.zeros(0, np.int64)], [np.zeros(0, np.uint32)]
+        for entries in held.values():
+            h = np.sort(np.concatenate([x for x, _ in entries]))
+            twice = np.unique(h[1:][h[1:] == h[:-1]])
+            told = np.unique(np.concatenate([*(x for x, d in entries if d is None), np.zeros(0, np.uint32)]))
+            both = np.union1d(twice, told)
+            for x, d in entries:
+                if d is not None and len(both):
+                    good = both[np.minimum(np.searchsorted(both, x), len(both) - 1)] == x
+                    keys.append(d[good])
+                    found.append(x[good])
+        docs, hashes = np.concatenate(keys), np.concatenate(found)
+        to = (mix(docs.view(np.uint64)) % np.uint64(ranges)).astype(np.int64)
+        order = np.argsort(to, kind="stable")
+        docs, hashes = docs[order], hashes[order]
+        edge = np.searchsorted(to[order], np.arange(ranges + 1))
+        some = np.flatnonzero(np.diff(edge)).tolist()
+        if some:
+            yield pa.RecordBatch.from_pydict({"part": some, "docs": [docs[edge[p] : edge[p + 1]].tobytes() for p in some], "hashes": [hashes[edge[p] : edge[p + 1]].tobytes() for p in some]}, schema=schema)
+
+    return lambda batches: trimmed(run(batches))
+
+
+def _by_document(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The shared anchors of each document in one row; a task gets all packed rows of its ranges of documents."""
+    keys, found = [np.zeros(0, np.int64)], [np.zeros(0, np.uint32)]
     for batch in batches:
-        for part, kind, hashes, docs in zip(*(batch.column(c).to_pylist() for c in ("part", "kind", "hashes", "docs")), strict=True):
-            h = np.frombuffer(hashes, np.uint32)
-            if kind == 1:
-                yield rows(np.frombuffer(docs, np.int64), h)
-            else:
-                held.setdefault(part, []).append((h, np.frombuffer(docs, np.int64) if kind == 0 else None))
-    for entries in held.values():
-        h = np.concatenate([x for x, _ in entries])
-        order = np.sort(h)
-        twice = np.unique(order[1:][order[1:] == order[:-1]])
-        told = np.unique(np.concatenate([*(x for x, d in entries if d is None), np.zeros(0, np.uint32)]))
-        both = np.union1d(twice, told)
-        for x, d in entries:
-            if d is not None and len(both):
-                at = np.minimum(np.searchsorted(both, x), len(both) - 1)
-                good = both[at] == x
-                if good.any():
-                    yield rows(d[good], x[good])
+        keys += [np.frombuffer(x, np.int64) for x in batch.column("docs").to_pylist()]
+        found += [np.frombuffer(x, np.uint32) for x in batch.column("hashes").to_pylist()]
+    docs, hashes = np.concatenate(keys), np.concatenate(found)
+    order = np.argsort(docs, kind="stable")
+    docs, hashes = docs[order], hashes[order]
+    head = np.flatnonzero(np.concatenate([[True], docs[1:] != docs[:-1]])) if len(docs) else np.zeros(0, int)
+    edge = np.append(head, len(docs))
+    for k in range(0, len(head), 4096):
+        rows = range(k, min(k + 4096, len(head)))
+        yield pa.RecordBatch.from_pydict({"key": docs[head[rows.start : rows.stop]], "hashes": [hashes[edge[i] : edge[i + 1]].tobytes() for i in rows]}, schema=pa.schema([("key", pa.int64()), ("hashes", pa.binary())]))
 
 
 def hot_anchors(rows: DataFrame, n: int, most: int = HOT_DOCUMENTS) -> np.ndarray:
@@ -206,7 +228,7 @@ def _stretches(batches: Iterator[pa.RecordBatch], hot: np.ndarray) -> Iterator[p
         wanted = batch.column("hashes")
         for low, high, data, offs in _table(batch):
             row, first, last, h = anchor_runs(data, offs)
-            lists = [np.frombuffer(b"".join(x), np.uint32) for x in wanted.slice(low, high - low).to_pylist()]
+            lists = [np.frombuffer(x, np.uint32) for x in wanted.slice(low, high - low).to_pylist()]
             owner = np.repeat(np.arange(high - low), [len(x) for x in lists]).astype(np.uint64)
             have = np.sort((owner << np.uint64(32)) | np.concatenate([*lists, np.zeros(0, np.uint32)]).astype(np.uint64))
             ask = (row.astype(np.uint64) << np.uint64(32)) | (h & np.uint64(0xFFFFFFFF))
@@ -419,8 +441,8 @@ def remove_repeats(docs: DataFrame, hot_documents: int = HOT_DOCUMENTS) -> DataF
     hot = hot_anchors(rows, int(facts["n"]), hot_documents)
 
     packed = texts.select("key", "text").mapInArrow(_anchors(ranges), "part int, kind int, hashes binary, docs binary")
-    shared = packed.repartition(ranges, "part").mapInArrow(lambda batches: trimmed(_shared(batches)), "key long, hashes binary")
-    shared = shared.groupBy("key").agg(F.collect_list("hashes").alias("hashes"))
+    shared = packed.repartition(ranges, "part").mapInArrow(_shared(ranges), "part int, docs binary, hashes binary")
+    shared = shared.repartition(ranges, "part").mapInArrow(lambda batches: trimmed(_by_document(batches)), "key long, hashes binary")
     found = texts.join(shared, "key").select("key", "ord", "text", "hashes").mapInArrow(lambda batches: trimmed(_stretches(batches, hot)), "anchor long, stretch binary, key long, ord long, places binary")
     spans = found.repartition(tasks, "anchor").sortWithinPartitions("anchor").mapInArrow(lambda batches: trimmed(_transforms(batches)), "key long, span long")
     spans = spans.groupBy("key").agg(F.collect_list("span").alias("spans"))
