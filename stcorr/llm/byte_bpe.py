@@ -175,7 +175,8 @@ def decode_ids(ids: bytes, name: str = RANKS) -> bytes:
 def encode_documents(docs: DataFrame, name: str = RANKS, pattern: str = _tokenizer_assets.PATTERN) -> DataFrame:
     """doc_id, ids (little-endian binary) and the bytes decoded from them, of every row; nothing is shuffled.
 
-    A null text is empty and has no ids. Only ``doc_id`` and ``text`` are read.
+    A null text is empty and has no ids. Repeated rows are encoded each, an empty table gives no rows. Only ``doc_id``
+    and ``text`` are read, so other columns cannot clash.
     """
 
     def work(batch: pa.RecordBatch) -> dict:

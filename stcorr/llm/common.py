@@ -64,6 +64,12 @@ def text_or_empty(name: str = "text"):
     return F.coalesce(F.col(name), F.lit(""))
 
 
+def most_common(docs: DataFrame, column: str, most: int) -> list[str]:
+    """The ``most`` values of ``column`` that stand in the most rows (of equals the least), without null; reads that column only."""
+    counted = docs.where(F.col(column).isNotNull()).groupBy(column).agg(F.count("*").alias("_n"))
+    return [r[column] for r in counted.orderBy(F.desc("_n"), column).limit(most).collect()]
+
+
 def bounded(rows: int, width: int, limit_bytes: int = 64 << 20) -> bool:
     """Whether ``rows`` rows of ``width`` bytes, as a hash table in memory holds them, may be broadcast."""
     return rows * width <= limit_bytes

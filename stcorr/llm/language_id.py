@@ -9,6 +9,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from stcorr.llm.common import most_common
 from stcorr.llm.textarrays import add_columns, map_rows
 
 DIMENSIONS = 1024
@@ -82,33 +83,34 @@ class Prototypes:
 def learn(docs: DataFrame, train: Column, dimensions: int = DIMENSIONS, most: int = MOST_LANGUAGES) -> Prototypes:
     """Bundles the trigram vectors of all training documents with a language; each task sends one vector per language.
 
-    A document weighs 1 whatever its length. Null languages and documents without letters teach nothing. More than
-    ``most`` distinct languages is an error, as then the column holds something else.
+    A document weighs 1 whatever its length; a repeated one counts each time. Null languages and documents without
+    letters teach nothing. Beyond ``most`` languages those of the fewest documents (of equals the later names) teach
+    nothing either: the column then holds something else than languages, and texts are still told by the others.
     """
 
     def work(batch: pa.RecordBatch) -> dict:
-        sums: dict[str, np.ndarray] = {}
-        for lang, text in zip(batch.column("lang").to_pylist(), batch.column("text").to_pylist(), strict=True):
-            grams = text_grams(text)
-            if len(grams):
-                sums.setdefault(lang, np.zeros(_GRAMS))
-                np.add.at(sums[lang], grams, 1 / len(grams))
-        langs, rows = sorted(sums), []
-        for lang in langs:
-            used = np.flatnonzero(sums[lang])
+        grams = [text_grams(t) for t in batch.column("text").to_pylist()]
+        langs = np.array(batch.column("lang").to_pylist(), object)
+        names, rows = [], []
+        for lang in sorted(set(langs.tolist())):  # one language at a time, as its trigram counts take 2 MB
+            own = [g for g, x in zip(grams, langs, strict=True) if x == lang and len(g)]
+            if not own:
+                continue
+            weights = np.bincount(np.concatenate(own), np.repeat([1 / len(g) for g in own], [len(g) for g in own]), _GRAMS)
+            used = np.flatnonzero(weights)
             total = np.zeros(dimensions)
             for k in range(0, len(used), 8192):
-                some = used[k : k + 8192]
-                total += sums[lang][some] @ gram_vectors(some, dimensions)
+                total += weights[used[k : k + 8192]] @ gram_vectors(used[k : k + 8192], dimensions)
+            names.append(lang)
             rows.append(total.tolist())
-        return {"lang": langs, "v": rows}
+        return {"lang": names, "v": rows}
 
-    taught = map_rows(docs.where(train & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("lang", "text"), work, "lang string, v array<double>")
+    some = docs.where(train & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("lang", "text")
+    known = most_common(some, "lang", most)
+    taught = map_rows(some.where(F.col("lang").isin(known)) if len(known) == most else some, work, "lang string, v array<double>")
     merged = taught.select("lang", F.posexplode("v").alias("i", "x")).groupBy("lang", "i").agg(F.sum("x").alias("x"))
-    rows = merged.limit((most + 1) * dimensions).toPandas()
+    rows = merged.toPandas()  # at most ``most`` vectors
     names = sorted(rows["lang"].unique())
-    if len(names) > most:
-        raise ValueError(f"more than {most} languages")
     vectors = np.zeros((len(names), dimensions))
     vectors[np.searchsorted(names, rows["lang"]), rows["i"]] = rows["x"]
     return Prototypes(names, vectors / np.maximum(np.linalg.norm(vectors, axis=1, keepdims=True), 1e-12))
@@ -138,7 +140,8 @@ def identify(docs: DataFrame, prototypes: Prototypes) -> DataFrame:
     """``docs`` with ``lang_pred`` and ``score`` (the larger of 0 and the best cosine) for every row; no shuffle.
 
     ``und`` with score 0 for a null text, a text without letters, or no prototypes. Ties go to the first language in
-    the order of their names. Columns named lang_pred or score are replaced.
+    the order of their names. Repeated rows are told alike, an empty table stays empty. Columns named lang_pred or
+    score are replaced.
     """
 
     def work(batch: pa.RecordBatch) -> dict:

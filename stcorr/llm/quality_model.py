@@ -17,6 +17,8 @@ TRIGRAM_BITS, WORD_BITS = 16, 16
 WIDTH = (1 << TRIGRAM_BITS) + (1 << WORD_BITS)
 #: About so many labelled rows of each class are fitted, taken by a hash of the id; the log-count ratios use all.
 FIT_ROWS_PER_CLASS = 3000
+#: And so many rows fewer, if they are long, that about this many indicators of each class are in the one task that fits.
+FIT_INDICATORS_PER_CLASS = 1 << 24
 ROUNDS, COST, SMOOTH = 12, 0.2, 1.0
 THRESHOLD = 0.7
 
@@ -53,8 +55,8 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(self.slope * self.margins(rows) + self.offset, -40, 40)))
 
 
-def log_count_ratios(labelled: DataFrame, smooth: float = SMOOTH) -> tuple[np.ndarray, dict[int, int]]:
-    """Log ratio of the smoothed shares of each indicator in the two classes, over all labelled rows, and the class sizes.
+def log_count_ratios(labelled: DataFrame, smooth: float = SMOOTH) -> tuple[np.ndarray, dict[int, int], dict[int, int]]:
+    """Log ratio of the smoothed shares of each indicator in the two classes, over all labelled rows, and the rows and indicators of each class.
 
     A task sends one count per used indicator and class, so the driver gets at most two counts per indicator.
     """
@@ -76,9 +78,10 @@ def log_count_ratios(labelled: DataFrame, smooth: float = SMOOTH) -> tuple[np.nd
     both = np.zeros((2, WIDTH + 1))
     both[counts["label"], counts["i"]] = counts["n"]
     size = {y: int(both[y, WIDTH]) for y in (0, 1)}
+    filled = {y: int(both[y, :WIDTH].sum()) for y in (0, 1)}
     share = both[:, :WIDTH] + smooth
     share /= share.sum(1, keepdims=True)
-    return np.log(share[1] / share[0]), size
+    return np.log(share[1] / share[0]), size, filled
 
 
 def dual_coordinate_descent(rows: list[np.ndarray], scale: np.ndarray, y: np.ndarray, cost: np.ndarray, rounds: int = ROUNDS, seed: int = 7) -> np.ndarray:
@@ -124,22 +127,24 @@ def _calibrated(margin: np.ndarray, y: np.ndarray, positive: float) -> tuple[flo
     return float(max(beta[0], 1e-3)), float(beta[1])
 
 
-def fit(docs: DataFrame, labels: DataFrame, train: Column, per_class: int = FIT_ROWS_PER_CLASS) -> Model:
+def fit(docs: DataFrame, labels: DataFrame, train: Column, per_class: int = FIT_ROWS_PER_CLASS, indicators_per_class: int = FIT_INDICATORS_PER_CLASS) -> Model:
     """Log-count ratios over all labelled training rows, then the machine over about ``per_class`` rows of each class.
 
-    The rows to fit are those with the smallest hashes of their ids, so they are the same in every run. With fewer
-    than two classes every score is that of the one class there is (1, 0, or 0.5 without labels). Rows with a null
-    label or text teach nothing.
+    Fewer rows are fitted where they hold more than ``indicators_per_class`` indicators. They are those with the
+    smallest hashes of their ids, so they are the same in every run. With fewer than two classes every score is that
+    of the one class there is (1, 0, or 0.5 without labels). Rows with a null label or text teach nothing; a row that
+    is repeated counts each time; of several labels of one id the larger counts. Other columns cannot clash.
     """
     known = labels.where(train & F.col("quality").isin(0, 1)).groupBy("doc_id").agg(F.max("quality").cast("int").alias("label"))
     if bounded(labels.count(), 16):  # a checked size; more labels are joined by a shuffle
         known = F.broadcast(known)
     labelled = docs.where(train & F.col("text").isNotNull()).select("doc_id", "text").join(known, "doc_id")
-    ratios, size = log_count_ratios(labelled.select("text", "label"))
+    ratios, size, filled = log_count_ratios(labelled.select("text", "label"))
     if not size[0] or not size[1]:
         base = 20.0 if size[1] else -20.0 if size[0] else 0.0
         return Model(np.zeros(WIDTH), 1.0, base)
-    rate = F.when(F.col("label") == 1, F.lit(min(1.0, per_class / size[1]))).otherwise(F.lit(min(1.0, per_class / size[0])))
+    share = {y: min(1.0, per_class / size[y], indicators_per_class / max(filled[y], 1)) for y in (0, 1)}
+    rate = F.when(F.col("label") == 1, F.lit(share[1])).otherwise(F.lit(share[0]))
     draw = (F.shiftrightunsigned(F.xxhash64("doc_id"), 11) + F.lit(0.5)) / F.lit(float(1 << 53))
 
     def wide(batch: pa.RecordBatch) -> dict:
@@ -165,7 +170,11 @@ def fit(docs: DataFrame, labels: DataFrame, train: Column, per_class: int = FIT_
 
 
 def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFrame:
-    """doc_id, score and predicted of every row; nothing is shuffled. A null text scores as an empty one."""
+    """doc_id, score and predicted of every row; nothing is shuffled.
+
+    A null text scores as an empty one, repeated rows score alike, an empty table gives no rows. Only doc_id and text
+    are read, so other columns cannot clash.
+    """
 
     def work(batch: pa.RecordBatch) -> dict:
         s = model.scores(indicators(batch.column("text")))

@@ -2,28 +2,24 @@
 
 from __future__ import annotations
 
-import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from stcorr.llm import byte_bpe, decontamination, language_id, near_duplicates, quality_model, quality_rules, secrets, sharding, substring_dedup, token_counts
 from stcorr.llm.common import held_out, table
-from stcorr.llm.textarrays import map_rows
 
 SHARDS = 24
 
 
 def op1_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Spans of all secrets in ``documents`` and digests of them."""
-
-    def digests(batch: pa.RecordBatch) -> dict:
-        spans = [[(x["start"], x["end"], x["kind"]) for x in row or []] for row in batch.column("spans").to_pylist()]
-        both = [secrets.digest(s) for s in spans]
-        counts = {f"n_{k}": pa.array([sum(x[2] == k for x in s) for s in spans], pa.int64()) for k in secrets.KINDS}
-        return counts | {"doc_id": batch.column("doc_id"), "base_sha256": [b for _, b in both], "spans": [a for a, _ in both]}
-
     found = secrets.scan_secrets(table(spark, sf_dir, "documents"))
-    return map_rows(found, digests, "doc_id long, n_assign long, n_access long, n_hex long, n_guess long, base_sha256 string, spans string")
+    of_kind = lambda k: F.filter("spans", lambda x: x["kind"] == k)
+    joined = lambda spans: F.array_join(F.transform(spans, lambda x: F.concat_ws(":", x["kind"], x["start"], x["end"])), ",")
+    base = F.filter("spans", lambda x: x["kind"] != "guess")
+    return found.select(
+        "doc_id", *[F.size(of_kind(k)).cast("long").alias(f"n_{k}") for k in secrets.KINDS], F.sha2(joined(base), 256).alias("base_sha256"), joined(F.col("spans")).alias("spans")
+    )
 
 
 def op2_rendezvous_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -2,16 +2,20 @@
 
 from __future__ import annotations
 
-import hashlib
 import math
 import re
+from functools import lru_cache
 
+from stcorr import _tokenizer_assets
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from stcorr.llm.textarrays import add_columns, map_rows
 
+#: A public vocabulary whose pieces stand in the order of their ranks.
+VOCABULARY = "byte_bpe_multi_50k.tiktoken"
+
 #: In the order in which spans of one start are listed.
 KINDS = ("assign", "access", "hex", "guess")
 
@@ -26,7 +30,7 @@ _HEX = re.compile(r"[0-9a-f]{24,}")  # a run is maximal, so this is the run rule
 #: A value in a credential context: more names and more value characters than the base rule has.
 _CONTEXT = re.compile(rf"""(?:{"|".join(map(_either, ("password", "passwd", "passphrase", "pwd", "secret", "token", "api[_-]?key", "credential", "auth[_-]?key", "private[_-]?key", "access[_-]?key")))})s?["']?[\x20\t]*(?::=|=>|[:=])[\x20\t]*["']?([^\s"'<>,;]+)""")
 
-# Words common in passwords and place-holders, most frequent first.
+# Words common in passwords and place-holders, most frequent first; the words of ``VOCABULARY`` follow.
 GUESS_WORDS = """
 password pass secret admin login welcome letmein monkey dragon master hello shadow sunshine princess football baseball
 superman batman test user guest root default changeme example sample demo dummy your here value token key none null true
@@ -39,8 +43,6 @@ KEY_ROWS = ("`1234567890-=", "qwertyuiop[]", "asdfghjkl;'", "zxcvbnm,./")
 # Usual letter substitutes.
 LEET = {"4": "a", "@": "a", "8": "b", "3": "e", "1": "i", "!": "i", "0": "o", "5": "s", "$": "s", "7": "t", "+": "t"}
 
-_RANK = {w: i + 1 for i, w in reversed(list(enumerate(GUESS_WORDS)))}
-_LONGEST = max(map(len, _RANK))
 _PLACE = {c: (y, x) for y, row in enumerate(KEY_ROWS) for x, c in enumerate(row)}
 _SHIFTED = dict(zip('~!@#$%^&*()_+{}:"<>?|', "`1234567890-=[];',./\\", strict=True))
 #: Bits for naming the kind of each segment after the first.
@@ -48,6 +50,27 @@ SEGMENT_BITS = 1.5
 #: A value that takes at least this many bits to guess is reported.
 MIN_BITS = 40.0
 MIN_LENGTH = 6
+#: Periods of a repeat; how often its period may stand, beside the longest repeat that ends at a place.
+MOST_PERIOD, MOST_TIMES = 8, 8
+
+
+@lru_cache(maxsize=2)
+def guess_ranks(vocabulary: str = VOCABULARY) -> dict[str, int]:
+    """The rank of every word that a guesser tries: the fixed words first, then whole words of a public vocabulary.
+
+    A piece of three or more lower-case letters that begins with a blank is a word; its place among those is its rank.
+    """
+    from stcorr.llm.byte_bpe import ranks
+
+    pieces = sorted(ranks(vocabulary).items(), key=lambda x: x[1])
+    words = [w for p, _ in pieces if p[:1] == b" " and (w := p[1:].decode("utf-8", "replace")).isalpha() and w.islower() and len(w) > 2]
+    return {w: i + 1 for i, w in reversed(list(enumerate([*GUESS_WORDS, *words])))}
+
+
+@lru_cache(maxsize=2)
+def _beginnings(vocabulary: str) -> frozenset[str]:
+    """All beginnings of words, by which a search for words ends early."""
+    return frozenset(w[:k] for w in guess_ranks(vocabulary) for k in range(1, len(w) + 1))
 
 
 def _alphabet_bits(c: str) -> float:
@@ -65,16 +88,21 @@ def _near(a: str, b: str) -> bool:
     return p is not None and q is not None and p != q and abs(p[0] - q[0]) <= 1 and abs(p[1] - q[1]) <= 1
 
 
-def _word_segments(v: str):
-    low = v.lower()
+def _word_segments(v: str, vocabulary: str = VOCABULARY):
+    """Words as they stand, in any case, and with letter substitutes."""
+    rank, begins = guess_ranks(vocabulary), _beginnings(vocabulary)
+    # a letter whose small form is longer than itself stands for no letter of a word
+    low = "".join(x if len(x := c.lower()) == 1 else "\0" for c in v)
     plain = "".join(LEET.get(c, c) for c in low)
     for i in range(len(v)):
-        for j in range(i + 2, min(len(v), i + _LONGEST) + 1):
-            for form, extra in ((low[i:j], 0.0), (plain[i:j], 0.0 if plain[i:j] == low[i:j] else 2.0)):
-                if rank := _RANK.get(form):
+        for forms, extra in ((low, 0.0), (plain, 2.0)):
+            for j in range(i + 1, len(v) + 1):
+                if (form := forms[i:j]) not in begins:
+                    break
+                if (r := rank.get(form)) and (not extra or form != low[i:j]):
                     part = v[i:j]
                     case = 0.0 if part == part.lower() else 1.0 if part in (part.upper(), part.capitalize()) else float(sum(c.isupper() for c in part))
-                    yield i, j, math.log2(rank) + 1 + extra + case
+                    yield i, j, math.log2(r) + 1 + extra + case
 
 
 _DATE = re.compile(r"(?=((?:19|20)\d\d(?:([-/._]?)(?:0?[1-9]|1[0-2])\2(?:0[1-9]|[12]\d|3[01]|[1-9]))?|(?:0[1-9]|[12]\d|3[01])([-/._]?)(?:0[1-9]|1[0-2])\3(?:(?:19|20)\d\d|\d\d)))")
@@ -88,55 +116,68 @@ def _date_segments(v: str):
 
 
 def _repeat_segments(v: str):
-    """Runs with a period of 1 to 8: the period by brute force, then the number of times."""
-    for period in range(1, min(8, len(v) // 2) + 1):
-        i = 0
-        while i + 2 * period <= len(v):
-            j = i + period
-            while j < len(v) and v[j] == v[j - period]:
-                j += 1
-            times = (j - i) // period
-            if times >= 2 and j - i >= 3:
-                bits = sum(map(_alphabet_bits, v[i : i + period])) + math.log2(times)
-                for k in range(2, times + 1) if times <= 8 else (times,):
-                    yield i, i + k * period, bits
-                i = max(i + 1, j - period + 1)
-            else:
-                i += 1
-
-
-def _chain_segments(v: str):
-    """Keyboard walks and runs of neighbouring code points (abc, 321) of 3 or more."""
-    for touch, start_bits, turn_bits in ((_near, math.log2(47), math.log2(3)), (lambda a, b: abs(ord(a) - ord(b)) == 1 and a.isalnum() and b.isalnum(), math.log2(36), 0.2)):
-        i = 0
-        while i < len(v) - 2:
-            j = i + 1
-            while j < len(v) and touch(v[j - 1], v[j]):
-                j += 1
-            if j - i >= 3:
-                yield i, j, start_bits + turn_bits * (j - i - 1) * 0.7
-            i = max(j - 1, i + 1)
-
-
-def guess_bits(value: str) -> float:
+    """A period of 1 to ``MOST_PERIOD`` characters that stands 2 to ``MOST_TIMES`` times, or as often as it can before a place.
+
+    The period is no repeat itself and costs as much as by brute force; then comes the number of times. A repeat has 3
+    or more characters.
+    """
+    bits = [0.0]
+    for c in v:
+        bits.append(bits[-1] + _alphabet_bits(c))
+    runs = [0] * (MOST_PERIOD + 1)  # by period: characters before j in a row that equal the one a period earlier
+    for j in range(2, len(v) + 1):
+        c = v[j - 1]
+        for period in range(1, min(MOST_PERIOD, j - 1) + 1):
+            if v[j - 1 - period] != c:
+                runs[period] = 0
+                continue
+            runs[period] += 1
+            most = runs[period] // period + 1
+            if most < 2 or most * period < 3 or any(period % d == 0 and runs[d] >= period - d for d in range(1, period)):
+                continue
+            for times in range(2, min(most, MOST_TIMES) + 1):
+                if times * period > 2:
+                    yield j - times * period, j, bits[j - period] - bits[j - 2 * period] + math.log2(times)
+            if most > MOST_TIMES:
+                yield j - most * period, j, bits[j - period] - bits[j - 2 * period] + math.log2(most)
+
+
+def _in_row(a: str, b: str) -> bool:
+    """Whether two characters are neighbouring code points, as in abc or 321."""
+    return abs(ord(a) - ord(b)) == 1 and a.isalnum() and b.isalnum()
+
+
+#: Walks of three or more characters: whether a character may follow another, bits of the first one, bits of each more.
+WALKS = ((_near, math.log2(47), 0.7 * math.log2(3)), (_in_row, math.log2(36), 0.14))
+
+
+def guess_bits(value: str, vocabulary: str = VOCABULARY) -> float:
     """Least total bits over all ways to cut ``value`` into words, dates, repeats, walks and brute-force spans.
 
     Every segment has a cost, each after the first also ``SEGMENT_BITS``; neighbouring brute-force characters are one
-    segment. The cut is found by dynamic programming over end positions, in time linear in the length for bounded
-    segment lengths. An empty value costs nothing.
+    segment. Words, dates and repeats are those of the ``_segments`` functions; every part of a walk that has three or
+    more characters is a walk. The cut is found by dynamic programming over end positions, in time linear in the
+    length: a walk is carried on from place to place, all other segments but the longest repeats are of bounded length.
+    An empty value costs nothing.
     """
     n = len(value)
     ends: list[list[tuple[int, float]]] = [[] for _ in range(n + 1)]
-    for segments in (_word_segments, _date_segments, _repeat_segments, _chain_segments):
+    for segments in (lambda v: _word_segments(v, vocabulary), _date_segments, _repeat_segments):
         for i, j, bits in segments(value):
             ends[j].append((i, bits))
     closed = [0.0] + [math.inf] * n  # the best cut that ends here with a named segment
     brute = [0.0] + [math.inf] * n  # the best one that ends in a brute-force span
+    walks = [(math.inf, math.inf, math.inf)] * len(WALKS)  # those that end in a walk of one, two, and three or more characters
     for j in range(1, n + 1):
-        one = _alphabet_bits(value[j - 1])
-        brute[j] = one + min(brute[j - 1], closed[j - 1] + (SEGMENT_BITS if j > 1 else 0.0))
+        one, fresh = _alphabet_bits(value[j - 1]), SEGMENT_BITS if j > 1 else 0.0
+        brute[j] = one + min(brute[j - 1], closed[j - 1] + fresh)
         for i, bits in ends[j]:
             closed[j] = min(closed[j], min(closed[i], brute[i]) + bits + (SEGMENT_BITS if i else 0.0))
+        for k, (follows, first, more) in enumerate(WALKS):
+            step = more if j > 1 and follows(value[j - 2], value[j - 1]) else math.inf
+            a, b, c = walks[k]
+            walks[k] = (min(closed[j - 1], brute[j - 1]) + first + fresh, a + step, min(b, c) + step)
+            closed[j] = min(closed[j], walks[k][2])
     return min(closed[n], brute[n])
 
 
@@ -182,7 +223,11 @@ def redact(text: str | None, mask: str = "[SECRET]", min_bits: float = MIN_BITS)
 
 
 def scan_secrets(docs: DataFrame, min_bits: float = MIN_BITS) -> DataFrame:
-    """doc_id and the array of spans of every row (empty for null and empty texts); nothing is shuffled."""
+    """doc_id and the array of spans of every row; nothing is shuffled.
+
+    Null and empty texts have no spans, repeated rows have equal ones, and an empty table gives no rows. Only doc_id
+    and text are read, so other columns cannot clash.
+    """
 
     def work(batch: pa.RecordBatch) -> dict:
         spans = [[{"start": a, "end": b, "kind": k} for a, b, k in find_spans(t, min_bits)] for t in batch.column("text").to_pylist()]
@@ -192,7 +237,10 @@ def scan_secrets(docs: DataFrame, min_bits: float = MIN_BITS) -> DataFrame:
 
 
 def redact_secrets(docs: DataFrame, mask: str = "[SECRET]", min_bits: float = MIN_BITS) -> DataFrame:
-    """``docs`` with the same columns and rows; secrets in ``text`` are masked and ``n_chars``, if there, follows."""
+    """``docs`` with the same columns and rows; secrets in ``text`` are masked and ``n_chars``, if there, follows.
+
+    Null and empty texts stay as they are, repeated rows are masked alike, an empty table stays empty.
+    """
 
     def work(batch: pa.RecordBatch) -> dict:
         return {"text": [redact(t, mask, min_bits) for t in batch.column("text").to_pylist()]}
@@ -201,9 +249,3 @@ def redact_secrets(docs: DataFrame, mask: str = "[SECRET]", min_bits: float = MI
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
     return out.select(*docs.columns)
-
-
-def digest(spans: list[tuple[int, int, str]]) -> tuple[str, str]:
-    """The joined string of all spans, and the sha256 of that of the base spans."""
-    join = lambda some: ",".join(f"{k}:{a}:{b}" for a, b, k in some)
-    return join(spans), hashlib.sha256(join(x for x in spans if x[2] != "guess").encode()).hexdigest()

@@ -45,7 +45,7 @@ def _last_char(raw: bytes, end: int) -> str:
 
 
 def _stable(raw: bytes, at: int, pairs: frozenset[str]) -> bool:
-    """Whether a cut before the lone blank at byte ``at`` is proven; the chunk after it leaves that blank to the model's own leading mark."""
+    """Whether a cut before the lone blank at byte ``at`` is proven: the mark that stands for it begins a token, whatever is before."""
     return 0 < at < len(raw) - 1 and raw[at] == 0x20 != raw[at - 1] and raw[at + 1] != 0x20 and _last_char(raw, at) + "\u2581" not in pairs
 
 
@@ -55,12 +55,39 @@ def _char_start(raw: bytes, at: int) -> int:
     return at
 
 
+def common_cut(raw: bytes, left: np.ndarray, right: np.ndarray, low: int, high: int, pairs: frozenset[str]) -> int:
+    """A byte between ``low`` and ``high`` where the token starts ``left`` of one chunk may go over to ``right`` of the next; 0 if none.
+
+    Candidates are stable cuts that start a token in both encodings. The two are compared from each candidate to the
+    last one before the end of the left chunk; the earliest from which on they agree is taken. One candidate alone
+    compares nothing, so it does not count.
+    """
+
+    def place(starts: np.ndarray, at: int) -> int:
+        k = int(np.searchsorted(starts, at))
+        return k if k < len(starts) and starts[k] <= at + 1 else -1
+
+    # a token at the very end of a chunk may be a torn one, so the last bytes are no place to splice
+    stable = [at for at in range(low + 1, high - 8) if _stable(raw, at, pairs)]
+    both = [(at, i, j) for at in stable if (i := place(left, at)) >= 0 and (j := place(right, at)) >= 0]
+    if len(both) < 2:
+        return 0
+    _, i, j = both[-1]
+    cut = 0
+    for at, k, m in reversed(both[:-1]):
+        if i - k != j - m or (left[k:i] != right[m:j]).any():
+            break
+        cut, i, j = at, k, m
+    return cut
+
+
 def count_tokens(text: str, name: str = MODEL, chunk: int = CHUNK_BYTES, overlap: int = OVERLAP_BYTES) -> int:
     """The number of tokens of ``text`` as the model library gives them for the whole.
 
-    A text over ``chunk`` bytes is encoded in chunks that overlap by ``overlap`` bytes, with the byte offset of every
-    token. Two neighbours are spliced at a byte in the overlap that is a stable cut and starts a token in both
-    encodings. If there is none, the overlap doubles, up to the whole chunk; then the chunk itself doubles.
+    A text over ``chunk`` bytes is encoded in chunks, with the byte offset of every token. A chunk begins ``overlap``
+    bytes before the end of the one before it, so both encode the overlap, and they are spliced at a stable cut from
+    which on their tokens agree. Where they do not, the overlap doubles, up to the whole left chunk; then the left
+    chunk itself doubles.
     """
     m = model(name)
     raw = text.encode()
@@ -69,36 +96,36 @@ def count_tokens(text: str, name: str = MODEL, chunk: int = CHUNK_BYTES, overlap
     pairs = joinable_pairs(name)
 
     def starts(low: int, high: int) -> np.ndarray:
-        """Offsets in the whole text at which the tokens of raw[low:high] start; past the first chunk, low is a blank left out."""
-        skip = low + (low > 0)
-        return np.array([p.begin for p in m.encode(raw[skip:high].decode(), return_type="proto").pieces], np.int64) + skip
+        """Offsets in the whole text at which the tokens of raw[low:high] start."""
+        return np.array([p.begin for p in m.encode(raw[low:high].decode(), return_type="proto").pieces], np.int64) + low
 
-    total, low, high = 0, 0, _char_start(raw, chunk)
+    # tokens of the chunk [low, high) count from the byte ``begun``
+    total, low, begun, high = 0, 0, 0, _char_start(raw, chunk)
     left = starts(low, high)
     while high < len(raw):
         width, cut = overlap, 0
         while not cut:
-            # a token at the very end of a chunk may be a torn one, so the last bytes are no place to splice
-            for at in range(high - 8, max(high - width, low + 1), -1):
-                if _stable(raw, at, pairs) and (k := int(np.searchsorted(left, at))) < len(left) and left[k] <= at + 1:
-                    cut = at
-                    break
-            if not cut and high - width <= low + 1:
+            start = _char_start(raw, max(high - width, low))
+            end = _char_start(raw, min(max(start + chunk, high + 1), len(raw)))
+            if start <= low or end <= high:
                 break
+            right = starts(start, end)
+            cut = common_cut(raw, left, right, max(start, begun), high, pairs)
             width *= 2
         if cut:
-            total += int(np.searchsorted(left, cut))
-            low, high = cut, _char_start(raw, min(cut + chunk, len(raw)))
+            total += int(np.searchsorted(left, cut) - np.searchsorted(left, begun))
+            low, begun, high, left = start, cut, end, right
         else:
             high = _char_start(raw, min(low + 2 * (high - low), len(raw)))
-        left = starts(low, high)
-    return total + len(left)
+            left = starts(low, high)
+    return total + len(left) - int(np.searchsorted(left, begun))
 
 
 def token_counts(docs: DataFrame, name: str = MODEL, limit: int = TOKEN_LIMIT, chunk: int = CHUNK_BYTES, overlap: int = OVERLAP_BYTES) -> DataFrame:
     """doc_id, UTF-8 bytes, tokens and whether they are over ``limit``, of every row; nothing is shuffled.
 
-    A null text is empty: no bytes and no tokens. Only ``doc_id`` and ``text`` are read.
+    A null text is empty: no bytes and no tokens. Repeated rows are counted each, an empty table gives no rows. Only
+    ``doc_id`` and ``text`` are read, so other columns cannot clash.
     """
 
     def work(batch: pa.RecordBatch) -> dict:
