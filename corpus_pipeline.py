@@ -10,8 +10,13 @@ from stcorr.llm.common import stored, table
 
 
 def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that resemble a learned language; those without letters go, and long ones unlike all languages."""
+    """Documents that resemble a learned language; those without letters go, and long ones unlike all languages.
+
+    Where no document has a language there is nothing to compare with, so all documents stay.
+    """
     prototypes = language_id.learn(docs, F.lit(True))
+    if not prototypes.languages:
+        return docs
     clash = [F.col(c).alias(f"_own_{c}") for c in ("lang_pred", "score") if c in docs.columns]
     told = language_id.identify(docs.select("*", *clash), prototypes)
     kept = told.where((F.col("lang_pred") != language_id.UNKNOWN) & ((F.col("score") >= language_id.MIN_COSINE) | (F.length("text") < language_id.MIN_CHARS)))
