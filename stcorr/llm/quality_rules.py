@@ -23,7 +23,7 @@ MIN_WORDS = 50
 #: Guards: a histogram with fewer words or characters than this is too short to judge.
 GUARD_WORDS, GUARD_CHARS = 50, 200
 #: Largest distances (0 to 1) from the nearest language reference.
-MAX_CHAR_DISTANCE, MAX_WORD_DISTANCE = 0.28, 0.55
+MAX_CHAR_DISTANCE, MAX_WORD_DISTANCE = 0.28, 0.45
 #: Words (A-Z as a-z) are dealt by hash to 2**WORD_BITS bins; a language's COMMON_BINS fullest ones are its common words,
 #: MOST_BINS at most over all languages. All other words are one bin.
 WORD_BITS, COMMON_BINS, MOST_BINS = 13, 48, 1024
