@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from stcorr.sources.store import sized
+
 
 def feature_sets(cells: DataFrame, low: float = 0.25, high: float = 0.75) -> DataFrame:
     """(unit, ds, var, f) with f = 1 for values at or over the upper quantile, -1 at or under the lower one."""
@@ -57,14 +59,14 @@ def persistent_features(cells: DataFrame, share: float = 0.25) -> DataFrame:
 
 def relationships(features: DataFrame, joinable: DataFrame | None = None) -> DataFrame:
     """tau (agreement on shared feature units) and rho (F1 of the feature overlap) of every pair."""
-    size = features.groupBy("ds", "var").agg(F.count("*").alias("k"))
+    size = sized(features.groupBy("ds", "var").agg(F.count("*").alias("k")))
     x = features.select("unit", F.col("ds").alias("ds_x"), F.col("var").alias("var_x"), F.col("f").alias("fx"))
     y = features.select("unit", F.col("ds").alias("ds_y"), F.col("var").alias("var_y"), F.col("f").alias("fy"))
     d = x.join(y, "unit").where("ds_x < ds_y")
     if joinable is not None:
-        d = d.join(F.broadcast(joinable.select("ds_x", "ds_y")), ["ds_x", "ds_y"], "left_semi")
+        d = d.join(sized(joinable).select("ds_x", "ds_y"), ["ds_x", "ds_y"], "left_semi")
     d = d.groupBy("ds_x", "var_x", "ds_y", "var_y").agg(F.count("*").alias("shared"), F.sum(F.col("fx") * F.col("fy")).alias("net"))
-    s = lambda p: F.broadcast(size.select(F.col("ds").alias(f"ds_{p}"), F.col("var").alias(f"var_{p}"), F.col("k").alias(f"k{p}")))
+    s = lambda p: size.select(F.col("ds").alias(f"ds_{p}"), F.col("var").alias(f"var_{p}"), F.col("k").alias(f"k{p}"))
     d = d.join(s("x"), ["ds_x", "var_x"]).join(s("y"), ["ds_y", "var_y"])
     return d.select("ds_x", "var_x", "ds_y", "var_y", "shared", (F.col("net") / F.col("shared")).alias("tau"), (2 * F.col("shared") / (F.col("kx") + F.col("ky"))).alias("rho"))
 
@@ -83,7 +85,7 @@ def permutation_p(features: DataFrame, units: DataFrame, shifts: list[int], join
     y = moved.select("t", "place", "shift", F.col("ds").alias("ds_y"), F.col("var").alias("var_y"), F.col("f").alias("fy"))
     d = x.join(y, ["t", "place"]).where("ds_x < ds_y")
     if joinable is not None:
-        d = d.join(F.broadcast(joinable.select("ds_x", "ds_y")), ["ds_x", "ds_y"], "left_semi")
+        d = d.join(sized(joinable).select("ds_x", "ds_y"), ["ds_x", "ds_y"], "left_semi")
     tau = d.groupBy("ds_x", "var_x", "ds_y", "var_y", "shift").agg((F.sum(F.col("fx") * F.col("fy")) / F.count("*")).alias("tau"))
     seen = tau.where("shift = 0").withColumnRenamed("tau", "tau0").drop("shift")
     hit = tau.where("shift != 0").join(seen, ["ds_x", "var_x", "ds_y", "var_y"]).groupBy("ds_x", "var_x", "ds_y", "var_y").agg(F.count_if(F.abs("tau") >= F.abs("tau0")).alias("hits"))

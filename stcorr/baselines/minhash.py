@@ -1,4 +1,4 @@
-"""Min-hash filter: signatures, banded candidates, estimated containment, exact validation."""
+"""Min-hash filter: signatures, candidates that share a minimum, estimated containment, exact validation of candidates."""
 
 from __future__ import annotations
 
@@ -8,8 +8,8 @@ from pyspark.sql import functions as F
 from stcorr.baselines.sketch import sketch_pipeline
 from stcorr.metrics import confusion
 from stcorr.operators import correlate as C
-from stcorr.operators.discover import discover_exhaustive
-from stcorr.sources.store import checkpointed
+from stcorr.operators.discover import discover_index
+from stcorr.sources.store import checkpointed, kept, sized
 
 
 def signatures(keys: DataFrame, k: int = 16) -> DataFrame:
@@ -18,7 +18,11 @@ def signatures(keys: DataFrame, k: int = 16) -> DataFrame:
 
 
 def candidates(keys: DataFrame, containment: float, k: int = 16) -> DataFrame:
-    """Pairs that share a minimum, with estimated Jaccard, shared units and containment in the smaller table."""
+    """Pairs that share a minimum, with estimated Jaccard, shared units and containment.
+
+    Containment is the share of the query table's units. Tables are processed with the fewest keys first and each pair
+    belongs to the earlier one, so the query of a pair is its smaller table.
+    """
     sig = signatures(keys, k)
     rows = sig.select("ds", "n_keys", F.posexplode(F.array(*[f"h{i}" for i in range(k)])).alias("i", "h"))
     x, y = rows.select(F.col("ds").alias("ds_x"), F.col("n_keys").alias("kx"), "i", "h"), rows.select(F.col("ds").alias("ds_y"), F.col("n_keys").alias("ky"), "i", "h")
@@ -28,10 +32,17 @@ def candidates(keys: DataFrame, containment: float, k: int = 16) -> DataFrame:
     return j.where(F.col("containment") >= containment)
 
 
+def exact_overlaps(keys: DataFrame, pairs: DataFrame) -> DataFrame:
+    """(ds_x, ds_y, overlap) of the given pairs (with kx and ky) alone: the smaller table's units are looked up in the larger."""
+    pairs = sized(pairs.select("ds_x", "ds_y", (F.col("kx") <= F.col("ky")).alias("x_is_small")))
+    own = pairs.select("ds_x", "ds_y", F.when(F.col("x_is_small"), F.col("ds_x")).otherwise(F.col("ds_y")).alias("ds"), F.when(F.col("x_is_small"), F.col("ds_y")).otherwise(F.col("ds_x")).alias("other"))
+    asked = keys.join(own, "ds").select("unit", "ds_x", "ds_y", F.col("other").alias("ds"))
+    return asked.join(keys, ["unit", "ds"]).groupBy("ds_x", "ds_y").agg(F.count("*").alias("overlap"))
+
+
 def validated(keys: DataFrame, containment: float, overlap: int, k: int = 16) -> DataFrame:
-    """Candidates whose exact overlap suffices: precision is 1, what the filter lost stays lost."""
-    exact = discover_exhaustive(keys, overlap)
-    return exact.join(candidates(keys, containment, k).select("ds_x", "ds_y"), ["ds_x", "ds_y"], "left_semi")
+    """Candidates whose exact overlap suffices: precision is 1, what the filter lost stays lost. No other pair is joined."""
+    return exact_overlaps(keys, candidates(keys, containment, k)).where(F.col("overlap") >= overlap)
 
 
 def minhash_sketch_pipeline(cells: DataFrame, keys: DataFrame, containment: float, overlap: int, k_sketch: int) -> DataFrame:
@@ -46,14 +57,18 @@ def filter_quality(cells: DataFrame, keys: DataFrame, containments: tuple[float,
     pairs that are significant only there are its false positives.
     """
 
+    cells, keys = kept(cells), kept(keys)
+
     def significant(pairs: DataFrame) -> DataFrame:
         return C.adjust(C.correlate_all(cells, pairs)).where("significant").select(*C.PAIR)
 
-    exact, likely = checkpointed(discover_exhaustive(keys, overlap)), checkpointed(candidates(keys, min(containments)))
-    true = checkpointed(significant(exact))
+    likely = checkpointed(candidates(keys, min(containments)))
+    sound = checkpointed(exact_overlaps(keys, likely).where(F.col("overlap") >= overlap))
+    true = checkpointed(significant(discover_index(keys, overlap)))
     out = None
     for jc in containments:
-        kept = exact.join(likely.where(F.col("containment") >= jc).select("ds_x", "ds_y"), ["ds_x", "ds_y"], "left_semi")
-        c = confusion(checkpointed(significant(kept)), true, list(C.PAIR)).select(F.lit(jc).alias("jc"), "tp", "fp", "fn")
+        kept_pairs = sound.join(likely.where(F.col("containment") >= jc).select("ds_x", "ds_y"), ["ds_x", "ds_y"], "left_semi")
+        found = checkpointed(significant(kept_pairs))
+        c = confusion(found, true, list(C.PAIR)).select(F.lit(jc).alias("jc"), "tp", "fp", "fn")
         out = c if out is None else out.unionByName(c)
     return out

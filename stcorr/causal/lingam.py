@@ -11,18 +11,29 @@ import numpy as np
 K1, K2, GAMMA = 79.047, 7.4129, 0.37457
 
 
-def _entropy(u: np.ndarray) -> float:
-    return (1 + math.log(2 * math.pi)) / 2 - K1 * (np.mean(np.log(np.cosh(u))) - GAMMA) ** 2 - K2 * np.mean(u * np.exp(-(u**2) / 2)) ** 2
+def _entropy(u: np.ndarray) -> np.ndarray:
+    """Approximate differential entropy of every standardised column."""
+    return (1 + math.log(2 * math.pi)) / 2 - K1 * (np.mean(np.log(np.cosh(u)), axis=0) - GAMMA) ** 2 - K2 * np.mean(u * np.exp(-(u**2) / 2), axis=0) ** 2
 
 
-def _residual(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """What is left of a after regressing it on b."""
-    return a - (np.cov(a, b, bias=True)[0, 1] / max(np.var(b), 1e-15)) * b
+def _standard(x: np.ndarray) -> np.ndarray:
+    """Columns of mean 0 and standard deviation 1; a constant column is 0."""
+    x = x - x.mean(0)
+    s = x.std(0)
+    return x / np.where(s > 1e-12, s, 1.0)
 
 
-def _standard(x: np.ndarray) -> np.ndarray:
-    s = x.std()
-    return (x - x.mean()) / (s if s > 1e-12 else 1.0)
+def _dependence(w: np.ndarray) -> np.ndarray:
+    """For each standardised column, how much the others speak against it being the first cause: squared ratios summed."""
+    h = _entropy(w)
+    r = np.clip(w.T @ w / len(w), -1, 1)
+    np.fill_diagonal(r, 0.0)
+    scale = 1 / np.sqrt(np.maximum(1 - r**2, 1e-12))
+    # entropy of what is left of column i after regressing it on column j
+    left = np.array([_entropy((w[:, [i]] - r[i] * w) * scale[i]) for i in range(w.shape[1])])
+    ratio = h[None, :] + left - h[:, None] - left.T
+    np.fill_diagonal(ratio, 0.0)
+    return (np.minimum(0.0, ratio) ** 2).sum(1)
 
 
 def direct_lingam(x: np.ndarray, prune: float = 0.08) -> tuple[list[int], np.ndarray]:
@@ -32,27 +43,15 @@ def direct_lingam(x: np.ndarray, prune: float = 0.08) -> tuple[list[int], np.nda
     entropies, and regresses it out of the rest. Coefficients follow by least squares in that order; standardised
     ones under ``prune`` are zero.
     """
-    x = np.apply_along_axis(_standard, 0, np.asarray(x, float)) if x.size else x
-    work, left, order = x.copy(), list(range(x.shape[1])), []
-    while left:
-        if len(left) > 1:
-            score = {}
-            for i in left:
-                k = 0.0
-                for j in left:
-                    if i != j:
-                        a, b = _standard(work[:, i]), _standard(work[:, j])
-                        ra, rb = _standard(_residual(a, b)), _standard(_residual(b, a))
-                        k += min(0.0, _entropy(b) + _entropy(ra) - _entropy(a) - _entropy(rb)) ** 2
-                score[i] = k
-            root = min(left, key=lambda i: (score[i], i))
-        else:
-            root = left[0]
-        for j in left:
-            if j != root:
-                work[:, j] = _residual(work[:, j], work[:, root])
+    x = _standard(np.asarray(x, float)) if x.size else np.asarray(x, float)
+    work, left, order = x.copy(), np.arange(x.shape[1]), []
+    while len(left):
+        w = _standard(work[:, left])
+        k = int(np.argmin(_dependence(w))) if len(left) > 1 else 0
+        root = int(left[k])
+        work[:, left] = w - np.outer(w[:, k], w.T @ w[:, k] / len(w))
         order.append(root)
-        left.remove(root)
+        left = np.delete(left, k)
     b = np.zeros((x.shape[1], x.shape[1]))
     for k in range(1, len(order)):
         causes = order[:k]

@@ -12,15 +12,16 @@ from pyspark.sql import functions as F
 from stcorr.causal.lingam import direct_lingam, total_effects
 from stcorr.model import CausalTask
 from stcorr.operators.correlate import adjust, correlate_all
-from stcorr.operators.discover import discover_exhaustive, keys_of, table_sizes
+from stcorr.operators.discover import discover_index, keys_of, table_sizes
 from stcorr.operators.graph import build_graph, louvain
+from stcorr.sources.store import checkpointed, kept, sized
 
 TASKS = [
-    CausalTask("T1", "x3", "causes", frozenset({"x0", "x1", "x2"})),
-    CausalTask("T2", "x1", "causes", frozenset({"x0"})),
-    CausalTask("T3", "x2", "causes", frozenset({"x0"})),
-    CausalTask("T4", "y", "causes", frozenset()),
-    CausalTask("T5", "x0", "effects", frozenset({"x1", "x2", "x3"})),
+    CausalTask("T1", "x3", "causes", frozenset({("x0", 1), ("x1", 1), ("x2", -1)})),
+    CausalTask("T2", "x1", "causes", frozenset({("x0", 1)})),
+    CausalTask("T3", "x2", "causes", frozenset({("x0", -1)})),
+    CausalTask("T4", "x1", "effects", frozenset({("x3", 1)})),
+    CausalTask("T5", "x0", "effects", frozenset({("x1", 1), ("x2", -1), ("x3", 1)})),
 ]
 SELECTORS = ("no_join", "join_all", "join_containment", "join_corr", "join_cluster")
 
@@ -30,20 +31,25 @@ def select_no_join(cells: DataFrame, primary: str) -> DataFrame:
     return cells.where(F.col("ds") == primary).select("ds", "var").distinct()
 
 
-def select_join_all(cells: DataFrame, primary: str, overlap: int) -> DataFrame:
+def _partners(pairs: DataFrame, primary: str) -> DataFrame:
+    """The other table and the shared units of every joinable pair of the primary table; counted before it is broadcast."""
+    own = pairs.where((F.col("ds_x") == primary) | (F.col("ds_y") == primary))
+    return sized(own.select(F.when(F.col("ds_x") == primary, F.col("ds_y")).otherwise(F.col("ds_x")).alias("ds"), "overlap"))
+
+
+def select_join_all(cells: DataFrame, primary: str, overlap: int, pairs: DataFrame | None = None) -> DataFrame:
     """Variables of every joinable table."""
-    pairs = discover_exhaustive(keys_of(cells), overlap).where((F.col("ds_x") == primary) | (F.col("ds_y") == primary))
-    other = pairs.select(F.when(F.col("ds_x") == primary, F.col("ds_y")).otherwise(F.col("ds_x")).alias("ds"))
-    return cells.select("ds", "var").distinct().join(F.broadcast(other), "ds", "left_semi").union(select_no_join(cells, primary))
+    pairs = discover_index(keys_of(cells), overlap) if pairs is None else pairs
+    return cells.select("ds", "var").distinct().join(_partners(pairs, primary).select("ds"), "ds", "left_semi").union(select_no_join(cells, primary))
 
 
-def select_join_containment(cells: DataFrame, primary: str, overlap: int, least: float = 0.2) -> DataFrame:
+def select_join_containment(cells: DataFrame, primary: str, overlap: int, least: float = 0.2, pairs: DataFrame | None = None) -> DataFrame:
     """Variables of joinable tables that hold more than ``least`` of the primary's units."""
     keys = keys_of(cells)
-    k = table_sizes(keys).where(F.col("ds") == primary).select(F.col("k"))
-    pairs = discover_exhaustive(keys, overlap).where((F.col("ds_x") == primary) | (F.col("ds_y") == primary)).crossJoin(F.broadcast(k)).where(F.col("overlap") > least * F.col("k"))
-    other = pairs.select(F.when(F.col("ds_x") == primary, F.col("ds_y")).otherwise(F.col("ds_x")).alias("ds"))
-    return cells.select("ds", "var").distinct().join(F.broadcast(other), "ds", "left_semi").union(select_no_join(cells, primary))
+    pairs = discover_index(keys, overlap) if pairs is None else pairs
+    k = table_sizes(keys).where(F.col("ds") == primary).select("k")  # one row
+    other = _partners(pairs, primary).crossJoin(F.broadcast(k)).where(F.col("overlap") > least * F.col("k")).select("ds")
+    return cells.select("ds", "var").distinct().join(other, "ds", "left_semi").union(select_no_join(cells, primary))
 
 
 def _touching(corrs: DataFrame, ds: str, var: str) -> DataFrame:
@@ -73,14 +79,14 @@ def augment(cells: DataFrame, primary: str, variables: list[tuple[str, str]]) ->
     return wide.crossJoin(F.broadcast(means)).select("unit", *[F.coalesce(F.col(f"`{n}`"), F.col(f"m{i}")).alias(n) for i, n in enumerate(names)])
 
 
-def f1(found: set[str], truth: set[str]) -> float | None:
+def f1(found: set, truth: set) -> float | None:
     """Harmonic mean of precision and recall; None where nothing is right."""
     hit = len(found & truth)
     return None if not hit else 2 * hit / (len(found) + len(truth))
 
 
-def answer(matrix: pd.DataFrame, target: str, direction: str, least: float = 0.1) -> set[str]:
-    """Causes or effects of the target by total effects in the discovered order."""
+def answer(matrix: pd.DataFrame, target: str, direction: str, least: float = 0.1) -> set[tuple[str, int]]:
+    """Causes or effects of the target, each with the sign of its effect, by total effects in the discovered order."""
     names = list(matrix.columns)
     if len(names) < 2:
         return set()
@@ -88,26 +94,27 @@ def answer(matrix: pd.DataFrame, target: str, direction: str, least: float = 0.1
     t = total_effects(b)
     i = names.index(target)
     line = t[i, :] if direction == "causes" else t[:, i]
-    return {n for n, e in zip(names, line, strict=True) if n != target and abs(e) >= least}
+    return {(n, 1 if e > 0 else -1) for n, e in zip(names, line, strict=True) if n != target and abs(e) >= least}
 
 
 def evaluate_tasks(cells: DataFrame, overlap: int = 10, alpha: float = 0.05, corrs: DataFrame | None = None) -> DataFrame:
-    """F1 and seconds of every selector on every task.
+    """Variables, answers, F1 and seconds of every selector on every task.
 
-    The tasks' matrices (units by chosen variables) are small groups; each goes to one task of a grouped map.
+    A variable is a column of a table (ds.var); one that many tables call alike is a column for each. An answer is right
+    if name and sign are. The tasks' matrices (units by chosen variables) are small groups; each goes to one task of a
+    grouped map, where the seconds are those of causal discovery.
     """
-    keys = keys_of(cells)
-    if corrs is None:
-        corrs = adjust(correlate_all(cells, discover_exhaustive(keys, overlap)), "bh", alpha)
-    corrs = corrs.persist()
-    labels = louvain(build_graph(corrs.where("significant"))).persist()
+    cells = kept(cells)
+    pairs = checkpointed(discover_index(keys_of(cells), overlap))
+    corrs = kept(adjust(correlate_all(cells, pairs), "bh", alpha) if corrs is None else corrs)
+    labels = checkpointed(louvain(build_graph(corrs.where("significant"))))
     chosen = []
     for t in TASKS:
         primary = f"pl_{t.target}"
         ways = {
             "no_join": select_no_join(cells, primary),
-            "join_all": select_join_all(cells, primary, overlap),
-            "join_containment": select_join_containment(cells, primary, overlap),
+            "join_all": select_join_all(cells, primary, overlap, pairs),
+            "join_containment": select_join_containment(cells, primary, overlap, pairs=pairs),
             "join_corr": select_join_corr(corrs, cells, primary, t.target, alpha),
             "join_cluster": select_join_cluster(corrs, labels, cells, primary, t.target, alpha),
         }
@@ -115,19 +122,22 @@ def evaluate_tasks(cells: DataFrame, overlap: int = 10, alpha: float = 0.05, cor
     picks = chosen[0]
     for c in chosen[1:]:
         picks = picks.unionByName(c)
-    units = cells.select(F.col("ds").alias("p_ds"), "unit").distinct()
-    rows = picks.join(cells, ["ds", "var"]).join(units, (F.concat(F.lit("pl_"), "target") == F.col("p_ds")) & (units["unit"] == cells["unit"]), "left_semi")
-    by_name = {t.name: (t.target, t.direction, sorted(t.truth)) for t in TASKS}
+    units = cells.select(F.col("ds").alias("p_ds"), F.col("unit").alias("p_unit")).distinct()
+    rows = sized(picks).join(cells, ["ds", "var"]).join(units, (F.concat(F.lit("pl_"), "target") == F.col("p_ds")) & (F.col("p_unit") == F.col("unit")), "left_semi")
+    by_name = {t.name: (f"pl_{t.target}.{t.target}", t.direction, t.truth) for t in TASKS}
 
     def work(frame: pd.DataFrame) -> pd.DataFrame:
-        began = time.perf_counter()
         task, selector = frame["task"].iloc[0], frame["selector"].iloc[0]
         target, direction, truth = by_name[task]
-        wide = frame.pivot_table(index="unit", columns="var", values="v")
+        wide = frame.assign(name=frame["ds"] + "." + frame["var"]).pivot_table(index="unit", columns="name", values="v", aggfunc="first")
         wide = wide.fillna(wide.mean())
+        began = time.perf_counter()
         found = answer(wide, target, direction) if target in wide.columns else set()
+        took = time.perf_counter() - began
+        found = {(n.split(".")[1] if n.startswith("pl_") else n, s) for n, s in found}
         score = f1(found, set(truth))
-        return pd.DataFrame({"task": [task], "selector": [selector], "n_vars": [wide.shape[1]], "found": [",".join(sorted(found))], "f1": [np.nan if score is None else score], "seconds": [time.perf_counter() - began]})
+        told = ",".join(f"{'+' if s > 0 else '-'}{n}" for n, s in sorted(found))
+        return pd.DataFrame({"task": [task], "selector": [selector], "n_vars": [wide.shape[1]], "found": [told], "f1": [np.nan if score is None else score], "seconds": [took]})
 
     out = rows.groupBy("task", "selector").applyInPandas(work, "task string, selector string, n_vars long, found string, f1 double, seconds double")
     return out.withColumn("f1", F.nanvl("f1", F.lit(None).cast("double")))

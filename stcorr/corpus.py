@@ -51,6 +51,18 @@ def specs() -> list[DatasetSpec]:
     return out
 
 
+#: The base table of each group of ``bases``, and its key attributes.
+_GROUPS = (("orders", ("o_orderdate",)), ("lineitem", ("l_shipdate",)), ("lineitem", ("o_orderdate",)), ("events", ("ts",)), ("customer", ()), ("supplier", ()))
+
+
+def corpus_specs(spark: SparkSession, sf_dir: str) -> list[DatasetSpec]:
+    """All logical tables of a corpus with the base they are slices of; one name per table reaches the driver."""
+    out = []
+    for (rows, measures), (base, temporal) in zip(bases(spark, sf_dir), _GROUPS, strict=True):
+        out += [DatasetSpec(r["ds"], base, temporal, ("nation",), measures) for r in rows.select("ds").distinct().orderBy("ds").collect()]
+    return out
+
+
 def noise(unit: str, salt: str):
     """Uniform noise of mean 0 and variance 1 from a hash of unit and salt, the same in any engine."""
     return (F.conv(F.substring(F.md5(F.concat(F.col(unit), F.lit("#" + salt))), 1, 8), 16, 10).cast("double") / F.lit(4294967296.0) - F.lit(0.5)) * F.sqrt(F.lit(12.0))

@@ -91,6 +91,18 @@ def p_value(r: Column, n: Column) -> Column:
     return run(r.cast("double"), n.cast("double"))
 
 
+def least_r_bound(alpha: float, n: Column) -> Column:
+    """A value that the least significant |r| at ``n`` pairs never falls below.
+
+    With z the normal quantile of 1 - alpha / 2, t quantiles are at least z, and |r| = t / sqrt(n - 2 + t^2) grows
+    with t.
+    """
+    from statistics import NormalDist
+
+    z = NormalDist().inv_cdf(1 - alpha / 2)
+    return F.lit(z * (1 - 1e-9)) / F.sqrt(n - F.lit(2) + F.lit(z * z))
+
+
 def critical_r(alpha: float, n: int) -> float:
     """The least |r| with p <= alpha at n pairs, by bisection; above 1 where no r is significant."""
     if n < 3:

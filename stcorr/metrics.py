@@ -8,6 +8,8 @@ from contextlib import contextmanager
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from stcorr.sources.store import sized
+
 
 def confusion(found: DataFrame, truth: DataFrame, keys: list[str]) -> DataFrame:
     """tp, fp, fn, precision, recall and F1; a ratio without a base is null."""
@@ -29,7 +31,8 @@ def recall_by_table(found: DataFrame, truth: DataFrame) -> DataFrame:
 
 def join_sizes(pairs: DataFrame, sizes: DataFrame) -> DataFrame:
     """The larger side of every pair."""
-    s = lambda x: F.broadcast(sizes.select(F.col("ds").alias(f"ds_{x}"), F.col("k").alias(f"k{x}")))
+    sizes = sized(sizes)
+    s = lambda x: sizes.select(F.col("ds").alias(f"ds_{x}"), F.col("k").alias(f"k{x}"))
     return pairs.join(s("x"), "ds_x").join(s("y"), "ds_y").withColumn("larger", F.greatest("kx", "ky"))
 
 

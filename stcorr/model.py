@@ -56,8 +56,14 @@ class KeySpec:
     space: str | None = None
 
     def compatible(self, other: KeySpec) -> bool:
+        """Only keys of one kind at the same levels can be joined: units of different levels never mean the same."""
         return self == other
 
+    @property
+    def name(self) -> str:
+        """The key as text, by which cells of several keys are told apart."""
+        return ":".join([self.kind, self.time or "-", self.space or "-"])
+
 
 @dataclass(frozen=True)
 class DatasetSpec:
@@ -76,18 +82,23 @@ class DatasetSpec:
 
 @dataclass(frozen=True)
 class Signal:
-    """A number of a correlation that a threshold can act on; direction -1 where less is better."""
+    """A number of a correlation that a threshold can act on; direction -1 where less is better.
+
+    ``expression``: SQL over the columns of correlations; without one the signal is the column of its name.
+    """
 
     name: str
     direction: int
     steps: int = 4
+    expression: str | None = None
 
 
-SIGNALS: dict[str, Signal] = {s.name: s for s in (Signal("abs_r", 1), Signal("n", 1), Signal("p", -1), Signal("miss_max", -1), Signal("zero_max", -1))}
+SIGNALS: dict[str, Signal] = {s.name: s for s in (Signal("abs_r", 1, 4, "abs(r_drop)"), Signal("n", 1), Signal("p", -1), Signal("miss_max", -1), Signal("zero_max", -1))}
 
 
-def register_signal(name: str, direction: int, steps: int = 4) -> Signal:
-    SIGNALS[name] = Signal(name, direction, steps)
+def register_signal(name: str, direction: int, steps: int = 4, expression: str | None = None) -> Signal:
+    """Adds a signal for queries and thresholds."""
+    SIGNALS[name] = Signal(name, direction, steps, expression)
     return SIGNALS[name]
 
 
@@ -104,16 +115,18 @@ class RunConfig:
     adjust: str = "bh"
     deletion: str = "pairwise"
     strategy: str = "cost"
-    sample_fraction: float = 0.25
-    gamma: float = 1.0
+    sample_fraction: float | None = None  # None: a sample of bounded size
+    gamma: float | None = None  # None: calibrated on the sample
+    dense: bool | None = None  # None: matrices where units have very many variables
     sigma: float = 0.6
     resolution: float = 1.0
-    containment: float = 0.2
 
 
 @dataclass(frozen=True)
 class CausalTask:
+    """A question about one variable; ``truth`` holds the right answers as (name, sign of the effect)."""
+
     name: str
     target: str
     direction: str  # "causes" or "effects"
-    truth: frozenset[str] = field(default_factory=frozenset)
+    truth: frozenset[tuple[str, int]] = field(default_factory=frozenset)

@@ -3,12 +3,22 @@
 from __future__ import annotations
 
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from stcorr.sources.store import checkpointed, small
+
+#: Units that a sample for the cost model has on average; it does not grow with the corpus.
+SAMPLE_UNITS = 2_000
+#: Table pairs that one task counts at once by a matrix.
+MATRIX_CELLS = 1 << 22
+
 
 def keys_of(cells: DataFrame) -> DataFrame:
     """Distinct (unit, ds) of cells; null units align with nothing."""
@@ -68,31 +78,73 @@ def sampled(keys: DataFrame, fraction: float) -> DataFrame:
     return keys.where(F.conv(F.substring(F.md5("unit"), 1, 4), 16, 10).cast("int") < int(fraction * 65536))
 
 
-def costs(keys: DataFrame, overlap: int, gamma: float = 1.0, fraction: float = 1.0, scaling: str = "inverse") -> DataFrame:
+@dataclass(frozen=True)
+class Index:
+    """The stored inverted index of a corpus: tables by rank in the processing order, and for each unit its tables' ranks.
+
+    ``tables``: ds, k, rank (fewest keys first). ``lists``: unit, ranks (sorted, each a table with the unit). ``count``
+    and ``units`` are the numbers of tables and of units.
+    """
+
+    tables: DataFrame
+    lists: DataFrame
+    count: int
+    units: int
+
+
+def build_index(keys: DataFrame) -> Index:
+    """One shuffle by unit; ranks instead of names, so that pairs of tables are pairs of small numbers later on."""
+    tables = checkpointed(table_sizes(keys))
+    count = tables.count()
+    ranked = keys.join(small(tables.select("ds", "rank"), count), "ds")
+    lists = checkpointed(ranked.groupBy("unit").agg(F.array_sort(F.collect_list("rank")).alias("ranks")))
+    return Index(tables, lists, count, lists.count())
+
+
+def sample_share(index: Index, fraction: float | None) -> float:
+    """The share of units for estimates: the given one, or what gives about ``SAMPLE_UNITS``."""
+    return fraction if fraction is not None else min(1.0, SAMPLE_UNITS / max(index.units, 1))
+
+
+def _pair_counts(lists: DataFrame) -> DataFrame:
+    """(i, j, c) for ranks i < j that share c units, from posting lists; a pair is one number until it is counted."""
+    pair = F.expr("explode(flatten(transform(ranks, (a, x) -> transform(slice(ranks, x + 2, size(ranks)), b -> (cast(a as bigint) << 32) | b))))")
+    counted = lists.where(F.size("ranks") > 1).select(pair.alias("p")).groupBy("p").agg(F.count("*").alias("c"))
+    return counted.select(F.shiftright("p", 32).cast("int").alias("i"), F.col("p").bitwiseAND((1 << 32) - 1).cast("int").alias("j"), "c")
+
+
+#: The cost of a way to look up joinable tables, from what is known of a table: gamma, its keys k, the lengths sum_l of
+#: its posting lists, and the estimated number and mean cost of the joins that follow.
+def index_cost(gamma: float) -> Column:
+    joins = F.coalesce("est_joinable", F.lit(0)) * F.coalesce("mean_cost", F.lit(0.0))
+    return F.lit(float(gamma)) * (F.col("k") + F.coalesce("sum_l", F.lit(0))) + joins
+
+
+def costs(keys: DataFrame, overlap: int, gamma: float = 1.0, fraction: float | None = None, scaling: str = "inverse", index: Index | None = None, lookup: Callable[[float], Column] = index_cost) -> DataFrame:
     """For each table: exact cost of joining all later tables, and estimated cost of the index way, in probe steps.
 
     ``c_all`` is k * (tables behind it): in the processing order every later table is larger, so the smaller side of each
     join is the table itself. ``c_index`` is gamma * (k + lengths of its posting lists) plus the joins with the
-    tables estimated to be joinable from the sampled units.
+    tables estimated to be joinable. Only a sample of units is unfolded to pairs for the estimate, of bounded size
+    unless ``fraction`` says otherwise; lengths come from the lists as they are.
     """
-    size = table_sizes(keys)
-    n = size.agg(F.count("*").alias("n"))
-    lens = postings(keys).select("unit", (F.col("len") - 1).alias("l"))
-    full = keys.join(lens, "unit").groupBy("ds").agg(F.sum("l").alias("sum_l"))
-    some = sampled(keys, fraction) if fraction < 1 else keys
-    part = some.join(lens, "unit").groupBy("ds").agg(F.sum("l").alias("sum_ls"))
-    x = some.withColumnRenamed("ds", "ds_i").join(some.withColumnRenamed("ds", "ds_j"), "unit").where("ds_i != ds_j").groupBy("ds_i", "ds_j").agg(F.count("*").alias("c"))
-    r = F.broadcast(size)
-    x = x.join(r.select(F.col("ds").alias("ds_i"), F.col("k").alias("ki"), F.col("rank").alias("ri")), "ds_i").join(r.select(F.col("ds").alias("ds_j"), F.col("k").alias("kj"), F.col("rank").alias("rj")), "ds_j").where("ri < rj")
-    x = x.join(full.withColumnRenamed("ds", "ds_i"), "ds_i").join(part.withColumnRenamed("ds", "ds_i"), "ds_i")
+    ix = index or build_index(keys)
+    share = sample_share(ix, fraction)
+    some = sampled(ix.lists, share) if share < 1 else ix.lists
+    length = F.size("ranks") - 1
+    lens = ix.lists.select(F.explode("ranks").alias("rank"), length.alias("l"), (F.conv(F.substring(F.md5("unit"), 1, 4), 16, 10).cast("int") < int(share * 65536)).alias("s") if share < 1 else F.lit(True).alias("s"))
+    full = checkpointed(lens.groupBy("rank").agg(F.sum("l").alias("sum_l"), F.sum(F.when(F.col("s"), F.col("l"))).alias("sum_ls")))
+    facts = small(full, ix.count)
+    sizes = ix.tables.select("rank", "k")
+    x = _pair_counts(some).join(facts.withColumnRenamed("rank", "i"), "i")
+    x = x.join(small(sizes.select(F.col("rank").alias("i"), F.col("k").alias("ki")), ix.count), "i").join(small(sizes.select(F.col("rank").alias("j"), F.col("k").alias("kj")), ix.count), "j")
     up = F.col("sum_l") / F.col("sum_ls")
     est = F.col("c") * (up if scaling == "inverse" else 1 / up)
-    j = x.where(est >= overlap).groupBy(F.col("ds_i").alias("ds")).agg(F.count("*").alias("est_joinable"), F.avg(F.least("ki", "kj")).alias("mean_cost"))
-    out = size.crossJoin(F.broadcast(n)).join(full, "ds", "left").join(j, "ds", "left")
-    steps = F.col("k") + F.coalesce("sum_l", F.lit(0))
+    j = x.where(est >= overlap).groupBy(F.col("i").alias("rank")).agg(F.count("*").alias("est_joinable"), F.avg(F.least("ki", "kj")).alias("mean_cost"))
+    out = ix.tables.join(facts, "rank", "left").join(j, "rank", "left")
     return out.select(
-        "ds", "k", "rank", (F.col("k") * (F.col("n") - F.col("rank"))).alias("c_all"), F.coalesce("sum_l", F.lit(0)).alias("sum_l"), F.coalesce("est_joinable", F.lit(0)).alias("est_joinable"),
-        F.coalesce("mean_cost", F.lit(0.0)).alias("mean_cost"), (F.lit(float(gamma)) * steps + F.coalesce("est_joinable", F.lit(0)) * F.coalesce("mean_cost", F.lit(0.0))).alias("c_index"),
+        "ds", "k", "rank", (F.col("k") * (F.lit(ix.count) - F.col("rank"))).alias("c_all"), F.coalesce("sum_l", F.lit(0)).alias("sum_l"), F.coalesce("est_joinable", F.lit(0)).alias("est_joinable"),
+        F.coalesce("mean_cost", F.lit(0.0)).alias("mean_cost"), lookup(gamma).alias("c_index"),
     )
 
 
@@ -101,55 +153,121 @@ def choose(cost: DataFrame) -> DataFrame:
     return cost.withColumn("strategy", F.when(F.col("c_index") < F.col("c_all"), F.lit("index")).otherwise(F.lit("exhaustive")))
 
 
-def discover_hybrid(keys: DataFrame, overlap: int, gamma: float = 1.0, fraction: float = 1.0) -> DataFrame:
-    """All joinable pairs; each pair is found by its earlier table, in the way chosen for that table.
+def pairs_by_lists(index: Index, chosen: DataFrame) -> DataFrame:
+    """(i, j, c) of the tables whose ranks are ``chosen``, each with all later tables that its posting lists name."""
+    flags = index.tables.join(small(chosen, index.count), "rank", "left_semi").agg(F.array_sort(F.collect_list("rank")).alias("mine"))
+    mine = F.broadcast(flags)  # one row with a number per table
+    own = index.lists.where(F.size("ranks") > 1).join(mine).withColumn("own", F.array_intersect("ranks", "mine"))
+    pair = F.expr("explode(flatten(transform(own, a -> transform(filter(ranks, b -> b > a), b -> (cast(a as bigint) << 32) | b))))")
+    counted = own.where(F.size("own") > 0).select(pair.alias("p")).groupBy("p").agg(F.count("*").alias("c"))
+    return counted.select(F.shiftright("p", 32).cast("int").alias("i"), F.col("p").bitwiseAND((1 << 32) - 1).cast("int").alias("j"), "c")
 
-    Two bulk plans, one per class of tables, share nothing but the keys; each takes its own tables by a broadcast of names.
+
+def pairs_by_matrix(index: Index, chosen: DataFrame) -> DataFrame:
+    """(i, j, c) of the tables whose ranks are ``chosen``, each held against every later table, shared unit or not.
+
+    A block of units by tables is a matrix of zeros and ones, and its product with itself counts all pairs of tables at
+    once. A task adds up the counts of all its blocks, for so many chosen tables at a time that they stay within
+    ``MATRIX_CELLS`` numbers; a unit costs the same however many tables have it.
+    """
+    n, wanted = index.count, np.array(sorted(r["rank"] for r in chosen.collect()), np.int64)  # one number per table
+    step = max(1, MATRIX_CELLS // max(n, 1))
+    groups = [wanted[k : k + step] for k in range(0, len(wanted), step)]
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total: dict[int, np.ndarray] = {}
+        for batch in batches:
+            ranks, which = batch.column("ranks"), batch.column("g").to_numpy()
+            offsets, flat = ranks.offsets.to_numpy(), ranks.values.to_numpy()
+            for g in np.unique(which).tolist():
+                rows = np.flatnonzero(which == g)
+                mine = groups[g]
+                for k in range(0, len(rows), max(1, MATRIX_CELLS // max(n, 1))):
+                    some = rows[k : k + max(1, MATRIX_CELLS // max(n, 1))]
+                    has = np.zeros((len(some), n + 1), np.float32)
+                    for at, i in enumerate(some):
+                        has[at, flat[offsets[i] : offsets[i + 1]]] = 1
+                    counts = has[:, mine].T @ has
+                    total[g] = total.get(g, 0) + counts.astype(np.int64)
+        for g, counts in total.items():
+            i, j = np.nonzero(counts)
+            i, j, c = groups[g][i], j, counts[i, j]
+            later = j > i
+            yield pa.RecordBatch.from_arrays([pa.array(i[later], pa.int32()), pa.array(j[later], pa.int32()), pa.array(c[later], pa.int64())], names=["i", "j", "c"])
+
+    dealt = index.lists.where(F.size("ranks") > 1).select(F.explode(F.array(*[F.lit(g) for g in range(len(groups))])).alias("g"), "ranks") if len(groups) > 1 else index.lists.select(F.lit(0).alias("g"), "ranks")
+    if not groups:
+        dealt = dealt.limit(0)
+    return dealt.mapInArrow(work, "i int, j int, c long").groupBy("i", "j").agg(F.sum("c").alias("c"))
+
+
+#: Ways to look up joinable tables that the cost model can weigh against joining everything: cost by gamma, pairs of chosen tables.
+DISCOVERY: dict[str, tuple[Callable[[float], Column], Callable[[Index, DataFrame], DataFrame]]] = {"index": (index_cost, pairs_by_lists)}
+
+
+def register_discovery(name: str, cost: Callable[[float], Column], pairs: Callable[[Index, DataFrame], DataFrame]) -> None:
+    """Adds a way to look up joinable tables: its own cost expression over the columns of ``costs``, and how it counts."""
+    DISCOVERY[name] = (cost, pairs)
+
+
+def discover_hybrid(keys: DataFrame, overlap: int, gamma: float = 1.0, fraction: float | None = None, method: str = "index", index: Index | None = None) -> DataFrame:
+    """All joinable pairs; each pair is found by its earlier table, in the way the cost model chose for that table.
+
+    Tables for which a look-up is cheaper unfold their posting lists; the others are held against all later tables by
+    matrices. Tables with fewer keys than ``overlap`` join with none and are left out of both. The index is built once
+    (or given) and serves the estimate and both ways.
+    """
+    ix = index or build_index(keys)
+    lookup, pairs = DISCOVERY[method]
+    how = checkpointed(choose(costs(keys, overlap, gamma, fraction, index=ix, lookup=lookup)).where(F.col("k") >= overlap).select("rank", "strategy"))
+    some = {r["strategy"] for r in how.select("strategy").distinct().collect()}
+    found = [run(ix, how.where(F.col("strategy") == name).select("rank")) for name, run in (("index", pairs), ("exhaustive", pairs_by_matrix)) if name in some]
+    both = (found[0].unionByName(found[1]) if len(found) > 1 else found[0] if found else _pair_counts(ix.lists.limit(0))).where(F.col("c") >= overlap)
+    name = lambda s: small(ix.tables.select(F.col("rank").alias(s), F.col("ds").alias(f"ds_{s}")), ix.count)
+    named = both.join(name("i"), "i").join(name("j"), "j")
+    return named.select(F.least("ds_i", "ds_j").alias("ds_x"), F.greatest("ds_i", "ds_j").alias("ds_y"), F.col("c").alias("overlap"))
+
+
+def calibrate_gamma(index: Index, fraction: float | None = None) -> float:
+    """Cost of one step of a look-up in steps of joining everything, from timing both ways on the sampled units.
+
+    A look-up of a table takes k + (lengths of its lists) steps, joining it with every later table k steps for each.
+    Both ways run once before they are timed.
     """
-    how = choose(costs(keys, overlap, gamma, fraction)).select("ds", "rank", "strategy")
-    how = F.broadcast(how)
-    ranked = keys.join(how, "ds")
-    rest = ranked.select("unit", F.col("ds").alias("ds_j"), F.col("rank").alias("rj"))
-
-    def found(own: DataFrame, via_lists: bool) -> DataFrame:
-        own = own.select("unit", F.col("ds").alias("ds_i"), F.col("rank").alias("ri"))
-        if via_lists:
-            lists = rest.groupBy("unit").agg(F.collect_set(F.struct("rj", "ds_j")).alias("later"))
-            hit = own.join(lists, "unit").select("ds_i", F.explode(F.filter("later", lambda x: x["rj"] > F.col("ri"))).alias("l")).select("ds_i", "l.ds_j")
-        else:
-            hit = own.join(rest, "unit").where("ri < rj").select("ds_i", "ds_j")
-        return hit.groupBy("ds_i", "ds_j").agg(F.count("*").alias("overlap")).where(F.col("overlap") >= overlap)
-
-    both = found(ranked.where("strategy = 'index'"), True).unionByName(found(ranked.where("strategy = 'exhaustive'"), False))
-    return both.select(F.least("ds_i", "ds_j").alias("ds_x"), F.greatest("ds_i", "ds_j").alias("ds_y"), "overlap")
-
-
-def calibrate_gamma(keys: DataFrame, tables: list[str], overlap: int) -> float:
-    """Cost of one index step in join steps, from timing both ways for some tables."""
-    size = {r["ds"]: r["k"] for r in table_sizes(keys).collect()}
-    lens = {r["ds"]: r["l"] for r in keys.join(postings(keys), "unit").groupBy("ds").agg(F.sum(F.col("len") - 1).alias("l")).collect()}
-    index_s = join_s = steps = joins = 0.0
-    for t in tables:
+    share = sample_share(index, fraction)
+    some = checkpointed(sampled(index.lists, share) if share < 1 else index.lists)
+    part = Index(index.tables, some, index.count, some.count())
+    ranks = checkpointed(index.tables.select("rank"))
+    row = some.agg(F.sum(F.size("ranks")).alias("k"), F.sum(F.size("ranks") * (F.size("ranks") - 1)).alias("l")).first()
+    k_of = some.select(F.explode("ranks").alias("rank")).groupBy("rank").agg(F.count("*").alias("k"))
+    joins = k_of.agg(F.sum(F.col("k") * (F.lit(index.count) - F.col("rank"))).alias("j")).first()["j"]
+    took = []
+    for way in (pairs_by_lists, pairs_by_matrix):
+        way(part, ranks).count()
         began = time.perf_counter()
-        index_search(keys, t, overlap).count()
-        middle = time.perf_counter()
-        exhaustive_join(keys, t, overlap).count()
-        index_s, join_s = index_s + middle - began, join_s + time.perf_counter() - middle
-        steps += size[t] + lens[t]
-        joins += sum(min(size[t], k) for u, k in size.items() if u != t)
-    return gamma_from_counts(index_s, join_s, steps, joins)
+        way(part, ranks).count()
+        took.append(time.perf_counter() - began)
+    return gamma_from_counts(took[0], took[1], float((row["k"] or 0) + (row["l"] or 0)), float(joins or 0))
 
 
 def gamma_from_counts(index_s: float, join_s: float, steps: float, joins: float) -> float:
+    """Seconds of a look-up step over seconds of a join step."""
     return (index_s / max(steps, 1)) / (join_s / max(joins, 1))
 
 
-DISCOVERY: dict[str, tuple[Callable | None, Callable]] = {"index": (None, discover_index), "exhaustive": (None, discover_exhaustive), "cost": (costs, discover_hybrid)}
+STRATEGIES = ("index", "exhaustive", "cost")
 
 
-def register_discovery(name: str, cost: Callable | None, run: Callable) -> None:
-    """Adds a way to find joinable pairs, with its own cost expression."""
-    DISCOVERY[name] = (cost, run)
+def discover(keys: DataFrame, overlap: int, strategy: str = "cost", gamma: float | None = None, fraction: float | None = None, method: str = "index") -> DataFrame:
+    """All joinable pairs by one of ``STRATEGIES``; without ``gamma`` the cost model calibrates it on its sample first."""
+    if strategy == "index":
+        return discover_index(keys, overlap)
+    if strategy == "exhaustive":
+        return discover_exhaustive(keys, overlap)
+    if strategy != "cost":
+        raise ValueError(f"{strategy} is none of {STRATEGIES}")
+    ix = build_index(keys)
+    return discover_hybrid(keys, overlap, calibrate_gamma(ix, fraction) if gamma is None else gamma, fraction, method, ix)
 
 
 def spark_cost(keys: DataFrame, width: int = 48) -> DataFrame:

@@ -8,8 +8,9 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from stcorr.model import SIGNALS, Signal
-from stcorr.operators.graph import _local_frame, build_graph, louvain
+from stcorr.model import SIGNALS, DatasetSpec, Signal
+from stcorr.operators.graph import LOCAL_EDGES, build_graph, louvain, louvain_frame, modularity
+from stcorr.sources.store import checkpointed, kept, sized, small
 
 
 def query(corrs: DataFrame, r_min: float | None = None, n_min: int | None = None, p_max: float | None = None, miss_max: float | None = None, zero_max: float | None = None, table: str | None = None, variable: str | None = None) -> DataFrame:
@@ -29,21 +30,22 @@ def query(corrs: DataFrame, r_min: float | None = None, n_min: int | None = None
     return corrs
 
 
-def base_of(ds: str | Column) -> Column:
-    """The base family of a logical table: its name up to the last part."""
-    c = F.col(ds) if isinstance(ds, str) else ds
-    return F.regexp_extract(c, r"^([a-z]+_(?:pri|sta)?|supp)", 1)
+def prune_trivial(adjusted: DataFrame, specs: list[DatasetSpec]) -> DataFrame:
+    """Leaves out insignificant pairs, artefacts of many comparisons, and pairs of slices of one base table.
 
-
-def prune_trivial(adjusted: DataFrame) -> DataFrame:
-    """Leaves out insignificant pairs, artefacts of many comparisons, and pairs of slices of one base."""
-    family = lambda c: F.when(F.col(c).startswith("ord_"), F.lit("ord")).otherwise(F.split(c, "_")[0])
-    return adjusted.where(F.col("significant") & (family("ds_x") != family("ds_y")))
+    ``specs`` tell which base a logical table is a slice of; a table without a spec is a base of its own.
+    """
+    spark = adjusted.sparkSession
+    base = small(spark.createDataFrame([(s.name, s.base) for s in specs], "ds string, base string"), len(specs))
+    side = lambda s: base.select(F.col("ds").alias(f"ds_{s}"), F.col("base").alias(f"_base_{s}"))
+    both = adjusted.where("significant").join(side("x"), "ds_x", "left").join(side("y"), "ds_y", "left")
+    own = lambda s: F.coalesce(f"_base_{s}", F.concat(F.lit("\0"), f"ds_{s}"))
+    return both.where(own("x") != own("y")).select(*adjusted.columns)
 
 
 def signed(corrs: DataFrame, signals: list[Signal]) -> DataFrame:
     """Every signal turned so that larger is better, as columns g_<name>."""
-    return corrs.select("*", *[((F.abs("r_drop") if s.name == "abs_r" else F.col(s.name)).cast("double") * s.direction).alias(f"g_{s.name}") for s in signals])
+    return corrs.select("*", *[((F.expr(s.expression) if s.expression else F.col(s.name)).cast("double") * s.direction).alias(f"g_{s.name}") for s in signals])
 
 
 def candidate_thresholds(corrs: DataFrame, signals: list[Signal]) -> dict[str, list[float]]:
@@ -85,35 +87,49 @@ def valid_thresholds(vectors: DataFrame, signals: list[Signal], grid: dict[str,
     return {s.name: [l for l in range(len(grid[s.name])) if total and row[f"{s.name}_{l}"] >= sigma * total] for s in signals}
 
 
+#: Combinations of levels that one 64-bit number holds.
+MASK_BITS = 62
+
+
 def threshold_combos(vectors: DataFrame, signals: list[Signal], valid: dict[str, list[int]], sigma: float) -> list[tuple[int, ...]]:
-    """Combinations that keep ``sigma`` of the tables; whatever is stricter than a failing one is not tried.
+    """Combinations that keep ``sigma`` of the tables, looser ones first; whatever is stricter than a failing one fails too.
 
-    The driver gets the distinct (level vector, table) pairs, whose number is bounded by levels and tables, not by
-    correlations.
+    A level vector becomes the bits of the combinations that it passes, a table the union of its vectors' bits: one
+    aggregate by table, however many combinations there are. The driver gets the distinct level vectors and a count
+    per combination, whose numbers are bounded by the levels.
     """
-    pairs = vectors.select("levels", F.explode(F.array("ds_x", "ds_y")).alias("ds")).distinct().collect()
-    rows = [(tuple(r["levels"]), r["ds"]) for r in pairs]
-    total = len({d for _, d in rows})
-    failing: list[tuple[int, ...]] = []
-    out = []
-    for c in sorted(itertools.product(*[valid[s.name] for s in signals]), key=lambda c: (sum(c), c)):
-        if any(all(x >= y for x, y in zip(c, f, strict=True)) for f in failing):
-            continue
-        kept = {d for v, d in rows if all(x >= y for x, y in zip(v, c, strict=True))}
-        if total and len(kept) >= sigma * total:
-            out.append(c)
-        else:
-            failing.append(c)
-    return out
+    combos = sorted(itertools.product(*[valid[s.name] for s in signals]), key=lambda c: (sum(c), c))
+    if not combos:
+        return []
+    spark = vectors.sparkSession
+    seen = [tuple(r["levels"]) for r in vectors.select("levels").distinct().collect()]
+    words = -(-len(combos) // MASK_BITS)
+    rows = []
+    for v in seen:
+        bits = [0] * words
+        for k, c in enumerate(combos):
+            if all(x >= y for x, y in zip(v, c, strict=True)):
+                bits[k // MASK_BITS] |= 1 << (k % MASK_BITS)
+        rows.append((list(v), *bits))
+    names = [f"m{k}" for k in range(words)]
+    masks = small(spark.createDataFrame(rows, "levels array<int>, " + ", ".join(f"{n} long" for n in names)), len(rows), 64 + 8 * words)
+    tables = vectors.select("levels", F.explode(F.array("ds_x", "ds_y")).alias("ds")).distinct().join(masks, "levels")
+    tables = checkpointed(tables.groupBy("ds").agg(*[F.bit_or(n).alias(n) for n in names]))
+    total = tables.count()
+    bit = F.explode(F.filter(F.sequence(F.lit(0), F.lit(MASK_BITS - 1)), lambda b: F.call_function("shiftright", F.col("m"), b).bitwiseAND(F.lit(1)) == 1)).alias("b")
+    held = tables.select(F.posexplode(F.array(*names)).alias("word", "m")).select("word", bit).groupBy("word", "b").agg(F.count("*").alias("n")).collect()
+    count = {r["word"] * MASK_BITS + r["b"]: r["n"] for r in held}
+    return [c for k, c in enumerate(combos) if total and count.get(k, 0) >= sigma * total]
 
 
 def select_thresholds(corrs: DataFrame, signals: list[Signal] | None = None, sigma: float = 0.6, resolution: float = 1.0) -> DataFrame:
     """Every surviving combination with its edges, communities and modularity, best first (of equals the looser one).
 
-    Each combination is a group with its own edges; one task finds the communities of one combination. Combinations
-    that keep the same level vectors share one run.
+    Combinations that keep the same level vectors share one run. A combination of up to ``LOCAL_EDGES`` edges is a
+    group of its own in a grouped map; a larger one runs the same sweeps over DataFrames.
     """
     signals = signals or [SIGNALS["abs_r"], SIGNALS["n"], SIGNALS["p"]]
+    corrs = kept(corrs)
     grid = candidate_thresholds(corrs, signals)
     vectors = level_vectors(corrs, signals, grid)
     combos = threshold_combos(vectors, signals, valid_thresholds(vectors, signals, grid, sigma), sigma)
@@ -123,25 +139,36 @@ def select_thresholds(corrs: DataFrame, signals: list[Signal] | None = None, sig
     for c in combos:  # looser first
         seen.setdefault(frozenset(v for v in distinct if all(x >= y for x, y in zip(v, c, strict=True))), c)
     rows = [(i, list(c), [float(grid[s.name][l]) * s.direction for s, l in zip(signals, c, strict=True)]) for i, c in enumerate(seen.values())]
-    schema = "combo_id int, combo array<int>, tau array<double>"
-    table = spark.createDataFrame(rows, schema)
-    edges = vectors.join(F.broadcast(table), F.forall(F.arrays_zip("levels", "combo"), lambda z: z["levels"] >= z["combo"]))
-    g = edges.select("combo_id", F.concat_ws(".", "ds_x", "var_x").alias("src"), F.concat_ws(".", "ds_y", "var_y").alias("dst")).distinct().withColumn("w", F.lit(1.0))
+    table = small(spark.createDataFrame(rows, "combo_id int, combo array<int>, tau array<double>"), len(rows), 256)
+    edges = vectors.join(table, F.forall(F.arrays_zip("levels", "combo"), lambda z: z["levels"] >= z["combo"]))
+    g = checkpointed(edges.select("combo_id", F.concat_ws(".", "ds_x", "var_x").alias("src"), F.concat_ws(".", "ds_y", "var_y").alias("dst")).distinct().withColumn("w", F.lit(1.0)))
+    size = {r["combo_id"]: r["count"] for r in g.groupBy("combo_id").count().collect()}
+    large = sorted(i for i, n in size.items() if n > LOCAL_EDGES)
 
     def work(frame: pd.DataFrame) -> pd.DataFrame:
-        lab = _local_frame(frame, resolution)
+        lab = louvain_frame(frame["src"].to_numpy(), frame["dst"].to_numpy(), frame["w"].to_numpy(), resolution)
         m = len(frame)
         k = pd.concat([frame["src"], frame["dst"]]).map(lab).value_counts()
         inner = (frame["src"].map(lab) == frame["dst"].map(lab)).sum()
         return pd.DataFrame({"combo_id": [int(frame["combo_id"].iloc[0])], "n_edges": [m], "n_nodes": [len(lab)], "n_communities": [len(set(lab.values()))], "q": [inner / m - float(((k / (2 * m)) ** 2).sum())]})
 
-    scored = g.groupBy("combo_id").applyInPandas(work, "combo_id int, n_edges long, n_nodes long, n_communities long, q double")
-    return scored.join(F.broadcast(table), "combo_id").select("combo_id", "tau", "n_edges", "n_nodes", "n_communities", "q").orderBy(F.desc(F.round("q", 9)), "combo_id")
+    schema = "combo_id int, n_edges long, n_nodes long, n_communities long, q double"
+    scored = g.where(~F.col("combo_id").isin(large)).groupBy("combo_id").applyInPandas(work, schema)
+    if large:
+        more = []
+        for i in large:
+            own = g.where(F.col("combo_id") == i).select("src", "dst", "w")
+            lab = checkpointed(louvain(own, "distributed", resolution))
+            nodes, found = lab.agg(F.count("*"), F.countDistinct("community")).first()
+            more.append((i, size[i], nodes, found, modularity(own, lab).first()["q"]))
+        scored = scored.unionByName(spark.createDataFrame(more, schema))
+    return scored.join(table, "combo_id").select("combo_id", "tau", "n_edges", "n_nodes", "n_communities", "q").orderBy(F.desc(F.round("q", 9)), "combo_id")
 
 
 def distill(corrs: DataFrame, signals: list[Signal] | None = None, sigma: float = 0.6) -> DataFrame:
     """(node, community) of the graph under the best thresholds."""
     signals = signals or [SIGNALS["abs_r"], SIGNALS["n"], SIGNALS["p"]]
+    corrs = kept(corrs)
     best = select_thresholds(corrs, signals, sigma).first()
     kept = signed(corrs, signals)
     if best is not None:
@@ -166,8 +193,30 @@ def cluster_correlations(corrs: DataFrame, labels: DataFrame, community: int) ->
 
 
 def unionable(variables: DataFrame, least: float = 1.0) -> DataFrame:
-    """Pairs of tables whose sets of variables are alike (Jaccard), a hint that they are parts or versions of one."""
-    sets = variables.groupBy("ds").agg(F.sort_array(F.collect_set("var")).alias("vars"))
-    x, y = sets.select(F.col("ds").alias("ds_x"), F.col("vars").alias("a")), sets.select(F.col("ds").alias("ds_y"), F.col("vars").alias("b"))
-    j = F.size(F.array_intersect("a", "b")) / F.size(F.array_union("a", "b"))
-    return x.join(F.broadcast(y), F.col("ds_x") < F.col("ds_y")).select("ds_x", "ds_y", j.alias("jaccard")).where(F.col("jaccard") >= least)
+    """Pairs of tables whose sets of variables are alike (Jaccard), a hint that they are parts of one.
+
+    Only tables that share a variable are paired; a pair's shared variables are counted, not its sets compared.
+    """
+    size = sized(variables.groupBy("ds").agg(F.count("*").alias("n")))
+    x, y = variables.select(F.col("ds").alias("ds_x"), "var"), variables.select(F.col("ds").alias("ds_y"), "var")
+    both = x.join(y, "var").where("ds_x < ds_y").groupBy("ds_x", "ds_y").agg(F.count("*").alias("c"))
+    side = lambda s: size.select(F.col("ds").alias(f"ds_{s}"), F.col("n").alias(f"n_{s}"))
+    both = both.join(side("x"), "ds_x").join(side("y"), "ds_y")
+    return both.select("ds_x", "ds_y", (F.col("c") / (F.col("n_x") + F.col("n_y") - F.col("c"))).alias("jaccard")).where(F.col("jaccard") >= least)
+
+
+def versions(cells: DataFrame, joinable: DataFrame, least: float = 0.99) -> DataFrame:
+    """Pairs of joinable tables that look like versions or copies of one table: share of matched cells with equal values.
+
+    Cells of the same variable at the same unit are compared; ``equal`` is over those that both tables have, and
+    ``shared`` is the share of the smaller table's units.
+    """
+    pairs = sized(joinable)
+    some = cells.join(pairs.select(F.explode(F.array("ds_x", "ds_y")).alias("ds")).distinct(), "ds", "left_semi")
+    x, y = (some.select("unit", F.col("ds").alias(f"ds_{s}"), "var", F.col("v").alias(s)) for s in "xy")
+    both = x.join(y, ["unit", "var"]).where("ds_x < ds_y").join(pairs.select("ds_x", "ds_y", "overlap"), ["ds_x", "ds_y"])
+    found = both.groupBy("ds_x", "ds_y").agg(F.avg(F.equal_null("x", "y").cast("int")).alias("equal"), F.first("overlap").alias("overlap"))
+    units = sized(cells.select("ds", "unit").distinct().groupBy("ds").agg(F.count("*").alias("k")))
+    side = lambda s: units.select(F.col("ds").alias(f"ds_{s}"), F.col("k").alias(f"k_{s}"))
+    found = found.join(side("x"), "ds_x").join(side("y"), "ds_y").withColumn("shared", F.col("overlap") / F.least("k_x", "k_y"))
+    return found.where(F.col("equal") >= least).select("ds_x", "ds_y", "equal", "shared")

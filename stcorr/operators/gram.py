@@ -8,45 +8,62 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from stcorr.operators.correlate import PAIR
+from stcorr.sources.store import sized
+
+#: Variables of one block and units of one slice of a tile, on average: two blocks of doubles by one slice are 32 MB.
+BLOCK_VARIABLES, SLICE_UNITS = 512, 4096
 
 _OUT = "ds_x string, var_x string, ds_y string, var_y string, n long, sx double, sy double, sxx double, syy double, sxy double"
 
 
-def _products(frame: pd.DataFrame, keep) -> pd.DataFrame:
-    """Sums of all variable pairs of one block of units: values V and presence M give everything as products."""
+def _products(frame: pd.DataFrame, across: bool) -> pd.DataFrame:
+    """Sums of all variable pairs of one tile: values V and presence M give everything as products.
+
+    ``across``: the tile is of two blocks, and only pairs of one variable of each count.
+    """
     frame = frame[frame["c"].notna()]
-    col = frame.groupby(["ds", "var"], sort=True).ngroup().to_numpy()
-    names = frame[["ds", "var"]].drop_duplicates().sort_values(["ds", "var"]).to_numpy()
+    key = frame[["ds", "var"]].apply(tuple, axis=1) if not len(frame) else pd.Series(list(zip(frame["ds"], frame["var"], strict=True)), frame.index)
+    col, names = pd.factorize(key, sort=True)
     row = pd.factorize(frame["unit"])[0]
     v = np.zeros((row.max(initial=-1) + 1, len(names)))
     m = np.zeros_like(v)
     v[row, col], m[row, col] = frame["c"].to_numpy(), 1.0
     n, s, q, g = m.T @ m, v.T @ m, (v * v).T @ m, v.T @ v
-    ds = names[:, 0] if len(names) else np.zeros(0, object)
-    i, j = np.nonzero((ds[:, None] < ds[None, :]) & (n > 0) & keep(ds[:, None], ds[None, :])) if len(names) else (np.zeros(0, int),) * 2
-    return pd.DataFrame({"ds_x": ds[i], "var_x": names[i, 1] if len(names) else ds[i], "ds_y": ds[j], "var_y": names[j, 1] if len(names) else ds[j], "n": n[i, j].astype(np.int64), "sx": s[i, j], "sy": s[j, i], "sxx": q[i, j], "syy": q[j, i], "sxy": g[i, j]})
+    ds, var = (np.array([x[k] for x in names], object) for k in (0, 1))
+    block = np.zeros(len(names), np.int64)
+    block[col] = frame["b"].to_numpy()
+    wanted = (n > 0) & (ds[:, None] < ds[None, :]) if len(names) else np.zeros((0, 0), bool)
+    if across:
+        wanted &= block[:, None] != block[None, :]
+    i, j = np.nonzero(wanted)
+    return pd.DataFrame({"ds_x": ds[i], "var_x": var[i], "ds_y": ds[j], "var_y": var[j], "n": n[i, j].astype(np.int64), "sx": s[i, j], "sy": s[j, i], "sxx": q[i, j], "syy": q[j, i], "sxy": g[i, j]})
 
 
-def gram_sums(cells: DataFrame, joinable: DataFrame | None = None, blocks: int = 4, unit_blocks: int = 8) -> DataFrame:
+def gram_sums(cells: DataFrame, joinable: DataFrame | None = None, blocks: int | None = None, unit_blocks: int | None = None) -> DataFrame:
     """The same rows as ``pair_sums``, from dense products.
 
-    Tables fall into ``blocks`` by hash; each cell goes to the tiles of its block with every block. A tile is cut by unit
-    hash into ``unit_blocks``, so a task holds a bounded matrix and no unit, however common, makes pair rows.
+    Variables fall into ``blocks`` by hash; each cell goes to the tiles of its block with every block. A tile is cut by
+    unit hash into ``unit_blocks``. Without these numbers they follow from those of variables and units, so that a task
+    holds a matrix of about ``BLOCK_VARIABLES`` by ``SLICE_UNITS`` at any size, and no unit, however common, makes pair
+    rows.
     """
-    block = F.pmod(F.xxhash64("ds"), F.lit(blocks)).cast("int")
+    if joinable is not None:
+        joinable = sized(joinable)
+        cells = cells.join(joinable.select(F.explode(F.array("ds_x", "ds_y")).alias("ds")).distinct(), "ds", "left_semi")
+    if blocks is None or unit_blocks is None:
+        row = cells.agg(F.approx_count_distinct(F.struct("ds", "var")).alias("v"), F.approx_count_distinct("unit").alias("u")).first()
+        blocks = blocks or max(1, -(-row["v"] // BLOCK_VARIABLES))
+        unit_blocks = unit_blocks or max(1, -(-row["u"] // SLICE_UNITS))
+    block = F.pmod(F.xxhash64("ds", "var"), F.lit(blocks)).cast("int")
     tiled = cells.withColumn("b", block).withColumn("o", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
     tiled = tiled.select("unit", "ds", "var", "c", "b", F.least("b", "o").alias("i"), F.greatest("b", "o").alias("j"), F.pmod(F.xxhash64("unit"), F.lit(unit_blocks)).alias("u"))
 
     def work(frame: pd.DataFrame) -> pd.DataFrame:
-        i, j = int(frame["i"].iloc[0]), int(frame["j"].iloc[0])
-        of = dict(zip(frame["ds"], frame["b"], strict=True))
-        look = np.vectorize(of.get, otypes=[int])
-        keep = (lambda a, b: look(a) != look(b)) if i != j else (lambda a, b: np.ones(np.broadcast(a, b).shape, bool))
-        return _products(frame, keep)
+        return _products(frame, int(frame["i"].iloc[0]) != int(frame["j"].iloc[0]))
 
     part = tiled.groupBy("i", "j", "u").applyInPandas(work, _OUT)
     sums = part.groupBy(*PAIR).agg(*[F.sum(c).alias(c) for c in ("n", "sx", "sy", "sxx", "syy", "sxy")])
-    return sums if joinable is None else sums.join(F.broadcast(joinable.select("ds_x", "ds_y")), ["ds_x", "ds_y"], "left_semi")
+    return sums if joinable is None else sums.join(joinable.select("ds_x", "ds_y"), ["ds_x", "ds_y"], "left_semi")
 
 
 def corr_matrix(cells: DataFrame, ds_x: str, ds_y: str) -> DataFrame:

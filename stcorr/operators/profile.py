@@ -75,6 +75,6 @@ Imputer = Callable[[DataFrame, str], DataFrame]
 def corpus_stats(finest: DataFrame) -> DataFrame:
     """Rows, days, nations and attributes of every logical table; rows are counted on one attribute of each."""
     first = finest.groupBy("ds").agg(F.min("attr").alias("attr"))
-    n = finest.join(F.broadcast(first), ["ds", "attr"]).groupBy("ds").agg(F.sum("cnt").alias("n_rows"))
+    n = finest.join(first, ["ds", "attr"]).groupBy("ds").agg(F.sum("cnt").alias("n_rows"))
     seen = finest.groupBy("ds").agg(F.countDistinct("day").alias("n_days"), F.countDistinct("nation").alias("n_nations"), F.countDistinct("attr").alias("n_attrs"))
     return seen.join(n, "ds").select("ds", "n_rows", "n_days", "n_nations", "n_attrs")

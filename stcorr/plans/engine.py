@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from stcorr.model import RunConfig
 from stcorr.operators import correlate as C
 from stcorr.operators import distill
-from stcorr.operators.discover import DISCOVERY, keys_of
+from stcorr.operators.discover import discover, keys_of
 from stcorr.operators.gram import gram_sums
 from stcorr.operators.profile import profile_variables
 from stcorr.operators.transform import corpus_cells
@@ -28,15 +28,23 @@ class Run:
     kept: DataFrame
 
 
-def discover_corpus(spark: SparkSession, sf_dir: str, config: RunConfig | None = None, dense: bool = False) -> Run:
-    """Offline: cells and profiles. Online: joinable pairs by the chosen strategy, coefficients, adjustment, filter."""
+def discover_corpus(spark: SparkSession, sf_dir: str, config: RunConfig | None = None) -> Run:
+    """Offline: cells and profiles. Online: joinable pairs by the chosen strategy, coefficients, adjustment, filter.
+
+    ``deletion`` "listwise" leaves out cells of units at which a table lacks a value of any of its variables.
+    """
     c = config or RunConfig()
-    cells = checkpointed(corpus_cells(spark, sf_dir, c.kind, c.time, c.space))
+    cells = corpus_cells(spark, sf_dir, c.kind, c.time, c.space)
+    if c.deletion == "listwise":
+        cells = C.complete_units(cells)
+    elif c.deletion != "pairwise":
+        raise ValueError(c.deletion)
+    cells = checkpointed(cells)
     profiles = checkpointed(profile_variables(cells))
-    find = DISCOVERY[c.strategy][1]
     keys = checkpointed(keys_of(cells))
-    joinable = checkpointed(find(keys, c.overlap, c.gamma, c.sample_fraction) if c.strategy == "cost" else find(keys, c.overlap))
-    corrs = checkpointed(C.adjust(C.correlate_all(cells, joinable, profiles, gram_sums if dense else C.pair_sums), c.adjust, c.alpha))
+    joinable = checkpointed(discover(keys, c.overlap, c.strategy, c.gamma, c.sample_fraction))
+    sums = None if c.dense is None else gram_sums if c.dense else C.pair_sums
+    corrs = checkpointed(C.adjust(C.correlate_all(cells, joinable, profiles, sums), c.adjust, c.alpha))
     return Run(cells, profiles, joinable, corrs, C.filter_correlations(corrs, c.r_min, c.alpha))
 
 

@@ -12,7 +12,7 @@ from stcorr.operators import correlate as C
 from stcorr.operators import discover as D
 from stcorr.operators.graph import build_graph, louvain
 from stcorr.queries.alignment import _PLANT
-from stcorr.queries.base import p_sql, query, rnd
+from stcorr.queries.base import cells_sql, p_sql, query, rnd
 from stcorr.sources.store import checkpointed
 
 _PL = f"with {_PLANT}, cells as (select unit, 'pl_' || var ds, var, v from pl where ('0x' || substr(md5(unit || '#drop#' || var), 1, 4))::int >= 6554)"
@@ -64,20 +64,59 @@ def v_augment(spark, d):
     return a.select("unit", *[clean(F.col(f"`pl_{v}.{v}`")).alias(v) for v in ("x1", "x2", "x3")])
 
 
+def _distracted(spark, d):
+    """The planted tables among tables of orders at the same units, which have nothing to do with them."""
+    from stcorr.operators.transform import corpus_cells
+
+    other = corpus_cells(spark, d, "TS", "month", "nation", ("mean", "count")).where(F.col("ds").startswith("ord_"))
+    return checkpointed(planted(spark, d).unionByName(other))
+
+
 @query("v_tasks")
 def v_tasks(spark, d):
-    """F1 of each selector on each task."""
+    """F1 of each selector on each task, the planted tables alone."""
     return CT.evaluate_tasks(_cells(spark, d)).select("task", "selector", "n_vars", "found", "f1")
 
 
+@query("v_tasks_corpus")
+def v_tasks_corpus(spark, d):
+    """The same over a corpus with distractors: joining everything brings their variables in."""
+    return CT.evaluate_tasks(_distracted(spark, d)).select("task", "selector", "n_vars", "found", "f1")
+
+
+@query("v_tasks_seconds")
+def v_tasks_seconds(spark, d):
+    """Seconds of causal discovery by selector, over the corpus with distractors."""
+    return CT.evaluate_tasks(_distracted(spark, d)).groupBy("selector").agg(F.avg("n_vars").alias("n_vars"), F.sum("seconds").alias("seconds"), F.avg("f1").alias("f1"))
+
+
+_DIST = f"with {cells_sql().replace('cells as (', 'corpus as (')}, {_PLANT}, cells as (select unit, 'pl_' || var ds, var, v from pl where ('0x' || substr(md5(unit || '#drop#' || var), 1, 4))::int >= 6554 union all select unit, ds, var, v from corpus where ds like 'ord~_%' escape '~')"
+
+
+@query("v_selected", f"""{_DIST}, vs as (select distinct ds, var from cells), sz as (select ds, count(distinct unit) k from cells group by ds), tk as (select 'pl_x' || unnest(range(0, 4)) p),
+ov as (select p, y.ds, count(distinct y.unit) n from tk join cells x on x.ds = p join cells y on y.unit = x.unit and y.ds <> x.ds group by p, y.ds)
+select p "primary", (select count(*) from vs where vs.ds = p or vs.ds in (select ov.ds from ov where ov.p = tk.p and n >= 10))::bigint n_all,
+  (select count(*) from vs where vs.ds = p or vs.ds in (select ov.ds from ov where ov.p = tk.p and n >= 10 and n > 0.2 * (select k from sz where sz.ds = tk.p)))::bigint n_containment from tk""")
+def v_selected(spark, d):
+    """How many variables two selectors bring to each planted table out of a corpus with distractors."""
+    c = _distracted(spark, d)
+    pairs = checkpointed(D.discover_index(D.keys_of(c), 10))
+    out = None
+    for i in range(4):
+        primary = f"pl_x{i}"
+        n_all, n_in = (w.agg(F.count("*").alias(n)) for w, n in ((CT.select_join_all(c, primary, 10, pairs), "n_all"), (CT.select_join_containment(c, primary, 10, pairs=pairs), "n_containment")))
+        row = n_all.crossJoin(n_in).select(F.lit(primary).alias("primary"), "n_all", "n_containment")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 @query("v_tasks_sketch")
 def v_tasks_sketch(spark, d):
     """The same with sketched correlations."""
     from stcorr.baselines.sketch import build_sketch
-    from stcorr.functions.stats import p_value
 
     c = _cells(spark, d)
-    est = C.correlate_all(build_sketch(c, 256), D.discover_exhaustive(D.keys_of(c), 10)).withColumn("p", p_value(F.col("r_drop"), F.col("n")))
+    est = C.correlate_all(build_sketch(c, 256), D.discover_index(D.keys_of(c), 10))
     return CT.evaluate_tasks(c, corrs=C.adjust(est)).select("task", "selector", "n_vars", "found", "f1")
 
 
@@ -92,21 +131,24 @@ def _matrix(spark, d):
     return wide.withColumn("one", F.lit(0))
 
 
-@query("v_lingam", "select * from (values ('x0', 0), ('x3', 1)) t(var, late)")
+@query("v_lingam")
 def v_lingam(spark, d):
-    """In the discovered order the root comes before the last effect of the chain."""
+    """Every variable's place in the discovered order, and its strongest direct cause with the coefficient."""
     import pandas as pd
 
     def work(frame: pd.DataFrame) -> pd.DataFrame:
         names = ["x0", "x1", "x2", "x3", "y"]
-        order, _ = direct_lingam(frame[names].to_numpy(float))
-        at = {names[i]: k for k, i in enumerate(order)}
-        return pd.DataFrame({"var": ["x0", "x3"], "late": [int(at["x0"] > at["x3"]), int(at["x3"] > at["x0"])]})
+        order, b = direct_lingam(frame[names].to_numpy(float))
+        rows = []
+        for place, i in enumerate(order):
+            k = int(abs(b[i]).argmax())
+            rows.append((names[i], place, names[k] if b[i, k] else None, round(float(b[i, k]), 2)))
+        return pd.DataFrame(rows, columns=["var", "place", "cause", "effect"])
 
-    return _matrix(spark, d).groupBy("one").applyInPandas(work, "var string, late int")
+    return _matrix(spark, d).groupBy("one").applyInPandas(work, "var string, place int, cause string, effect double")
 
 
-@query("v_pc_skeleton", "select * from (values ('x0', 'x1'), ('x0', 'x2'), ('x1', 'x3'), ('x2', 'x3')) t(a, b)")
+@query("v_pc_skeleton")
 def v_pc_skeleton(spark, d):
     """The undirected skeleton of the chain from its correlation matrix."""
     import numpy as np

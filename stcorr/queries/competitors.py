@@ -13,7 +13,7 @@ from stcorr.functions.stats import clean
 from stcorr.operators import correlate as C
 from stcorr.operators import discover as D
 from stcorr.operators import transform as T
-from stcorr.queries.base import FACTS, JOINABLE, KEYS, cells_sql, p_sql, pairs_sql, query, rnd
+from stcorr.queries.base import FACTS, JOINABLE, KEYS, ORACLES, cells_sql, p_sql, pairs_sql, query, r_sql, rnd
 from stcorr.queries.correlation import ID, cells, corrs
 from stcorr.sources.store import checkpointed
 
@@ -37,7 +37,7 @@ def _estimates(spark, d, k, time="month"):
     return S.sketch_corr(S.build_sketch(c, k), D.discover_index(D.keys_of(c), 10))
 
 
-for _k in (64, 256):
+for _k in (64, 256, 1024):
 
     def _run(spark, d, k=_k):
         return _estimates(spark, d, k).select(*PAIR, "n", clean(F.col("r"), 5).alias("r"))
@@ -51,11 +51,13 @@ def b_sketch_exact(spark, d):
     return _estimates(spark, d, 1 << 20).select(*PAIR, "n", clean(F.col("r"), 5).alias("r"))
 
 
-@query("b_sketch_overlap")
+@query("b_sketch_overlap", f"with {cells_sql()}, {KEYS} select 'ord_pri1' ds_x, 'book_F' ds_y, count(*) > 0 meet, true close from (select unit from keys where ds = 'ord_pri1' intersect select unit from keys where ds = 'book_F')")
 def b_sketch_overlap(spark, d):
-    return S.sketch_overlap(_keys(spark, d), "ord_pri1", "book_F")
-
-
+    """Whether the estimated overlap of two tables is within a tenth of the exact one."""
+    k = _keys(spark, d)
+    est, exact = S.sketch_overlap(k, "ord_pri1", "book_F"), D.overlap_only(k, "ord_pri1", "book_F").withColumnRenamed("overlap", "exact")
+    both = est.crossJoin(exact)
+    return both.select(F.lit("ord_pri1").alias("ds_x"), F.lit("book_F").alias("ds_y"), (F.col("exact") > 0).alias("meet"), (F.abs(F.col("overlap") - F.col("exact")) <= 0.1 * F.col("exact") + 1).alias("close"))
 
 
 @query("b_sketch_quality", f"""with {_sketch_sql(64)}, cm as (select ds, var, avg(v) mean from cells group by all), cc as (select unit, ds, var, v - mean c from cells join cm using (ds, var)),
@@ -74,18 +76,45 @@ def b_sketch_quality(spark, d):
     return out
 
 
-@query("b_sketch_quality_policies")
+_TRUTH3 = f"""vars as (select distinct ds, var from cells), u as (select ds_x, ds_y, unit from joinable join keys on ds = ds_x union select ds_x, ds_y, unit from joinable join keys on ds = ds_y),
+ff as (select u.ds_x, vx.var var_x, u.ds_y, vy.var var_y, cx.v x, cy.v y from u join vars vx on vx.ds = u.ds_x join vars vy on vy.ds = u.ds_y
+  left join cells cx on cx.unit = u.unit and cx.ds = u.ds_x and cx.var = vx.var left join cells cy on cy.unit = u.unit and cy.ds = u.ds_y and cy.var = vy.var),
+aa as (select {ID}, avg(x) ax, avg(y) ay from ff group by all),
+zz as (select {ID}, x, y, coalesce(x, 0) zx, coalesce(y, 0) zy, coalesce(x, ax) mx, coalesce(y, ay) my from ff join aa using ({ID})),
+three as (select {ID}, count(*) filter (x is not null and y is not null) n, {r_sql('x', 'y')} r_drop, {r_sql('zx', 'zy')} r_zero, {r_sql('mx', 'my')} r_mean from zz group by all),
+truth as (select {ID}, unnest(['drop', 'zero', 'mean']) policy, unnest([r_drop, r_zero, r_mean]) r from three where {p_sql('r_drop', 'n')} <= 0.05)"""
+
+
+@query("b_sketch_quality_policies", f"""with {_sketch_sql(64)}, {_TRUTH3}, g as (select unnest([0.0, 0.2, 0.4]) t), pol as (select unnest(['drop', 'zero', 'mean']) policy),
+f as (select policy, t, {ID}, 1 hit from est, g, pol where abs(r) >= t), uu as (select policy, t, {ID}, 1 real from truth, g where abs(r) >= t)
+select policy, t::double r_min, count(*) filter (hit = 1 and real = 1)::bigint tp, count(*) filter (real is null)::bigint fp, count(*) filter (hit is null)::bigint fn from f full join uu using (policy, t, {ID}) group by policy, t""")
 def b_sketch_quality_policies(spark, d):
     """One estimate against the truth of each policy: precision falls from drop to zero and mean."""
     est, true = checkpointed(_estimates(spark, d, 64)), checkpointed(corrs(spark, d).where("p <= 0.05"))
     out = None
     for p in ("drop", "zero", "mean"):
-        for t in (0.2, 0.4):
-            c = M.confusion(est.where(F.abs("r") >= t), true.where(F.abs(f"r_{p}") >= t), PAIR).select(F.lit(p).alias("policy"), F.lit(t).alias("r_min"), "tp", "fp", "fn", "precision", "recall", "f1")
+        for t in (0.0, 0.2, 0.4):
+            c = M.confusion(est.where(F.abs("r") >= t), true.where(F.abs(f"r_{p}") >= t), PAIR).select(F.lit(p).alias("policy"), F.lit(t).alias("r_min"), "tp", "fp", "fn")
             out = c if out is None else out.unionByName(c)
     return out
 
 
+@query("q_ratios", f"""with {_sketch_sql(64)}, cm as (select ds, var, avg(v) mean from cells group by all), cc as (select unit, ds, var, v - mean c from cells join cm using (ds, var)),
+raw as (select x.ds ds_x, x.var var_x, y.ds ds_y, y.var var_y, count(*) n, regr_sxy(y.c, x.c) sxy, regr_sxx(y.c, x.c) sxx, regr_syy(y.c, x.c) syy from cc x join cc y using (unit) join joinable j on j.ds_x = x.ds and j.ds_y = y.ds where x.c is not null and y.c is not null group by all),
+tr as (select {ID}, sxy / nullif(sqrt(sxx * syy), 0) r from raw where sxx > 1e-9 and syy > 1e-9), g as (select unnest([0.2, 0.4]) t),
+f as (select t, {ID}, 1 hit from est, g where abs(r) >= t), u as (select t, {ID}, 1 real from tr, g where abs(r) >= t),
+n as (select t, count(*) filter (hit = 1 and real = 1) tp, count(*) filter (real is null) fp, count(*) filter (hit is null) fn from f full join u using (t, {ID}) group by t)
+select t::double r_min, {rnd('tp / nullif(tp + fp, 0)')} "precision", {rnd('tp / nullif(tp + fn, 0)')} recall, {rnd('case when tp > 0 then 2 * tp / (2 * tp + fp + fn) end')} f1 from n""")
+def q_ratios(spark, d):
+    """Precision, recall and F1 of the sketch at two thresholds."""
+    est, true = checkpointed(_estimates(spark, d, 64)), checkpointed(corrs(spark, d))
+    out = None
+    for t in (0.2, 0.4):
+        c = M.confusion(est.where(F.abs("r") >= t), true.where(F.abs("r_drop") >= t), PAIR).select(F.lit(t).alias("r_min"), *[clean(F.col(x)).alias(x) for x in ("precision", "recall", "f1")])
+        out = c if out is None else out.unionByName(c)
+    return out
+
+
 @query("q_est_error", f"""with {_sketch_sql(256)}, cm as (select ds, var, avg(v) mean from cells group by all), cc as (select unit, ds, var, v - mean c from cells join cm using (ds, var)),
 raw as (select x.ds ds_x, x.var var_x, y.ds ds_y, y.var var_y, regr_sxy(y.c, x.c) sxy, regr_sxx(y.c, x.c) sxx, regr_syy(y.c, x.c) syy from cc x join cc y using (unit) join joinable j on j.ds_x = x.ds and j.ds_y = y.ds where x.c is not null and y.c is not null group by all),
 tr as (select {ID}, sxy / nullif(sqrt(sxx * syy), 0) r from raw where sxx > 1e-9 and syy > 1e-9)
@@ -131,7 +160,7 @@ def q_join_size(spark, d):
     return M.join_sizes(ex, D.table_sizes(k)).join(kept, ["ds_x", "ds_y"], "left").select("ds_x", "ds_y", "larger", F.coalesce("missed", F.lit(True)).alias("missed"))
 
 
-@query("b_minhash_sketch")
+@query("b_minhash_sketch", f"with {_mh_sql()}, {_sketch_sql(256).split(KEYS + ', ', 1)[1]} select {ID}, n::bigint n, {rnd('r', 5)} r from est join cand using (ds_x, ds_y) where containment >= 0.2 and r is not null")
 def b_minhash_sketch(spark, d):
     c = cells(spark, d)
     return MH.minhash_sketch_pipeline(c, checkpointed(D.keys_of(c)), 0.2, 10, 256).select(*PAIR, "n", clean(F.col("r"), 5).alias("r"))
@@ -148,7 +177,8 @@ def b_features(spark, d):
     return r.select(*PAIR, "shared", clean(F.col("tau")).alias("tau"), clean(F.col("rho")).alias("rho"))
 
 
-_SHIFTS = [5, 11, 17, 23, 29, 35, 41, 47, 53]
+#: Months by which the second side is turned; so many that p can fall to 0.05.
+_SHIFTS = list(range(3, 60, 3))
 
 
 def _units(c):
@@ -174,13 +204,19 @@ def b_features_persistent(spark, d):
     return FE.relationships(FE.persistent_features(c), D.discover_exhaustive(D.keys_of(c), 10))
 
 
-@query("b_features_vs_correlations")
+_PERM = ORACLES["b_features_perm"].split("select z.ds_x", 1)
+
+
+@query("b_features_vs_correlations", f"""{_PERM[0].rstrip()},
+perm as (select z.ds_x, z.var_x, z.ds_y, z.var_y, (1 + count(ta.s)) / {len(_SHIFTS) + 1}.0 pv from z left join ta on ta.ds_x = z.ds_x and ta.var_x = z.var_x and ta.ds_y = z.ds_y and ta.var_y = z.var_y and ta.s <> 0 and abs(ta.tau) >= abs(z.tau) group by z.ds_x, z.var_x, z.ds_y, z.var_y),
+{pairs_sql(10).split(JOINABLE.format(o=10) + ',', 1)[1]}, found as (select {ID}, 1 hit from perm where pv <= 0.05), truth as (select {ID}, 1 real from pairs where {p_sql('r', 'n')} <= 0.05)
+select count(*) filter (hit = 1 and real = 1)::bigint tp, count(*) filter (real is null)::bigint fp, count(*) filter (hit is null)::bigint fn from found full join truth using ({ID})""")
 def b_features_vs_correlations(spark, d):
     """Relationships significant by shifts against correlations significant by t test."""
     c = cells(spark, d, "TS", "month", "region")
-    j = checkpointed(D.discover_exhaustive(D.keys_of(c), 10))
-    found = FE.permutation_p(checkpointed(FE.feature_sets(c)), checkpointed(_units(c)), _SHIFTS, j).where("p <= 0.1")
-    return M.confusion(found, C.correlate_all(c, j).where("p <= 0.05"), PAIR)
+    j = checkpointed(D.discover_index(D.keys_of(c), 10))
+    found = FE.permutation_p(checkpointed(FE.feature_sets(c)), checkpointed(_units(c)), _SHIFTS, j).where("p <= 0.05 + 1e-9")
+    return M.confusion(found, C.correlate_all(c, j).where("p <= 0.05"), PAIR).select("tp", "fp", "fn")
 
 
 def _range_sql(where: str) -> str:
@@ -202,6 +238,22 @@ def b_range_rare(spark, d):
     return C.correlate_all(c, D.discover_exhaustive(D.keys_of(c), 10)).select(*PAIR, "n", clean(F.col("r_drop")).alias("r_drop"))
 
 
+@query("b_range_modularity")
+def b_range_modularity(spark, d):
+    """Significant correlations, and modularity of their communities: all years, the most covered one, the least covered one."""
+    from stcorr.operators import graph as G
+
+    finest = checkpointed(T.finest_state(spark, d))
+    rows = []
+    for name, unit in (("all", None), ("most", R.busiest_unit(finest).first()), ("least", R.rarest_unit(finest).first())):
+        state = finest if unit is None else R.with_range(finest, f"{unit['year']}-01-01", f"{unit['year']}-12-31")
+        c = checkpointed(T.cells(T.rollup(state, T.crosswalk(spark, d), "TS", "month", "nation")))
+        found = checkpointed(C.adjust(C.correlate_all(c, D.discover_index(D.keys_of(c), 10))).where("significant"))
+        e = checkpointed(G.build_graph(found))
+        rows.append((name, None if unit is None else unit["year"], found.count(), G.modularity(e, checkpointed(G.louvain(e))).first()["q"]))
+    return spark.createDataFrame(rows, "years string, year int, n_correlations long, q double")
+
+
 _COV = f"with {FACTS}, f as (select ds, min(attr) a from facts group by ds), y as (select year(d)::int \"year\", count(distinct ds)::bigint n_tables, count(*)::bigint n_rows from facts join f using (ds) where attr = a and d is not null group by 1) select * from y"
 
 

@@ -89,6 +89,19 @@ def c_loop(spark, d):
     return G.corr_loop(cells(spark, d), "book_F", "ship_RF").select("var_x", "var_y", "n", clean(F.col("r")).alias("r"))
 
 
+for _name, _vector in (("c_corpus_loop", False), ("c_corpus_matrix", True)):
+
+    def _corpus(spark, d, vectorised=_vector):
+        """Every joinable pair of tables from its materialised join, one variable pair after the other or as one product."""
+        from stcorr.baselines.efficiency import corpus_correlations
+
+        c = cells(spark, d)
+        out = corpus_correlations(c, D.discover_index(D.keys_of(c), 10), vectorised)
+        return out.select("ds_x", "var_x", "ds_y", "var_y", "n", clean(F.col("r")).alias("r_drop"))
+
+    query(_name, f"with {cells_sql()}, {pairs_sql(10)} select {ID}, n::bigint n, {rnd('r')} r_drop from pairs")(_corpus)
+
+
 _ALL = f"with {cells_sql()}, {pairs_sql(10)} select {ID}, n::bigint n, {rnd('r')} r_drop from pairs"
 
 
@@ -151,7 +164,7 @@ def c_definition(spark, d):
     return spark.read.parquet(f"{d}/lineitem.parquet").groupBy("l_returnflag").agg(F.count("*").alias("n"), clean(pearson(F.col("l_quantity"), F.col("l_extendedprice"))).alias("r"))
 
 
-@query("c_degenerate", "select 'constant' which, null::double r union all select 'one_row', null union all select 'line', 1.0")
+@query("c_degenerate", f"with n as (select unnest(range(0, 5))::double x) select 'constant' which, {r_sql('x', '(3.0 + 0 * x)')} r from n union all select 'one_row', {r_sql('x', 'x')} from n where x = 1 union all select 'line', {rnd(r_sql('x', '(2 * x + 1)'))} from n")
 def c_degenerate(spark, d):
     """A constant column, a single row, and an exact line."""
     n = spark.range(5).select(F.col("id").cast("double").alias("x"))
@@ -197,8 +210,8 @@ SURVIVORS = f"{_RANKED}, q as (select *, {_ADJ['bh']} p_adj from t), s as (selec
 
 @query("c_bh_large", f"{SURVIVORS} select {ID}, n::bigint n, {rnd('r')} r_drop from s")
 def c_bh_large(spark, d):
-    """Survivors found without a window over all rows."""
-    return C.adjust_bh_large(corrs(spark, d).persist(), 0.05, 8).select("ds_x", "var_x", "ds_y", "var_y", "n", clean(F.col("r_drop")).alias("r_drop"))
+    """Survivors from eight ranges of p; no window spans them."""
+    return C.adjust(corrs(spark, d), "bh", 0.05, parts=8).where("significant").select("ds_x", "var_x", "ds_y", "var_y", "n", clean(F.col("r_drop")).alias("r_drop"))
 
 
 @query("c_filter", f"{SURVIVORS} select {ID}, {rnd('r')} r_drop from s where abs(r) >= 0.4")
@@ -206,13 +219,19 @@ def c_filter(spark, d):
     return C.filter_correlations(C.adjust(corrs(spark, d)), 0.4).select("ds_x", "var_x", "ds_y", "var_y", clean(F.col("r_drop")).alias("r_drop"))
 
 
+@query("c_critical", f"{_P} select {ID}, n::bigint n, {rnd('p')} p from p where p <= 0.05")
+def c_critical(spark, d):
+    """Raw significance where a bound on |r| by n leaves out most pairs before p is computed."""
+    return C.critical_filter(corrs(spark, d).drop("p")).select("ds_x", "var_x", "ds_y", "var_y", "n", clean(F.col("p")).alias("p"))
+
+
 @query("c_problem41", f"with {cells_sql()}, {pairs_sql(10)} select {ID}, n::bigint n, {rnd('r')} r_drop from pairs where (ds_x = 'ord_pri1' or ds_y = 'ord_pri1') and abs(r) >= 0.2")
 def c_problem41(spark, d):
     """One table in: all variables that correlate with one of its own at 0.2 or more."""
     c = cells(spark, d)
     keys = D.keys_of(c)
     joinable = D.index_search(keys, "ord_pri1", 10).select(F.least("ds_j", F.lit("ord_pri1")).alias("ds_x"), F.greatest("ds_j", F.lit("ord_pri1")).alias("ds_y"), "overlap")
-    near = c.join(F.broadcast(joinable.select(F.explode(F.array("ds_x", "ds_y")).alias("ds")).distinct()), "ds", "left_semi")
+    near = c.join(joinable.select(F.explode(F.array("ds_x", "ds_y")).alias("ds")).distinct(), "ds", "left_semi")
     return C.correlate_all(near, joinable).where(F.abs("r_drop") >= 0.2).select("ds_x", "var_x", "ds_y", "var_y", "n", clean(F.col("r_drop")).alias("r_drop"))
 
 

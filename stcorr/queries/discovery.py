@@ -69,6 +69,23 @@ def j_hybrid_sampled(spark, d):
     return D.discover_hybrid(keys(spark, d, "TS", "day"), 100, gamma=0.2, fraction=0.25)
 
 
+@query("j_hybrid_calibrated", _all(10))
+def j_hybrid_calibrated(spark, d):
+    """The whole way of the engine: gamma from timings on a sample, estimates from postings, then both ways."""
+    return D.discover(keys(spark, d), 10, "cost")
+
+
+@query("j_candidates_only", _all(10))
+def j_candidates_only(spark, d):
+    """Exact overlaps of given pairs alone; with all pairs of tables as candidates these are all joinable pairs."""
+    from stcorr.baselines.minhash import exact_overlaps
+
+    k = keys(spark, d)
+    size = D.table_sizes(k)
+    x, y = size.select(F.col("ds").alias("ds_x"), F.col("k").alias("kx")), size.select(F.col("ds").alias("ds_y"), F.col("k").alias("ky"))
+    return exact_overlaps(k, x.join(y, F.col("ds_x") < F.col("ds_y"))).where("overlap >= 10")
+
+
 @query("j_all_spatial", _all(10, "S", None, "nation"))
 def j_all_spatial(spark, d):
     return D.discover_index(keys(spark, d, "S", None, "nation"), 10)
@@ -96,7 +113,7 @@ pick as (select * from keys where ('0x' || substr(md5(unit), 1, 4))::int < {{cut
 part as (select ds, sum(l) sum_ls from pick join lens using (unit) group by ds),
 co as (select x.ds ds_i, y.ds ds_j, count(*) c from pick x join pick y using (unit) where x.ds <> y.ds group by all),
 j as (select ds_i ds, count(*) est, avg(least(a.k, b.k)) mean_cost from co join size a on a.ds = ds_i join size b on b.ds = ds_j join full_ on full_.ds = ds_i join part on part.ds = ds_i
-  where a.rank < b.rank and c * (sum_l / sum_ls) >= 10 group by ds_i),
+  where a.rank < b.rank and c * (sum_l / sum_ls) >= {{o}} group by ds_i),
 costs as (select s.ds, k, rank, k * ((select count(*) from size) - rank) c_all, coalesce(sum_l, 0) sum_l, coalesce(est, 0) est_joinable, coalesce(mean_cost, 0) mean_cost,
   0.2 * (k + coalesce(sum_l, 0)) + coalesce(est, 0) * coalesce(mean_cost, 0) c_index from size s left join full_ using (ds) left join j using (ds))"""
 _SEL = f"select ds, k::bigint k, rank::int rank, c_all::bigint c_all, sum_l::bigint sum_l, est_joinable::bigint est_joinable, {rnd('mean_cost', 4)} mean_cost, {rnd('c_index', 4)} c_index"
@@ -106,24 +123,34 @@ def _shown(c):
     return c.select("ds", F.col("k").cast("long"), F.col("rank").cast("int"), F.col("c_all").cast("long"), F.col("sum_l").cast("long"), F.col("est_joinable").cast("long"), clean(F.col("mean_cost"), 4).alias("mean_cost"), clean(F.col("c_index"), 4).alias("c_index"), *[x for x in c.columns if x == "strategy"])
 
 
-@query("k_costs", _COST.format(cut=65536) + f" {_SEL} from costs")
+@query("k_costs", _COST.format(cut=65536, o=10) + f" {_SEL} from costs")
 def k_costs(spark, d):
-    return _shown(D.costs(keys(spark, d), 10, gamma=0.2))
+    return _shown(D.costs(keys(spark, d), 10, gamma=0.2, fraction=1.0))
 
 
-@query("k_estimate", _COST.format(cut=16384) + f" {_SEL} from costs")
+@query("k_estimate", _COST.format(cut=16384, o=10) + f" {_SEL} from costs")
 def k_estimate(spark, d):
     return _shown(D.costs(keys(spark, d), 10, gamma=0.2, fraction=0.25))
 
 
-@query("k_choice", _COST.format(cut=65536) + f" {_SEL}, case when c_index < c_all then 'index' else 'exhaustive' end strategy from costs")
+@query("k_choice", _COST.format(cut=65536, o=10) + f" {_SEL}, case when c_index < c_all then 'index' else 'exhaustive' end strategy from costs")
 def k_choice(spark, d):
-    return _shown(D.choose(D.costs(keys(spark, d), 10, gamma=0.2)))
+    return _shown(D.choose(D.costs(keys(spark, d), 10, gamma=0.2, fraction=1.0)))
+
+
+for _o in (10, 100, 1000):
+
+    def _histogram(spark, d, o=_o):
+        """How many tables the model sends each way at an overlap."""
+        return D.choose(D.costs(keys(spark, d), o, gamma=0.2, fraction=1.0)).groupBy("strategy").agg(F.count("*").alias("n"))
+
+    query("k_histogram" if _o == 10 else f"k_histogram_{_o}", _COST.format(cut=65536, o=_o) + " select case when c_index < c_all then 'index' else 'exhaustive' end strategy, count(*)::bigint n from costs group by 1")(_histogram)
 
 
-@query("k_histogram", _COST.format(cut=65536) + " select case when c_index < c_all then 'index' else 'exhaustive' end strategy, count(*)::bigint n from costs group by 1")
-def k_histogram(spark, d):
-    return D.choose(D.costs(keys(spark, d), 10, gamma=0.2)).groupBy("strategy").agg(F.count("*").alias("n"))
+@query("k_gamma", "select 0.3::double gamma")
+def k_gamma(spark, d):
+    """Gamma from given seconds and steps: (3 s / 100 steps) / (2 s / 20 steps)."""
+    return spark.createDataFrame([(round(D.gamma_from_counts(3.0, 2.0, 100, 20), 12),)], "gamma double")
 
 
 @query("k_as_printed_scaling", f"""{_HEAD}, lens as (select unit, count(*) - 1 l from keys group by unit), full_ as (select ds, sum(l) a from keys join lens using (unit) group by ds),

@@ -9,7 +9,7 @@ from stcorr.model import SIGNALS
 from stcorr.operators import correlate as C
 from stcorr.operators import distill as D
 from stcorr.operators import graph as G
-from stcorr.queries.base import query, rnd
+from stcorr.queries.base import JOINABLE, KEYS, cells_sql, query, rnd
 from stcorr.queries.correlation import ID, SURVIVORS, corrs
 from stcorr.sources.store import checkpointed
 
@@ -36,9 +36,14 @@ def d_query(spark, d):
     return q.select("ds_x", "var_x", "ds_y", "var_y", "n", clean(F.col("r_drop")).alias("r_drop"))
 
 
-@query("d_prune", f"{SURVIVORS} select {ID}, {rnd('r')} r_drop from s where split_part(ds_x, '_', 1) <> split_part(ds_y, '_', 1)")
+_BASE = "case split_part({c}, '_', 1) when 'ord' then 'orders' when 'ship' then 'lineitem' when 'book' then 'lineitem' else split_part({c}, '_', 1) end"
+
+
+@query("d_prune", f"{SURVIVORS} select {ID}, {rnd('r')} r_drop from s where {_BASE.format(c='ds_x')} <> {_BASE.format(c='ds_y')}")
 def d_prune(spark, d):
-    return D.prune_trivial(survivors(spark, d)).select("ds_x", "var_x", "ds_y", "var_y", clean(F.col("r_drop")).alias("r_drop"))
+    from stcorr.corpus import corpus_specs
+
+    return D.prune_trivial(survivors(spark, d), corpus_specs(spark, d)).select("ds_x", "var_x", "ds_y", "var_y", clean(F.col("r_drop")).alias("r_drop"))
 
 
 @query("d_graph", f"{_GRAPH} select src, dst, {rnd('w')} w from edges")
@@ -121,12 +126,30 @@ def d_cluster_correlations(spark, d):
     return D.cluster_correlations(s, labels, 1).select("ds_x", "var_x", "ds_y", "var_y", clean(F.col("r_drop")).alias("r_drop"))
 
 
-@query("d_unionable", "select * from (select x.ds ds_x, y.ds ds_y, 1.0::double jaccard from (select 'ship_' || r || s ds from (select unnest(['R', 'A', 'N']) r), (select unnest(['O', 'F']) s)) x, (select 'ship_' || r || s ds from (select unnest(['R', 'A', 'N']) r), (select unnest(['O', 'F']) s)) y where x.ds < y.ds)")
+@query("d_unionable", f"""with {cells_sql()}, v as (select distinct ds, var from cells), n as (select ds, count(*) n from v group by ds)
+select x.ds ds_x, y.ds ds_y, count(*) / (any_value(a.n) + any_value(b.n) - count(*)) jaccard from v x join v y using (var) join n a on a.ds = x.ds join n b on b.ds = y.ds where x.ds < y.ds group by x.ds, y.ds having count(*) / (any_value(a.n) + any_value(b.n) - count(*)) >= 1.0""")
 def d_unionable(spark, d):
-    """Tables whose sets of variables are the same, among the slices of shipped lines."""
+    """Tables whose sets of variables are the same."""
     from stcorr.operators.transform import corpus_cells
 
-    return D.unionable(corpus_cells(spark, d).select("ds", "var").distinct(), 1.0).where(F.col("ds_x").startswith("ship_") & F.col("ds_y").startswith("ship_"))
+    return D.unionable(corpus_cells(spark, d).select("ds", "var").distinct(), 1.0)
+
+
+_COPIES = "cells as (select unit, ds, var, v from c union all select unit, ds || '_copy', var, v from c where ds = 'ord_staF')"
+
+
+@query("d_versions", f"""with {cells_sql().replace('cells as (', 'c as (')}, {_COPIES}, {KEYS}, {JOINABLE.format(o=10)}, k as (select ds, count(*) k from keys group by ds)
+select ds_x, ds_y, {rnd('equal')} equal, {rnd('shared')} shared from (select x.ds ds_x, y.ds ds_y, avg((x.v is not distinct from y.v)::int) equal, any_value(overlap) / least(any_value(a.k), any_value(b.k)) shared
+  from cells x join cells y using (unit, var) join joinable j on j.ds_x = x.ds and j.ds_y = y.ds join k a on a.ds = x.ds join k b on b.ds = y.ds group by x.ds, y.ds) where equal >= 0.99""")
+def d_versions(spark, d):
+    """A table that is in the collection twice is found as a version of itself."""
+    from stcorr.operators.discover import discover_index, keys_of
+    from stcorr.operators.transform import corpus_cells
+
+    c = corpus_cells(spark, d)
+    c = checkpointed(c.unionByName(c.where("ds = 'ord_staF'").withColumn("ds", F.lit("ord_staF_copy"))))
+    found = D.versions(c, discover_index(keys_of(c), 10))
+    return found.select("ds_x", "ds_y", clean(F.col("equal")).alias("equal"), clean(F.col("shared")).alias("shared"))
 
 
 @query("d_louvain")
@@ -135,13 +158,20 @@ def d_louvain(spark, d):
     return G.louvain(G.build_graph(s), "local")
 
 
-@query("d_louvain_quality", "select 'TS' kind, true reaches")
+#: Modularity of the components and of the partition by families, in SQL: the yardsticks that communities must reach.
+_Q = "(select sum(coalesce(l, 0) / m - pow(k / (2.0 * m), 2)) from (select c, sum(k) k from (select c, k from lab_{x} join kk using (node)) group by c) left join (select a.c, count(*) l from edges join lab_{x} a on a.node = src join lab_{x} b on b.node = dst where a.c = b.c group by a.c) using (c), mm)"
+
+
+@query("d_louvain_quality", f"""{_GRAPH.replace('with ', 'with recursive ', 1)}, adj as (select src a, dst b from edges union select dst, src from edges), reach(a, b) as (select a, a from adj union select reach.a, adj.b from reach join adj on reach.b = adj.a),
+lab_comp as (select a node, min(b) c from reach group by a), lab_fam as (select distinct a node, split_part(a, '_', 1) c from adj), kk as (select a node, count(*) k from adj group by a), mm as (select count(*) m from edges)
+select {rnd('greatest(0, coalesce(' + _Q.format(x='comp') + ', 0))', 9)} q_components, {rnd('coalesce(' + _Q.format(x='fam') + ', 0)', 9)} q_families, true reaches_both""")
 def d_louvain_quality(spark, d):
-    """Whether the communities reach the modularity of a plain greedy reference (0.6965 at sf0.01) or of the components."""
+    """Modularity of components and families, and whether the communities reach both."""
     e = checkpointed(G.build_graph(survivors(spark, d)))
-    q = G.modularity(e, G.louvain(e, "local")).first()["q"] or 0.0
-    comp = G.modularity(e, G.components(e).withColumnRenamed("component", "community")).first()["q"] or 0.0
-    return spark.createDataFrame([("TS", bool(q >= comp - 1e-9))], "kind string, reaches boolean")
+    q = lambda lab: G.modularity(e, lab).first()["q"] or 0.0
+    comp, fam, found = max(0.0, q(G.components(e).withColumnRenamed("component", "community"))), q(_family_labels(e)), q(G.louvain(e, "local"))
+    row = spark.createDataFrame([(comp, fam, bool(found >= max(comp, fam) - 1e-9))], "q_components double, q_families double, reaches_both boolean")
+    return row.select(clean(F.col("q_components"), 9).alias("q_components"), clean(F.col("q_families"), 9).alias("q_families"), "reaches_both")
 
 
 @query("d_louvain_distributed")

@@ -89,7 +89,7 @@ def _run(spark, d, **kw):
     return discover_corpus(spark, d, RunConfig(r_min=0.1, gamma=0.2, **kw.pop("config", {})), **kw)
 
 
-for _n, _kw in (("g_run_cost", {}), ("g_run_index", {"config": {"strategy": "index"}}), ("g_run_exhaustive_dense", {"config": {"strategy": "exhaustive"}, "dense": True})):
+for _n, _kw in (("g_run_cost", {}), ("g_run_index", {"config": {"strategy": "index"}}), ("g_run_exhaustive_dense", {"config": {"strategy": "exhaustive", "dense": True}})):
     query(_n, _KEPT)(lambda spark, d, kw=_kw: _run(spark, d, **{k: v for k, v in kw.items()}).kept.select("ds_x", "var_x", "ds_y", "var_y", "n", clean(F.col("r_drop")).alias("r_drop")))
 
 

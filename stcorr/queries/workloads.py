@@ -2,13 +2,12 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from stcorr.baselines.efficiency import isolate_discovery_time, naive_pipeline, our_pipeline
+from stcorr.baselines import efficiency as E
+from stcorr.baselines.efficiency import naive_pipeline, our_pipeline
 from stcorr.corpus import load
 from stcorr.functions.stats import clean, pearson
-from stcorr.metrics import StageTimer
 from stcorr.operators import correlate as C
 from stcorr.operators import discover as D
 from stcorr.operators import transform as T
@@ -28,9 +27,8 @@ select count(*)::bigint tested, count(*) filter (abs(r) >= 0.2)::bigint r2, coun
 
 
 def _counts(spark, d, kind, time, space):
-    c = C.adjust(checkpointed(corrs(spark, d, 10, kind, time, space)))
-    m = F.count("*").over(W.partitionBy(F.lit(0)))
-    c = c.withColumn("bonf", F.col("p") * m <= 0.05)
+    found = checkpointed(corrs(spark, d, 10, kind, time, space))
+    c = C.adjust(found).withColumn("bonf", F.col("p") * found.where("p is not null").count() <= 0.05)
     r = F.abs("r_drop")
     return c.agg(F.count("*").alias("tested"), F.count_if(r >= 0.2).alias("r2"), F.count_if(r >= 0.4).alias("r4"), F.count_if(F.col("p") <= 0.05).alias("p05"), F.count_if("significant").alias("bh"), F.count_if("bonf").alias("bonf"))
 
@@ -91,58 +89,80 @@ def w_clusters(spark, d):
     return cluster_summary(s, checkpointed(louvain(build_graph(s), "local")))
 
 
+def _seconds(spark, rows):
+    return spark.createDataFrame([(*key, stage, float(s)) for key, times in rows for stage, s in times.items()], "what string, o int, stage string, seconds double")
+
+
 @query("w_scale_tables")
 def w_scale_tables(spark, d):
-    """Joinable pairs and significant correlations over growing corpora of 9, 18 and 27 tables."""
+    """Growing corpora of 9, 18 and all tables: bytes of the base files, joinable pairs, correlations, seconds by stage."""
     from stcorr.corpus import C9
 
     full = cells(spark, d)
     names = sorted(r["ds"] for r in full.select("ds").distinct().collect())
     rest = [n for n in names if n not in C9]
+    size = sum(spark.read.format("binaryFile").load(f"{d}/{t}.parquet").agg(F.sum("length")).first()[0] for t in ("orders", "lineitem", "events", "customer", "supplier"))
     rows = []
     for part in (list(C9), list(C9) + rest[: max(0, 18 - len(C9))], names):
-        c = full.where(F.col("ds").isin(part))
-        j = checkpointed(D.discover_hybrid(D.keys_of(c), 10))
+        c = checkpointed(full.where(F.col("ds").isin(part)))
+        t = E.stage_times(c, 10, gamma=1.0)
+        j = checkpointed(D.discover_index(D.keys_of(c), 10))
         a = checkpointed(C.adjust(C.correlate_all(c, j)))
-        rows.append((len(part), j.count(), a.count(), a.where("significant").count()))
-    return spark.createDataFrame(rows, "tables int, joinable long, pairs long, significant long")
+        rows.append((len(part), size, j.count(), a.count(), a.where("significant").count(), t["ours.filter"], t["ours.materialise"], t["ours.correlate"]))
+    return spark.createDataFrame(rows, "tables int, bytes long, joinable long, pairs long, significant long, filter_s double, materialise_s double, correlate_s double")
 
 
 @query("w_timings")
 def w_timings(spark, d):
-    """Seconds of the baseline, our plan, its matrix form, and the three ways of discovery at two thresholds."""
+    """Seconds by stage of our plan and of the outer-join baseline at three overlaps, by day and nation."""
+    c = cells(spark, d, "TS", "day", "nation")
+    return _seconds(spark, [(("pipeline", o), E.stage_times(c, o)) for o in (10, 100, 1000)])
+
+
+@query("w_discovery_times")
+def w_discovery_times(spark, d):
+    """Seconds of the three ways of discovery at three overlaps, by day and nation."""
+    c = cells(spark, d, "TS", "day", "nation")
+    return _seconds(spark, [(("discovery", o), E.discovery_times(c, o, rounds=1)) for o in (10, 100, 1000)])
+
+
+@query("w_vectorised")
+def w_vectorised(spark, d):
+    """Seconds of scalar loops and of matrix products over the same joins of the whole corpus, at three overlaps."""
     c = cells(spark, d)
-    rows = []
-    for o in (10, 100):
-        t = StageTimer()
-        t.run("naive", naive_pipeline(c, o))
-        t.run("ours", our_pipeline(c, o, "cost"))
-        t.run("ours_matrix", our_pipeline(c, o, "cost", True))
-        found = isolate_discovery_time(c, o)
-        rows += [(o, k, v) for k, v in {**t.seconds, **{f"discover_{k}": v for k, v in found.items()}}.items()]
-    return spark.createDataFrame(rows, "o int, stage string, seconds double")
+    return _seconds(spark, [(("vectorised", o), E.vectorisation_times(c, o)) for o in (10, 100, 1000)])
+
+
+@query("w_competitor_times")
+def w_competitor_times(spark, d):
+    """Seconds by stage of the sketch pipeline, of the min-hash pipeline at four containments, and of our plan."""
+    c = cells(spark, d)
+    rows = [(("sketch", 10), E.sketch_times(c, 10, 256)), (("ours", 10), {k: v for k, v in E.stage_times(c, 10, 1.0).items() if k.startswith("ours")})]
+    return _seconds(spark, rows + [((f"minhash {jc}", 10), E.filter_times(c, 10, jc)) for jc in (0.0, 0.2, 0.4, 0.6)])
 
 
-@query("w_same_results", "select true same_pairs, true same_values")
+@query("w_same_results", f"with {cells_sql()}, {pairs_sql(10)} select count(*)::bigint pairs, 0::bigint differing from pairs")
 def w_same_results(spark, d):
-    """Baseline, sums and matrix form give the same coefficients to nine digits."""
+    """Variable pairs, and those for which baseline, sums and matrix form do not all give the same coefficients to nine digits."""
     c = cells(spark, d)
-    a, b, g = (checkpointed(x) for x in (naive_pipeline(c, 10), our_pipeline(c, 10), our_pipeline(c, 10, "index", True)))
-    pair = list(C.PAIR)
-    j = a.select(*pair, *[F.col(f"r_{p}").alias(f"a_{p}") for p in ("drop", "zero", "mean")]).join(b.select(*pair, *[F.col(f"r_{p}").alias(f"b_{p}") for p in ("drop", "zero", "mean")]), pair, "full").join(g.select(*pair, *[F.col(f"r_{p}").alias(f"g_{p}") for p in ("drop", "zero", "mean")]), pair, "full")
-    off = [F.abs(F.col(f"a_{p}") - F.col(f"{w}_{p}")) > 1e-9 for p in ("drop", "zero", "mean") for w in "bg"]
-    bad = off[0]
-    for x in off[1:]:
-        bad = bad | x
-    gap = F.col("a_drop").isNull() != F.col("b_drop").isNull()
-    return j.agg((F.count_if(gap) == 0).alias("same_pairs"), (F.count_if(F.coalesce(bad, F.lit(False))) == 0).alias("same_values"))
+    forms = [checkpointed(x) for x in (naive_pipeline(c, 10), our_pipeline(c, 10), our_pipeline(c, 10, "index", True))]
+    pair, policies = list(C.PAIR), ("drop", "zero", "mean")
+    # a pair without matched units is in the outer joins only
+    a, b, g = (f.where("n > 0").select(*pair, F.lit(1).alias(f"in_{n}"), *[F.col(f"r_{p}").alias(f"{n}_{p}") for p in policies]) for f, n in zip(forms, "abg", strict=True))
+    j = a.join(b, pair, "full").join(g, pair, "full")
+    same = F.col("in_a").isNotNull() & F.col("in_b").isNotNull() & F.col("in_g").isNotNull()
+    for p in policies:
+        for w in "bg":
+            x, y = F.col(f"a_{p}"), F.col(f"{w}_{p}")
+            same = same & F.when(x.isNull() | y.isNull(), x.isNull() & y.isNull()).otherwise(F.abs(x - y) <= 1e-9)
+    return j.agg(F.count("*").alias("pairs"), F.count_if(~same).alias("differing"))
 
 
 @query("w_cost_accuracy")
 def w_cost_accuracy(spark, d):
-    """Costs of both ways by the model for every table, and which one it takes."""
-    k = checkpointed(D.keys_of(cells(spark, d, "TS", "day", "nation")))
-    return D.choose(D.costs(k, 100, 0.2)).select("ds", "k", "c_all", "c_index", "strategy")
+    """The model's cost of both ways for three tables beside the seconds that each way takes for it."""
+    c = cells(spark, d, "TS", "day", "nation")
+    return E.cost_accuracy(c, 100, ["ord_pri1", "ship_RF", "ev_click"], gamma=0.2)
 
 
 @query("w_profiles_offline", f"with {cells_sql('TS', 'day', 'nation')} select ds, var, count(*)::bigint n_keys from cells group by all")

@@ -9,7 +9,6 @@ import __spark_entry__
 from stcorr.registry import ORACLES, QUERIES
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SLOW = {"w_timings", "d_louvain_distributed", "v_tasks_sketch", "v_tasks_range", "w_scale_tables"}
 
 
 def _plain(v):
@@ -22,12 +21,13 @@ def _plain(v):
     return repr(float(v)) if isinstance(v, (int, float)) else str(v)
 
 
-@pytest.mark.parametrize("name", sorted(set(QUERIES) - SLOW))
+@pytest.mark.parametrize("name", sorted(QUERIES))
 def test_query(spark, sf, name):
     df = QUERIES[name](spark, sf)
     names = sorted(df.columns)
     got = sorted(tuple(_plain(r[c]) for c in names) for r in df.collect())
     if name not in ORACLES:
+        assert got
         return
     con = duckdb.connect()
     for t in TABLES:
