@@ -3,13 +3,15 @@
 from __future__ import annotations
 
 import base64
+import json
 from functools import lru_cache
 
 import numpy as np
 from stcorr import _tokenizer_assets
 import pyarrow as pa
 import regex
-from pyspark.sql import Column, DataFrame, SparkSession
+import xxhash
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from stcorr.llm.textarrays import map_rows
@@ -192,42 +194,73 @@ def encode_documents(docs: DataFrame, name: str = RANKS, pattern: str = _tokeniz
 # --- the same fold as Spark expressions -------------------------------------------------------------------------
 
 
-def rank_map_column(spark: SparkSession, table: dict[bytes, int]) -> Column:
-    """A literal map from the hex of a byte sequence to its rank, folded to a constant by the optimiser."""
-    import json
+def _two_places(piece: bytes, bits: int) -> tuple[int, int]:
+    """The two slots that a piece may stand in, from the hash function that Spark has too."""
+    h = xxhash.xxh64_intdigest(piece, 42)
+    return h & ((1 << bits) - 1), (h >> bits) & ((1 << bits) - 1)
+
+
+def _dealt(table: dict[bytes, int]) -> tuple[list[str], list[int], int]:
+    """Slots with the hex of a piece (or nothing) and its rank, so that every piece is in one of its two slots."""
+    bits = max(4, (2 * len(table) + 1).bit_length())
+    while True:
+        slot: list[bytes | None] = [None] * (1 << bits)
+        for piece in table:
+            at = _two_places(piece, bits)[0]
+            for _ in range(500):
+                piece, slot[at] = slot[at], piece
+                if piece is None:
+                    break
+                a, b = _two_places(piece, bits)
+                at = b if at == a else a
+            else:
+                break
+        else:
+            return ["" if p is None else p.hex().upper() for p in slot], [-1 if p is None else table[p] for p in slot], bits
+        bits += 1
+
+
+class RankColumns:
+    """A literal rank map as two literal arrays: a look-up reads two places, however many ranks there are."""
 
-    return F.from_json(F.lit(json.dumps({k.hex().upper(): v for k, v in table.items()})), "map<string,int>")
+    def __init__(self, table: dict[bytes, int]):
+        keys, values, self.bits = _dealt(table)
+        # literals that the optimiser folds to constants, so that no plan holds an expression per entry
+        self.keys, self.values = F.from_json(F.lit(json.dumps(keys)), "array<string>"), F.from_json(F.lit(json.dumps(values)), "array<int>")
 
+    def rank(self, piece: Column) -> Column:
+        """The rank of a binary piece, null if it has none."""
+        h, mask = F.xxhash64(piece), F.lit((1 << self.bits) - 1)
+        a, b = h.bitwiseAND(mask).cast("int"), F.shiftrightunsigned(h, self.bits).bitwiseAND(mask).cast("int")
+        return F.when(F.get(self.keys, a) == F.hex(piece), F.get(self.values, a)).when(F.get(self.keys, b) == F.hex(piece), F.get(self.values, b))
 
-def fold_expression(word: Column, table: Column) -> Column:
+
+def fold_expression(word: Column, table: RankColumns) -> Column:
     """Ids of one word (binary) by higher-order functions alone.
 
     ``aggregate`` walks as many rounds as the word has bytes. Each round finds the least rank over neighbouring
-    pieces and joins its leftmost pair. It is exact, but every look-up walks the literal map from its start, so it
-    fits small rank tables and lists of distinct words; the README has figures.
+    pieces and joins its leftmost pair. It is exact; the README has figures.
     """
     none = F.lit((1 << 31) - 1)
-    start = F.transform(F.sequence(F.lit(1), F.octet_length(word)), lambda i: F.hex(F.substring(word, i, F.lit(1))))
+    start = F.transform(F.sequence(F.lit(1), F.octet_length(word)), lambda i: F.substring(word, i, F.lit(1)))
 
     def merge(parts: Column, _round: Column) -> Column:
-        scored = F.transform(F.slice(parts, 1, F.greatest(F.size(parts) - 1, F.lit(0))), lambda p, i: F.struct(F.coalesce(F.try_element_at(table, F.concat(p, F.get(parts, i + 1))), none).alias("r"), i.alias("i")))
+        scored = F.transform(F.slice(parts, 1, F.greatest(F.size(parts) - 1, F.lit(0))), lambda p, i: F.struct(F.coalesce(table.rank(F.concat(p, F.get(parts, i + 1))), none).alias("r"), i.alias("i")))
         best = F.array_min(scored)
         joined = F.concat(F.slice(parts, 1, best["i"]), F.array(F.concat(F.get(parts, best["i"]), F.get(parts, best["i"] + 1))), F.slice(parts, best["i"] + 3, F.size(parts)))
         return F.when((F.size(parts) > 1) & (best["r"] < none), joined).otherwise(parts)
 
     folded = F.aggregate(F.sequence(F.lit(1), F.octet_length(word)), start, merge)
-    return F.when(F.octet_length(word) > 0, F.transform(folded, lambda p: F.try_element_at(table, p))).otherwise(F.array().cast("array<int>"))
+    return F.when(F.octet_length(word) > 0, F.transform(folded, lambda p: table.rank(p))).otherwise(F.array().cast("array<int>"))
 
 
 def encode_words_native(words: DataFrame, table: dict[bytes, int], column: str = "word") -> DataFrame:
     """Distinct words (binary) with their ids, by Spark higher-order functions over a literal rank map."""
-    spark = words.sparkSession
-    return words.select(column).distinct().withColumn("ids", fold_expression(F.col(column), rank_map_column(spark, table)))
-
+    return words.select(column).distinct().withColumn("ids", fold_expression(F.col(column), RankColumns(table)))
 
-def decode_native(ids: Column, table: dict[bytes, int], spark: SparkSession) -> Column:
-    """The binary pieces of ``ids`` concatenated, by Spark functions over a literal map."""
-    import json
 
-    by_id = F.from_json(F.lit(json.dumps({str(v): k.hex().upper() for k, v in table.items()})), "map<string,string>")
-    return F.unhex(F.array_join(F.transform(ids, lambda i: F.try_element_at(by_id, i.cast("string"))), ""))
+def decode_native(ids: Column, table: dict[bytes, int]) -> Column:
+    """The binary pieces of ``ids`` concatenated, by Spark functions over a literal array with a piece for each id."""
+    by_id = {i: p.hex().upper() for p, i in table.items()}
+    pieces_ = F.from_json(F.lit(json.dumps([by_id.get(i, "") for i in range(max(by_id, default=-1) + 1)])), "array<string>")
+    return F.unhex(F.array_join(F.transform(ids, lambda i: F.get(pieces_, i)), ""))

@@ -165,7 +165,7 @@ def test_native_fold(spark):
     words = [w for w in (b"the", b"lower", b"ing", b"a", b"") ]
     need = {p: r for p, r in table.items() if any(p in w for w in words)}
     out = byte_bpe.encode_words_native(spark.createDataFrame([(w,) for w in words], "word binary"), need)
-    got = {bytes(r["word"]): r["ids"] for r in out.withColumn("back", byte_bpe.decode_native(F.col("ids"), need, spark)).collect()}
+    got = {bytes(r["word"]): r["ids"] for r in out.withColumn("back", byte_bpe.decode_native(F.col("ids"), need)).collect()}
     want = dict(zip(words, byte_bpe.fold_words(words), strict=True))
     assert {k: list(v) for k, v in got.items()} == {k: v.tolist() for k, v in want.items()}
 
