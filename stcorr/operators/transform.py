@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from stcorr.corpus import bases, load
 from stcorr.functions.units import coarser_time, time_unit
+from stcorr.operators.profile import Imputer
 
 STATE = ("cnt", "nn", "nzero", "s", "ss", "mn", "mx")
 
@@ -17,8 +18,14 @@ def _merge() -> list[Column]:
     return [F.sum(c).alias(c) for c in ("cnt", "nn", "nzero", "s", "ss")] + [F.min("mn").alias("mn"), F.max("mx").alias("mx")]
 
 
-def base_state(rows: DataFrame, measures: tuple[str, ...]) -> DataFrame:
-    """(ds, day, nation, attr) states of one base: aggregated wide first, so nothing is multiplied before the shuffle."""
+def base_state(rows: DataFrame, measures: tuple[str, ...], imputers: dict[str, Imputer] | None = None) -> DataFrame:
+    """(ds, day, nation, attr) states of one base: aggregated wide first, so nothing is multiplied before the shuffle.
+
+    ``imputers``: what a user plugs in for missing raw values of a measure, before they are aggregated.
+    """
+    for name, fill in (imputers or {}).items():
+        if name in measures:
+            rows = fill(rows, name)
     aggs = [F.count("*").alias("cnt")]
     for m in measures:
         v = F.col(m).cast("double")
@@ -28,12 +35,18 @@ def base_state(rows: DataFrame, measures: tuple[str, ...]) -> DataFrame:
     return wide.select("ds", "day", "nation", F.explode(F.array(*parts)).alias("x")).select("ds", "day", "nation", "x.*")
 
 
-def finest_state(spark: SparkSession, sf_dir: str, only: tuple[str, ...] | None = None) -> DataFrame:
-    """The states of the whole corpus by day and nation; ``only`` keeps some tables."""
-    out = reduce(DataFrame.unionByName, [base_state(df, m) for df, m in bases(spark, sf_dir)])
+def finest_state(spark: SparkSession, sf_dir: str, only: tuple[str, ...] | None = None, imputers: dict[str, Imputer] | None = None) -> DataFrame:
+    """The states of the whole corpus by day and nation; ``only`` keeps some tables, ``imputers`` fill raw values by measure."""
+    out = reduce(DataFrame.unionByName, [base_state(df, m, imputers) for df, m in bases(spark, sf_dir)])
     return out.where(F.col("ds").isin(*only)) if only else out
 
 
+def key_accounts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of every logical table, and those whose time or place is null and so align with nothing on that key."""
+    parts = [df.groupBy("ds").agg(F.count("*").alias("n_rows"), F.count_if(F.col("day").isNull()).alias("null_time"), F.count_if(F.col("nation").isNull()).alias("null_place")) for df, _ in bases(spark, sf_dir)]
+    return reduce(DataFrame.unionByName, parts)
+
+
 def crosswalk(spark: SparkSession, sf_dir: str) -> DataFrame:
     """nation number to the names of its nation and region; as small as the dimension tables are."""
     n, r = load(spark, sf_dir, "nation"), load(spark, sf_dir, "region")

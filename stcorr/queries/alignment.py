@@ -156,6 +156,23 @@ def p_planted(spark, d):
     return planted(spark, d).select("unit", "ds", "var", clean(F.col("v")).alias("v"))
 
 
+@query("p_key_accounts", f"with {FACTS}, m as (select ds, min(attr) a from facts group by ds) select ds, count(*)::bigint n_rows, count(*) filter (d is null)::bigint null_time, count(*) filter (nk is null)::bigint null_place from facts join m using (ds) where attr = a group by ds")
+def p_key_accounts(spark, d):
+    """Rows without a time or a place, by logical table."""
+    return T.key_accounts(spark, d)
+
+
+_FILLED = "filled as (select ds, d, nk, attr, case when attr = 'l_quantity' then coalesce(nullif(v, 1), 0) else v end v from facts)"
+
+
+@query("p_imputed", f"with {FACTS}, {_FILLED} select ds, count(*) filter (v = 0)::bigint zeros, {rnd('sum(v)', 2)} s from filled where attr = 'l_quantity' group by ds")
+def p_imputed(spark, d):
+    """An imputer plugged into the profiler: quantities of 1 count as missing and are filled with zero before any aggregate."""
+    fill = lambda rows, c: P.impute_zero(rows.withColumn(c, F.nullif(F.col(c), F.lit(1.0))), c)
+    state = T.finest_state(spark, d, imputers={"l_quantity": fill}).where("attr = 'l_quantity'")
+    return state.groupBy("ds").agg(F.sum("nzero").alias("zeros"), clean(F.sum("s"), 2).alias("s"))
+
+
 @query("p_base_rows", f"with {FACTS} select ds, count(*) filter (attr = a)::bigint n from facts join (select ds, min(attr) a from facts group by ds) using (ds) group by ds")
 def p_base_rows(spark, d):
     out = None

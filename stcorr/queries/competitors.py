@@ -14,7 +14,7 @@ from stcorr.operators import correlate as C
 from stcorr.operators import discover as D
 from stcorr.operators import transform as T
 from stcorr.queries.base import FACTS, JOINABLE, KEYS, ORACLES, cells_sql, p_sql, pairs_sql, query, r_sql, rnd
-from stcorr.queries.correlation import ID, cells, corrs
+from stcorr.queries.correlation import ID, cells, corrs, keys
 from stcorr.sources.store import checkpointed
 
 PAIR = list(C.PAIR)
@@ -29,7 +29,7 @@ est as (select ds_x, var_x, ds_y, var_y, n, case when sxx > 1e-11 * qx and syy >
 
 
 def _keys(spark, d, time="month"):
-    return checkpointed(D.keys_of(cells(spark, d, "TS", time)))
+    return keys(spark, d, "TS", time)
 
 
 def _estimates(spark, d, k, time="month"):

@@ -17,9 +17,25 @@ X, Y = ("ord_staF", "mean_o_totalprice"), ("ship_RF", "mean_l_extendedprice")
 ID = "ds_x, var_x, ds_y, var_y"
 
 
+_offline: dict[tuple, object] = {}
+
+
+def offline(spark, key, make):
+    """A product of the offline stage: made and stored once per application, read by every query after that."""
+    key = (spark.sparkContext.applicationId, *key)
+    if key not in _offline:
+        _offline[key] = checkpointed(make())
+    return _offline[key]
+
+
 def cells(spark, d, kind="TS", time="month", space="nation"):
     """Aligned cells as the offline stage stores them."""
-    return checkpointed(corpus_cells(spark, d, kind, time, space))
+    return offline(spark, ("cells", d, kind, time, space), lambda: corpus_cells(spark, d, kind, time, space))
+
+
+def keys(spark, d, kind="TS", time="month", space="nation"):
+    """Their distinct keys."""
+    return offline(spark, ("keys", d, kind, time, space), lambda: D.keys_of(cells(spark, d, kind, time, space)))
 
 
 def corrs(spark, d, overlap=10, kind="TS", time="month", space="nation", sums=C.pair_sums):

@@ -7,9 +7,8 @@ from pyspark.sql import functions as F
 
 from stcorr.functions.stats import clean
 from stcorr.operators import discover as D
-from stcorr.operators.transform import corpus_cells
-from stcorr.sources.store import checkpointed
 from stcorr.queries.base import JOINABLE, KEYS, cells_sql, query, rnd
+from stcorr.queries.correlation import keys
 
 PROBE = "ord_pri1"
 _HEAD = f"with {cells_sql()}, {KEYS}"
@@ -17,10 +16,6 @@ _HEAD = f"with {cells_sql()}, {KEYS}"
 
 
 
-def keys(spark, d, kind="TS", time="month", space="nation"):
-    return checkpointed(D.keys_of(corpus_cells(spark, d, kind, time, space)))
-
-
 @query("j_postings", f"{_HEAD} select unit, list_sort(list(ds)) tables, count(*)::bigint len from keys group by unit")
 def j_postings(spark, d):
     return D.postings(keys(spark, d)).select("unit", "tables", F.col("len").cast("long").alias("len"))

@@ -48,6 +48,13 @@ def s_incremental_profile(spark, d):
     return st.groupBy("event_type").agg(F.count("*").alias("n_keys"), clean(F.avg(F.col("s") / F.col("cnt"))).alias("mean"))
 
 
+@query("s_incremental_postings", "select ts::date || '|' || c_nationkey unit, list_sort(list(distinct 'ev_' || event_type)) tables from events join customer on user_id = c_custkey group by 1")
+def s_incremental_postings(spark, d):
+    """Posting lists that grow with every micro-batch."""
+    nations = load(spark, d, "customer").select(F.col("c_custkey").alias("user_id"), F.col("c_nationkey").alias("nation"))
+    return I.postings_by_batch(_stream(spark, d), nations)
+
+
 @query("s_dedup", "select event_id, event_type from events")
 def s_dedup(spark, d):
     """One in a hundred events arrives twice."""

@@ -72,6 +72,16 @@ def state_by_batch(stream: DataFrame, nations: DataFrame) -> DataFrame:
     return parts.groupBy("event_type", "day", "nation").agg(*[F.sum(c).alias(c) for c in ("cnt", "s", "ss")])
 
 
+def postings_by_batch(stream: DataFrame, nations: DataFrame) -> DataFrame:
+    """The inverted index as it grows: a micro-batch adds its distinct (unit, table) keys, lists are unions of them."""
+
+    def each(df: DataFrame, i: int, out: str) -> None:
+        placed = df.join(nations, "user_id").select(F.concat_ws("|", F.date_format("ts", "yyyy-MM-dd"), "nation").alias("unit"), F.concat(F.lit("ev_"), "event_type").alias("ds"))
+        _by_batch(placed.distinct(), i, out)
+
+    return run_to_table(stream, "append", each).groupBy("unit").agg(F.array_sort(F.collect_set("ds")).alias("tables"))
+
+
 def deduplicated(stream: DataFrame) -> DataFrame:
     """Each event once within the watermark."""
     return run_to_table(stream.dropDuplicatesWithinWatermark(["event_id"]), "append", _by_batch).drop("batch")
