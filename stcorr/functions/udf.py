@@ -2,7 +2,7 @@
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import SparkSession
+from pyspark.sql import Row, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -29,6 +29,23 @@ class ThresholdGrid:
             yield i, x if direction >= 0 else high + low - x
 
 
+@F.udtf(returnType="node string, community string")
+class Communities:
+    """Communities of the edges (src, dst, w) of one partition of a table argument, each named by one of its nodes."""
+
+    def __init__(self):
+        self.edges = []
+
+    def eval(self, row: Row):
+        self.edges.append((row["src"], row["dst"], row["w"]))
+
+    def terminate(self):
+        from stcorr.operators.graph import louvain_frame
+
+        if self.edges:
+            yield from sorted(louvain_frame(*(np.array(x) for x in zip(*self.edges, strict=True))).items())
+
+
 def pearson_policy(policy: str):
     """Grouped aggregate over (x, y) with nulls under a policy; a reference for tests, not the production path."""
     @F.pandas_udf("double")
@@ -50,4 +67,5 @@ def register_functions(spark: SparkSession) -> None:
     """Names for SQL."""
     spark.udtf.register("expand_keys", ExpandKeys)
     spark.udtf.register("threshold_grid", ThresholdGrid)
+    spark.udtf.register("communities", Communities)
     spark.sql("create or replace temporary function unit_quarter(t date) returns string return concat(date_format(t, 'yyyy'), '-Q', quarter(t))")

@@ -170,11 +170,11 @@ def distill(corrs: DataFrame, signals: list[Signal] | None = None, sigma: float
     signals = signals or [SIGNALS["abs_r"], SIGNALS["n"], SIGNALS["p"]]
     corrs = kept(corrs)
     best = select_thresholds(corrs, signals, sigma).first()
-    kept = signed(corrs, signals)
+    chosen = signed(corrs, signals)
     if best is not None:
         for s, t in zip(signals, best["tau"], strict=True):
-            kept = kept.where(F.col(f"g_{s.name}") >= t * s.direction - 1e-12)
-    return louvain(build_graph(kept))
+            chosen = chosen.where(F.col(f"g_{s.name}") >= t * s.direction - 1e-12)
+    return louvain(build_graph(chosen))
 
 
 def cluster_summary(corrs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -10,7 +10,7 @@ from stcorr.operators import correlate as C
 from stcorr.operators import discover as D
 from stcorr.operators import gram as G
 from stcorr.operators.transform import corpus_cells
-from stcorr.sources.store import checkpointed
+from stcorr.sources.store import checkpointed, stands
 from stcorr.queries.base import FACTS, JOINABLE, KEYS, cells_sql, p_sql, pairs_sql, query, r_sql, rnd
 
 X, Y = ("ord_staF", "mean_o_totalprice"), ("ship_RF", "mean_l_extendedprice")
@@ -23,7 +23,7 @@ _offline: dict[tuple, object] = {}
 def offline(spark, key, make):
     """A product of the offline stage: made and stored once per application, read by every query after that."""
     key = (spark.sparkContext.applicationId, *key)
-    if key not in _offline:
+    if key not in _offline or not stands(_offline[key]):
         _offline[key] = checkpointed(make())
     return _offline[key]
 

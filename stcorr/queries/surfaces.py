@@ -66,6 +66,18 @@ def u_threshold_grid(spark, d):
     return spark.sql("select * from threshold_grid(0.0D, 1.0D, 4, 1)")
 
 
+@query("u_communities")
+def u_communities(spark, d):
+    """Communities of every family of tables, by a table function over partitions of the edges."""
+    from stcorr.operators.graph import build_graph
+    from stcorr.queries.distillation import survivors
+
+    udf.register_functions(spark)
+    edges = build_graph(survivors(spark, d)).withColumn("family", F.split("src", "_")[0])
+    edges.createOrReplaceTempView("_family_edges")
+    return spark.sql("select * from communities(table(_family_edges) partition by family)")
+
+
 @query("u_sql_function", "select strftime(o_orderdate, '%Y') || '-Q' || quarter(o_orderdate) q, count(*)::bigint n from orders group by 1")
 def u_sql_function(spark, d):
     udf.register_functions(spark)

@@ -34,12 +34,24 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return out
 
 
+def _folder(df: DataFrame):
+    """The file system and the path of a ``checkpointed`` table."""
+    spark = df.sparkSession
+    path = spark._jvm.org.apache.hadoop.fs.Path(df._stored_at)
+    return path.getFileSystem(spark._jsc.hadoopConfiguration()), path
+
+
+def stands(df: DataFrame) -> bool:
+    """Whether the folder of a ``checkpointed`` table is still there."""
+    system, path = _folder(df)
+    return system.exists(path)
+
+
 def discard(*tables: DataFrame) -> None:
     """Deletes the folders of ``checkpointed`` tables that no plan still to run reads."""
     for df in tables:
-        spark = df.sparkSession
-        path = spark._jvm.org.apache.hadoop.fs.Path(df._stored_at)
-        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        system, path = _folder(df)
+        system.delete(path, True)
 
 
 #: Bytes up to which a table is broadcast; a row counts as a hash table holds it.
