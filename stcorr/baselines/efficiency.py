@@ -11,7 +11,7 @@ from stcorr.baselines.minhash import candidates, exact_overlaps
 from stcorr.baselines.sketch import build_sketch, sketch_corr
 from stcorr.metrics import StageTimer
 from stcorr.operators import correlate as C
-from stcorr.operators.discover import build_index, calibrate_gamma, choose, costs, discover, discover_exhaustive, discover_hybrid, discover_index, keys_of, pairs_by_lists, pairs_by_matrix
+from stcorr.operators.discover import build_index, calibrate_gamma, choose, costs, discover, discover_exhaustive, discover_hybrid, discover_index, keys_of, named_pairs, pairs_by_lists, pairs_by_matrix
 from stcorr.operators.gram import gram_sums
 from stcorr.operators.profile import profile_variables
 from stcorr.sources.store import checkpointed, discard, kept, sized
@@ -29,11 +29,44 @@ def our_pipeline(cells: DataFrame, overlap: int, strategy: str = "cost", vectori
 
 
 def _joined_tables(cells: DataFrame, joinable: DataFrame) -> DataFrame:
-    """(ds_x, ds_y, unit, x, y): the inner join of every joinable pair of tables, variables as maps."""
-    wide = cells.where("v is not null").groupBy("ds", "unit").agg(F.map_from_entries(F.collect_list(F.struct("var", "v"))).alias("values"))
-    x = wide.select(F.col("ds").alias("ds_x"), "unit", F.col("values").alias("x"))
-    y = wide.select(F.col("ds").alias("ds_y"), "unit", F.col("values").alias("y"))
-    return x.join(y, "unit").where("ds_x < ds_y").join(sized(joinable).select("ds_x", "ds_y"), ["ds_x", "ds_y"], "left_semi")
+    """(ds_x, ds_y, vars_x, vars_y, x, y): the inner join of every joinable pair of tables, a row per shared unit.
+
+    ``x`` and ``y`` are arrays of values in the order of ``vars_x`` and ``vars_y``; a missing value is null.
+    """
+    names = sized(cells.groupBy("ds").agg(F.array_sort(F.collect_set("var")).alias("vars")), 512)
+    wide = cells.groupBy("ds", "unit").agg(F.map_from_entries(F.collect_list(F.struct("var", "v"))).alias("m")).join(names, "ds")
+    wide = wide.select("ds", "unit", "vars", F.transform("vars", lambda v: F.try_element_at("m", v)).alias("values"))
+    x, y = (wide.select("unit", F.col("ds").alias(f"ds_{s}"), F.col("vars").alias(f"vars_{s}"), F.col("values").alias(s)) for s in "xy")
+    return x.join(y, "unit").where("ds_x < ds_y").join(sized(joinable).select("ds_x", "ds_y"), ["ds_x", "ds_y"], "left_semi").drop("unit")
+
+
+def _matrix_rows(v: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Matched values and coefficient of every column of ``v`` with every column of ``w``, as matrix products."""
+    m, o = (~np.isnan(v)).astype(float), (~np.isnan(w)).astype(float)
+    centre = lambda a, has: np.where(has > 0, a - np.where(has > 0, a, 0).sum(0) / np.maximum(has.sum(0), 1), 0)
+    v, w = centre(v, m), centre(w, o)
+    n, sx, sy, sxx, syy, sxy = m.T @ o, v.T @ o, m.T @ w, (v * v).T @ o, m.T @ (w * w), v.T @ w
+    p, q = n * sxx - sx * sx, n * syy - sy * sy
+    with np.errstate(divide="ignore", invalid="ignore"):
+        r = np.where((n > 1) & (p > 1e-11 * n * sxx) & (q > 1e-11 * n * syy), (n * sxy - sx * sy) / np.sqrt(p * q), np.nan)
+    return n.astype(int), r
+
+
+def _scalar_rows(v: np.ndarray, w: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The same, one pair of columns and one value after the other."""
+    n, r = np.zeros((v.shape[1], w.shape[1]), int), np.full((v.shape[1], w.shape[1]), np.nan)
+    for i in range(v.shape[1]):
+        for j in range(w.shape[1]):
+            both = [(p, q) for p, q in zip(v[:, i].tolist(), w[:, j].tolist(), strict=True) if p == p and q == q]
+            k = n[i, j] = len(both)
+            mp, mq = (sum(z) / k for z in zip(*both, strict=True)) if k else (0.0, 0.0)
+            ss = tt = st = 0.0
+            for p, q in both:
+                p, q = p - mp, q - mq
+                ss, tt, st = ss + p * p, tt + q * q, st + p * q
+            if k > 1 and ss > 1e-11 * max(k * mp * mp, ss) and tt > 1e-11 * max(k * mq * mq, tt):
+                r[i, j] = st / (ss * tt) ** 0.5
+    return n, r
 
 
 def table_pair_correlations(joined: DataFrame, vectorised: bool) -> DataFrame:
@@ -44,35 +77,13 @@ def table_pair_correlations(joined: DataFrame, vectorised: bool) -> DataFrame:
     """
 
     def work(frame: pd.DataFrame) -> pd.DataFrame:
-        a, b = pd.DataFrame([dict(x) for x in frame["x"]]), pd.DataFrame([dict(y) for y in frame["y"]])
-        rows = []
-        if vectorised:
-            v, w = a.to_numpy(float), b.to_numpy(float)
-            m, o = (~np.isnan(v)).astype(float), (~np.isnan(w)).astype(float)
-            v, w = np.nan_to_num(v - np.nanmean(v, 0)), np.nan_to_num(w - np.nanmean(w, 0))
-            n, sx, sy, sxx, syy, sxy = m.T @ o, v.T @ o, m.T @ w, (v * v).T @ o, m.T @ (w * w), v.T @ w
-            with np.errstate(divide="ignore", invalid="ignore"):
-                p, q = n * sxx - sx * sx, n * syy - sy * sy
-                r = np.where((p > 1e-11 * n * sxx) & (q > 1e-11 * n * syy), (n * sxy - sx * sy) / np.sqrt(p * q), np.nan)
-            rows = [(x, y, int(n[i, j]), r[i, j]) for i, x in enumerate(a.columns) for j, y in enumerate(b.columns)]
-        else:
-            for x in a.columns:
-                for y in b.columns:
-                    s = t = ss = tt = st = 0.0
-                    both = [(p, q) for p, q in zip(a[x].tolist(), b[y].tolist(), strict=True) if p == p and q == q]
-                    k = len(both)
-                    mp, mq = (sum(z) / k for z in zip(*both, strict=True)) if k else (0.0, 0.0)
-                    for p, q in both:
-                        p, q = p - mp, q - mq
-                        s, t, ss, tt, st = s + p, t + q, ss + p * p, tt + q * q, st + p * q
-                    flat = k < 2 or ss <= 1e-11 * max(k * mp * mp, ss) or tt <= 1e-11 * max(k * mq * mq, tt)
-                    rows.append((x, y, k, float("nan") if flat else (k * st - s * t) / ((k * ss - s * s) * (k * tt - t * t)) ** 0.5))
-        out = pd.DataFrame(rows, columns=["var_x", "var_y", "n", "r"])
-        out.insert(0, "ds_y", frame["ds_y"].iloc[0])
-        out.insert(0, "ds_x", frame["ds_x"].iloc[0])
-        return out[out["n"] > 0]
-
-    out = joined.groupBy("ds_x", "ds_y").applyInPandas(work, "ds_x string, ds_y string, var_x string, var_y string, n long, r double")
+        v, w = (np.array(frame[s].tolist(), float) for s in "xy")
+        n, r = (_matrix_rows if vectorised else _scalar_rows)(v, w)
+        i, j = np.nonzero(n)
+        a, b = (np.array(list(frame[f"vars_{s}"].iloc[0]), object) for s in "xy")
+        return pd.DataFrame({"ds_x": frame["ds_x"].iloc[0], "var_x": a[i], "ds_y": frame["ds_y"].iloc[0], "var_y": b[j], "n": n[i, j], "r": r[i, j]})
+
+    out = joined.groupBy("ds_x", "ds_y").applyInPandas(work, "ds_x string, var_x string, ds_y string, var_y string, n long, r double")
     return out.withColumn("r", F.nanvl("r", F.lit(None).cast("double")))
 
 
@@ -97,7 +108,8 @@ def stage_times(cells: DataFrame, overlap: int, gamma: float | None = None) -> d
     keys = checkpointed(keys_of(cells))
     index = build_index(keys)
     gamma = calibrate_gamma(index) if gamma is None else gamma
-    joinable = _timed(t, "ours.filter", discover_hybrid(keys, overlap, gamma, index=index))
+    with t.stage("ours.filter"):
+        joinable = checkpointed(discover_hybrid(None, overlap, gamma, index=index))
     sums = _timed(t, "ours.materialise", C.pair_sums(C.centred(cells, prof), joinable))
     done = _timed(t, "ours.correlate", C.finish(sums, prof, joinable))
     listed = _timed(t, "naive.filter", discover_index(keys, overlap))
@@ -112,16 +124,17 @@ def stage_times(cells: DataFrame, overlap: int, gamma: float | None = None) -> d
 def discovery_times(cells: DataFrame, overlap: int, gamma: float | None = None, rounds: int = 3) -> dict[str, float]:
     """Median seconds of each way to find joinable pairs over stored keys and a stored index, without materialising joins.
 
-    The inverted index is an offline product and not timed; ``index`` unfolds its lists for all tables, ``exhaustive``
-    joins all keys with all keys, ``cost`` estimates, chooses, and finds.
+    The inverted index with its sample is an offline product and not timed. ``index`` unfolds the lists of all tables,
+    ``exhaustive`` joins all keys with all keys, ``cost`` estimates, chooses, and finds.
     """
     keys = checkpointed(keys_of(cells))
     index = build_index(keys)
     gamma = calibrate_gamma(index) if gamma is None else gamma
+    ranks = [r["rank"] for r in index.tables.select("rank").collect()]
     ways = {
-        "index": lambda: discover_index(keys, overlap),
+        "index": lambda: named_pairs(index, pairs_by_lists(index, ranks), overlap),
         "exhaustive": lambda: discover_exhaustive(keys, overlap),
-        "cost": lambda: discover_hybrid(keys, overlap, gamma, index=index),
+        "cost": lambda: discover_hybrid(None, overlap, gamma, index=index),
     }
     took: dict[str, list[float]] = {name: [] for name in ways}
     for _ in range(rounds):
@@ -168,10 +181,10 @@ def cost_accuracy(cells: DataFrame, overlap: int, tables: list[str], gamma: floa
     keys = checkpointed(keys_of(cells))
     index = build_index(keys)
     gamma = calibrate_gamma(index) if gamma is None else gamma
-    model = checkpointed(choose(costs(keys, overlap, gamma, index=index)))
+    model = checkpointed(choose(costs(None, overlap, gamma, index=index)))
     spark, rows = cells.sparkSession, []
     for name in tables:
-        one = checkpointed(model.where(F.col("ds") == name).select("rank"))
+        one = [r["rank"] for r in model.where(F.col("ds") == name).select("rank").collect()]
         t = StageTimer()
         for way, run in (("index", pairs_by_lists), ("exhaustive", pairs_by_matrix)):
             t.run(way, run(index, one))

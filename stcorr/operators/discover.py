@@ -80,30 +80,44 @@ def sampled(keys: DataFrame, fraction: float) -> DataFrame:
 
 @dataclass(frozen=True)
 class Index:
-    """The stored inverted index of a corpus: tables by rank in the processing order, and for each unit its tables' ranks.
+    """The stored inverted index of a corpus, with what the cost model asks of it: an offline product.
 
-    ``tables``: ds, k, rank (fewest keys first). ``lists``: unit, ranks (sorted, each a table with the unit). ``count``
-    and ``units`` are the numbers of tables and of units.
+    ``tables``: ds, k, rank (fewest keys first), the lengths sum_l of its posting lists, and sum_ls of those in the
+    sample. ``lists``: unit, ranks (sorted, each a table with the unit). ``sample``: pairs of ranks i < j with the
+    sampled units c that they share. ``count`` and ``units`` are the numbers of tables and of units.
     """
 
     tables: DataFrame
     lists: DataFrame
+    sample: DataFrame
     count: int
     units: int
+    share: float
 
 
-def build_index(keys: DataFrame) -> Index:
-    """One shuffle by unit; ranks instead of names, so that pairs of tables are pairs of small numbers later on."""
-    tables = checkpointed(table_sizes(keys))
-    count = tables.count()
-    ranked = keys.join(small(tables.select("ds", "rank"), count), "ds")
-    lists = checkpointed(ranked.groupBy("unit").agg(F.array_sort(F.collect_list("rank")).alias("ranks")))
-    return Index(tables, lists, count, lists.count())
+def sample_share(units: int, fraction: float | None) -> float:
+    """The share of units for estimates: the given one, or what gives about ``SAMPLE_UNITS``."""
+    return fraction if fraction is not None else min(1.0, SAMPLE_UNITS / max(units, 1))
 
 
-def sample_share(index: Index, fraction: float | None) -> float:
-    """The share of units for estimates: the given one, or what gives about ``SAMPLE_UNITS``."""
-    return fraction if fraction is not None else min(1.0, SAMPLE_UNITS / max(index.units, 1))
+def build_index(keys: DataFrame, fraction: float | None = None) -> Index:
+    """One shuffle by unit; ranks instead of names, so that pairs of tables are pairs of small numbers later on.
+
+    Lengths of posting lists are summed over all units; only a sample of units, of bounded size unless ``fraction`` says
+    otherwise, is unfolded to pairs.
+    """
+    sizes = checkpointed(table_sizes(keys))
+    count = sizes.count()
+    ranked = keys.join(small(sizes.select("ds", "rank"), count), "ds")
+    lists = checkpointed(ranked.groupBy("unit").agg(F.array_sort(F.collect_list("rank")).alias("ranks")))
+    units = lists.count()
+    share = sample_share(units, fraction)
+    picked = F.conv(F.substring(F.md5("unit"), 1, 4), 16, 10).cast("int") < int(share * 65536) if share < 1 else F.lit(True)
+    lens = lists.select(F.explode("ranks").alias("rank"), (F.size("ranks") - 1).alias("l"), picked.alias("s"))
+    lens = lens.groupBy("rank").agg(F.sum("l").alias("sum_l"), F.sum(F.when(F.col("s"), F.col("l"))).alias("sum_ls"))
+    tables = checkpointed(sizes.join(lens, "rank", "left"))
+    sample = checkpointed(_pair_counts(sampled(lists, share) if share < 1 else lists))
+    return Index(tables, lists, sample, count, units, share)
 
 
 def _pair_counts(lists: DataFrame) -> DataFrame:
@@ -120,29 +134,20 @@ def index_cost(gamma: float) -> Column:
     return F.lit(float(gamma)) * (F.col("k") + F.coalesce("sum_l", F.lit(0))) + joins
 
 
-def costs(keys: DataFrame, overlap: int, gamma: float = 1.0, fraction: float | None = None, scaling: str = "inverse", index: Index | None = None, lookup: Callable[[float], Column] = index_cost) -> DataFrame:
+def costs(keys: DataFrame | None, overlap: int, gamma: float = 1.0, fraction: float | None = None, scaling: str = "inverse", index: Index | None = None, lookup: Callable[[float], Column] = index_cost) -> DataFrame:
     """For each table: exact cost of joining all later tables, and estimated cost of the index way, in probe steps.
 
     ``c_all`` is k * (tables behind it): in the processing order every later table is larger, so the smaller side of each
     join is the table itself. ``c_index`` is gamma * (k + lengths of its posting lists) plus the joins with the
-    tables estimated to be joinable. Only a sample of units is unfolded to pairs for the estimate, of bounded size
-    unless ``fraction`` says otherwise; lengths come from the lists as they are.
+    tables estimated to be joinable from the sampled units. ``fraction`` is for an index that is built here.
     """
-    ix = index or build_index(keys)
-    share = sample_share(ix, fraction)
-    some = sampled(ix.lists, share) if share < 1 else ix.lists
-    length = F.size("ranks") - 1
-    lens = ix.lists.select(F.explode("ranks").alias("rank"), length.alias("l"), (F.conv(F.substring(F.md5("unit"), 1, 4), 16, 10).cast("int") < int(share * 65536)).alias("s") if share < 1 else F.lit(True).alias("s"))
-    full = checkpointed(lens.groupBy("rank").agg(F.sum("l").alias("sum_l"), F.sum(F.when(F.col("s"), F.col("l"))).alias("sum_ls")))
-    facts = small(full, ix.count)
-    sizes = ix.tables.select("rank", "k")
-    x = _pair_counts(some).join(facts.withColumnRenamed("rank", "i"), "i")
-    x = x.join(small(sizes.select(F.col("rank").alias("i"), F.col("k").alias("ki")), ix.count), "i").join(small(sizes.select(F.col("rank").alias("j"), F.col("k").alias("kj")), ix.count), "j")
+    ix = index or build_index(keys, fraction)
+    side = lambda r, *more: small(ix.tables.select(F.col("rank").alias(r), F.col("k").alias(f"k{r}"), *more), ix.count)
+    x = ix.sample.join(side("i", "sum_l", "sum_ls"), "i").join(side("j"), "j")
     up = F.col("sum_l") / F.col("sum_ls")
     est = F.col("c") * (up if scaling == "inverse" else 1 / up)
     j = x.where(est >= overlap).groupBy(F.col("i").alias("rank")).agg(F.count("*").alias("est_joinable"), F.avg(F.least("ki", "kj")).alias("mean_cost"))
-    out = ix.tables.join(facts, "rank", "left").join(j, "rank", "left")
-    return out.select(
+    return ix.tables.join(j, "rank", "left").select(
         "ds", "k", "rank", (F.col("k") * (F.lit(ix.count) - F.col("rank"))).alias("c_all"), F.coalesce("sum_l", F.lit(0)).alias("sum_l"), F.coalesce("est_joinable", F.lit(0)).alias("est_joinable"),
         F.coalesce("mean_cost", F.lit(0.0)).alias("mean_cost"), lookup(gamma).alias("c_index"),
     )
@@ -153,91 +158,93 @@ def choose(cost: DataFrame) -> DataFrame:
     return cost.withColumn("strategy", F.when(F.col("c_index") < F.col("c_all"), F.lit("index")).otherwise(F.lit("exhaustive")))
 
 
-def pairs_by_lists(index: Index, chosen: DataFrame) -> DataFrame:
+def pairs_by_lists(index: Index, chosen: list[int]) -> DataFrame:
     """(i, j, c) of the tables whose ranks are ``chosen``, each with all later tables that its posting lists name."""
-    flags = index.tables.join(small(chosen, index.count), "rank", "left_semi").agg(F.array_sort(F.collect_list("rank")).alias("mine"))
-    mine = F.broadcast(flags)  # one row with a number per table
-    own = index.lists.where(F.size("ranks") > 1).join(mine).withColumn("own", F.array_intersect("ranks", "mine"))
+    if len(chosen) == index.count:
+        return _pair_counts(index.lists)
+    mine = index.lists.sparkSession.createDataFrame([(sorted(chosen),)], "mine array<int>")
+    own = index.lists.where(F.size("ranks") > 1).join(F.broadcast(mine)).withColumn("own", F.array_intersect("ranks", "mine"))  # one row
     pair = F.expr("explode(flatten(transform(own, a -> transform(filter(ranks, b -> b > a), b -> (cast(a as bigint) << 32) | b))))")
     counted = own.where(F.size("own") > 0).select(pair.alias("p")).groupBy("p").agg(F.count("*").alias("c"))
     return counted.select(F.shiftright("p", 32).cast("int").alias("i"), F.col("p").bitwiseAND((1 << 32) - 1).cast("int").alias("j"), "c")
 
 
-def pairs_by_matrix(index: Index, chosen: DataFrame) -> DataFrame:
+def pairs_by_matrix(index: Index, chosen: list[int]) -> DataFrame:
     """(i, j, c) of the tables whose ranks are ``chosen``, each held against every later table, shared unit or not.
 
     A block of units by tables is a matrix of zeros and ones, and its product with itself counts all pairs of tables at
     once. A task adds up the counts of all its blocks, for so many chosen tables at a time that they stay within
     ``MATRIX_CELLS`` numbers; a unit costs the same however many tables have it.
     """
-    n, wanted = index.count, np.array(sorted(r["rank"] for r in chosen.collect()), np.int64)  # one number per table
+    n, wanted = index.count, np.array(sorted(chosen), np.int64)
     step = max(1, MATRIX_CELLS // max(n, 1))
     groups = [wanted[k : k + step] for k in range(0, len(wanted), step)]
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total: dict[int, np.ndarray] = {}
         for batch in batches:
-            ranks, which = batch.column("ranks"), batch.column("g").to_numpy()
+            which, ranks = batch.column("g").to_numpy(), batch.column("ranks")
             offsets, flat = ranks.offsets.to_numpy(), ranks.values.to_numpy()
             for g in np.unique(which).tolist():
                 rows = np.flatnonzero(which == g)
-                mine = groups[g]
-                for k in range(0, len(rows), max(1, MATRIX_CELLS // max(n, 1))):
-                    some = rows[k : k + max(1, MATRIX_CELLS // max(n, 1))]
+                for k in range(0, len(rows), step):
+                    some = rows[k : k + step]
+                    size = offsets[some + 1] - offsets[some]
+                    at = np.repeat(offsets[some] - np.concatenate([[0], np.cumsum(size)[:-1]]), size) + np.arange(size.sum())
                     has = np.zeros((len(some), n + 1), np.float32)
-                    for at, i in enumerate(some):
-                        has[at, flat[offsets[i] : offsets[i + 1]]] = 1
-                    counts = has[:, mine].T @ has
-                    total[g] = total.get(g, 0) + counts.astype(np.int64)
+                    has[np.repeat(np.arange(len(some)), size), flat[at]] = 1
+                    total[g] = total.get(g, 0) + (has[:, groups[g]].T @ has).astype(np.int64)
         for g, counts in total.items():
             i, j = np.nonzero(counts)
             i, j, c = groups[g][i], j, counts[i, j]
             later = j > i
             yield pa.RecordBatch.from_arrays([pa.array(i[later], pa.int32()), pa.array(j[later], pa.int32()), pa.array(c[later], pa.int64())], names=["i", "j", "c"])
 
-    dealt = index.lists.where(F.size("ranks") > 1).select(F.explode(F.array(*[F.lit(g) for g in range(len(groups))])).alias("g"), "ranks") if len(groups) > 1 else index.lists.select(F.lit(0).alias("g"), "ranks")
-    if not groups:
-        dealt = dealt.limit(0)
+    lists = index.lists.where(F.size("ranks") > 1) if groups else index.lists.limit(0)
+    dealt = lists.select(F.explode(F.array(*[F.lit(g) for g in range(len(groups))])).alias("g"), "ranks") if len(groups) > 1 else lists.select(F.lit(0).alias("g"), "ranks")
     return dealt.mapInArrow(work, "i int, j int, c long").groupBy("i", "j").agg(F.sum("c").alias("c"))
 
 
 #: Ways to look up joinable tables that the cost model can weigh against joining everything: cost by gamma, pairs of chosen tables.
-DISCOVERY: dict[str, tuple[Callable[[float], Column], Callable[[Index, DataFrame], DataFrame]]] = {"index": (index_cost, pairs_by_lists)}
+DISCOVERY: dict[str, tuple[Callable[[float], Column], Callable[[Index, list[int]], DataFrame]]] = {"index": (index_cost, pairs_by_lists)}
 
 
-def register_discovery(name: str, cost: Callable[[float], Column], pairs: Callable[[Index, DataFrame], DataFrame]) -> None:
+def register_discovery(name: str, cost: Callable[[float], Column], pairs: Callable[[Index, list[int]], DataFrame]) -> None:
     """Adds a way to look up joinable tables: its own cost expression over the columns of ``costs``, and how it counts."""
     DISCOVERY[name] = (cost, pairs)
 
 
-def discover_hybrid(keys: DataFrame, overlap: int, gamma: float = 1.0, fraction: float | None = None, method: str = "index", index: Index | None = None) -> DataFrame:
+def named_pairs(index: Index, counted: DataFrame, overlap: int) -> DataFrame:
+    """(ds_x, ds_y, overlap) of counted pairs of ranks that share enough units."""
+    name = lambda s: small(index.tables.select(F.col("rank").alias(s), F.col("ds").alias(f"ds_{s}")), index.count)
+    named = counted.where(F.col("c") >= overlap).join(name("i"), "i").join(name("j"), "j")
+    return named.select(F.least("ds_i", "ds_j").alias("ds_x"), F.greatest("ds_i", "ds_j").alias("ds_y"), F.col("c").alias("overlap"))
+
+
+def discover_hybrid(keys: DataFrame | None, overlap: int, gamma: float = 1.0, fraction: float | None = None, method: str = "index", index: Index | None = None) -> DataFrame:
     """All joinable pairs; each pair is found by its earlier table, in the way the cost model chose for that table.
 
     Tables for which a look-up is cheaper unfold their posting lists; the others are held against all later tables by
     matrices. Tables with fewer keys than ``overlap`` join with none and are left out of both. The index is built once
-    (or given) and serves the estimate and both ways.
+    (or given) and serves the estimate and both ways; the driver gets the chosen way of each table.
     """
-    ix = index or build_index(keys)
+    ix = index or build_index(keys, fraction)
     lookup, pairs = DISCOVERY[method]
-    how = checkpointed(choose(costs(keys, overlap, gamma, fraction, index=ix, lookup=lookup)).where(F.col("k") >= overlap).select("rank", "strategy"))
-    some = {r["strategy"] for r in how.select("strategy").distinct().collect()}
-    found = [run(ix, how.where(F.col("strategy") == name).select("rank")) for name, run in (("index", pairs), ("exhaustive", pairs_by_matrix)) if name in some]
-    both = (found[0].unionByName(found[1]) if len(found) > 1 else found[0] if found else _pair_counts(ix.lists.limit(0))).where(F.col("c") >= overlap)
-    name = lambda s: small(ix.tables.select(F.col("rank").alias(s), F.col("ds").alias(f"ds_{s}")), ix.count)
-    named = both.join(name("i"), "i").join(name("j"), "j")
-    return named.select(F.least("ds_i", "ds_j").alias("ds_x"), F.greatest("ds_i", "ds_j").alias("ds_y"), F.col("c").alias("overlap"))
+    how = choose(costs(None, overlap, gamma, index=ix, lookup=lookup)).where(F.col("k") >= overlap).select("rank", "strategy").collect()
+    by_way = [(run, [r["rank"] for r in how if r["strategy"] == name]) for name, run in (("index", pairs), ("exhaustive", pairs_by_matrix))]
+    found = [run(ix, ranks) for run, ranks in by_way if ranks] or [pairs_by_matrix(ix, [])]
+    return named_pairs(ix, found[0].unionByName(found[1]) if len(found) > 1 else found[0], overlap)
 
 
-def calibrate_gamma(index: Index, fraction: float | None = None) -> float:
+def calibrate_gamma(index: Index) -> float:
     """Cost of one step of a look-up in steps of joining everything, from timing both ways on the sampled units.
 
     A look-up of a table takes k + (lengths of its lists) steps, joining it with every later table k steps for each.
     Both ways run once before they are timed.
     """
-    share = sample_share(index, fraction)
-    some = checkpointed(sampled(index.lists, share) if share < 1 else index.lists)
-    part = Index(index.tables, some, index.count, some.count())
-    ranks = checkpointed(index.tables.select("rank"))
+    some = checkpointed(sampled(index.lists, index.share) if index.share < 1 else index.lists)
+    part = Index(index.tables, some, index.sample, index.count, some.count(), index.share)
+    ranks = [r["rank"] for r in index.tables.select("rank").collect()]
     row = some.agg(F.sum(F.size("ranks")).alias("k"), F.sum(F.size("ranks") * (F.size("ranks") - 1)).alias("l")).first()
     k_of = some.select(F.explode("ranks").alias("rank")).groupBy("rank").agg(F.count("*").alias("k"))
     joins = k_of.agg(F.sum(F.col("k") * (F.lit(index.count) - F.col("rank"))).alias("j")).first()["j"]
@@ -266,8 +273,8 @@ def discover(keys: DataFrame, overlap: int, strategy: str = "cost", gamma: float
         return discover_exhaustive(keys, overlap)
     if strategy != "cost":
         raise ValueError(f"{strategy} is none of {STRATEGIES}")
-    ix = build_index(keys)
-    return discover_hybrid(keys, overlap, calibrate_gamma(ix, fraction) if gamma is None else gamma, fraction, method, ix)
+    ix = build_index(keys, fraction)
+    return discover_hybrid(None, overlap, calibrate_gamma(ix) if gamma is None else gamma, method=method, index=ix)
 
 
 def spark_cost(keys: DataFrame, width: int = 48) -> DataFrame:

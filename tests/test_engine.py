@@ -81,17 +81,17 @@ def test_both_ways_of_the_hybrid(spark, cells, monkeypatch):
     ix = D.build_index(keys)
     want = {(r["ds_x"], r["ds_y"]): r["overlap"] for r in D.discover_exhaustive(keys, 1).collect()}
     names = {r["rank"]: r["ds"] for r in ix.tables.collect()}
-    ranks = ix.tables.select("rank")
+    ranks = sorted(names)
     pairs = lambda d: {tuple(sorted((names[r["i"]], names[r["j"]]))): r["c"] for r in d.collect()}
     assert pairs(D.pairs_by_lists(ix, ranks)) == want == pairs(D.pairs_by_matrix(ix, ranks))
     monkeypatch.setattr(D, "MATRIX_CELLS", 3 * len(names))
     assert pairs(D.pairs_by_matrix(ix, ranks)) == want
-    half = ranks.where("rank % 2 = 0")
+    half = [r for r in ranks if r % 2 == 0]
     some = {k: v for k, v in want.items() if min((r, n) for r, n in names.items() if n in k)[0] % 2 == 0}
     assert pairs(D.pairs_by_lists(ix, half)) == some == pairs(D.pairs_by_matrix(ix, half))
     asked = []
     monkeypatch.setattr(D, "DISCOVERY", dict(D.DISCOVERY))
-    D.register_discovery("own", lambda gamma: F.lit(-1.0), lambda index, chosen: asked.append(chosen.count()) or D.pairs_by_lists(index, chosen))
+    D.register_discovery("own", lambda gamma: F.lit(-1.0), lambda index, chosen: asked.append(len(chosen)) or D.pairs_by_lists(index, chosen))
     found = D.discover_hybrid(keys, 2, method="own")
     assert {(r["ds_x"], r["ds_y"]): r["overlap"] for r in found.collect()} == {k: v for k, v in want.items() if v >= 2} and asked
     assert D.calibrate_gamma(ix) > 0
@@ -99,8 +99,7 @@ def test_both_ways_of_the_hybrid(spark, cells, monkeypatch):
 
 def test_samples_do_not_grow(spark):
     """The share of sampled units falls with their number; a given share is taken as it is."""
-    ix = D.Index(None, None, 10, 50 * D.SAMPLE_UNITS)
-    assert D.sample_share(ix, None) == 0.02 and D.sample_share(ix, 0.5) == 0.5
+    assert D.sample_share(50 * D.SAMPLE_UNITS, None) == 0.02 and D.sample_share(50 * D.SAMPLE_UNITS, 0.5) == 0.5 and D.sample_share(3, None) == 1
 
 
 def test_policies_equal_outer_join(small):
