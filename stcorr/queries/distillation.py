@@ -146,8 +146,8 @@ def d_versions(spark, d):
     from stcorr.operators.discover import discover_index, keys_of
     from stcorr.operators.transform import corpus_cells
 
-    c = corpus_cells(spark, d)
-    c = checkpointed(c.unionByName(c.where("ds = 'ord_staF'").withColumn("ds", F.lit("ord_staF_copy"))))
+    c = checkpointed(corpus_cells(spark, d))  # once: means that are added up again may differ in the last digit
+    c = c.unionByName(c.where("ds = 'ord_staF'").withColumn("ds", F.lit("ord_staF_copy")))
     found = D.versions(c, discover_index(keys_of(c), 10))
     return found.select("ds_x", "ds_y", clean(F.col("equal")).alias("equal"), clean(F.col("shared")).alias("shared"))
 

@@ -376,3 +376,13 @@ def test_filter_quality(spark, sf):
     rows = {r["jc"]: r for r in QUERIES["q_filter_quality"](spark, sf).collect()}
     assert set(rows) == {0.0, 0.2, 0.4, 0.6} and len({r["tp"] + r["fn"] for r in rows.values()}) == 1
     assert rows[0.0]["fp"] > 0 and rows[0.6]["fn"] > 0
+
+
+def test_a_copy_is_a_version_whatever_the_order_of_sums(spark, sf, monkeypatch):
+    """Cells whose values change in the last digits each time they are computed, as sums over many tasks do."""
+    import random
+
+    again = F.udf(lambda v: None if v is None else v * (1 + random.random() * 1e-12), "double").asNondeterministic()
+    real = T.corpus_cells
+    monkeypatch.setattr(T, "corpus_cells", lambda *a, **k: real(*a, **k).withColumn("v", again("v")))
+    assert [tuple(r) for r in QUERIES["d_versions"](spark, sf).collect()] == [("ord_staF", "ord_staF_copy", 1.0, 1.0)]
