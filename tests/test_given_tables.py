@@ -9,7 +9,7 @@ import pytest
 from stcorr.registry import ORACLES, QUERIES
 from test_registry import TABLES, _plain
 
-NAMES = ["c_critical_r", "c_degenerate", "c_p_exact", "i_common_cause", "k_gamma", "o_32_recursive", "t_keys"]
+NAMES = ["c_critical_r", "c_degenerate", "c_p_exact", "i_common_cause", "k_gamma", "o_32_recursive", "t_keys", "u_threshold_grid"]
 #: What is kept of a table; the others stay as they are.
 FEW = {"orders": "o_orderdate < '1996-04-01' and o_orderpriority <> '5-LOW' and o_orderstatus <> 'P'", "lineitem": "l_returnflag = 'R'", "events": "day(ts) between 2 and 3 and event_type <> 'click'"}
 NONE = {"orders": "false", "events": "false"}
